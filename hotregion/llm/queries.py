@@ -6,8 +6,23 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hotregion.llm import near_dedup, substring_dedup
-from hotregion.llm.shared import documents
+from hotregion.llm import near_dedup, packing, substring_dedup, token_file, toxicity
+from hotregion.llm.shared import Staged, documents
+
+
+def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(documents(spark, sf_dir), with_ids=False)
+
+
+def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    scored = toxicity.score(docs, toxicity.train_split(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+    return scored.select("doc_id", toxicity.held_out().alias("held_out"), "score", "predicted")
+
+
+def op7_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
+    blocks, table = token_file.write(documents(spark, sf_dir), Staged(spark, "tokens"))
+    return token_file.read(blocks, table)
 
 
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -19,6 +34,9 @@ def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_packing": op2_packing,
+    "op3_toxicity": op3_toxicity,
+    "op7_token_file": op7_token_file,
     "op9_substring_dedup": op9_substring_dedup,
     "op10_minhash_near_dedup": op10_minhash_near_dedup,
 }
