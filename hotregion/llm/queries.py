@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hotregion.llm import near_dedup, packing, substring_dedup, token_file, toxicity
+from hotregion.llm import lm_score, media, near_dedup, packing, substring_dedup, token_file, toxicity
 from hotregion.llm.shared import Staged, documents
 
 
@@ -20,11 +20,19 @@ def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", toxicity.held_out().alias("held_out"), "score", "predicted")
 
 
+def op5_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_score.score(documents(spark, sf_dir))
+
+
 def op7_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
     blocks, table = token_file.write(documents(spark, sf_dir), Staged(spark, "tokens"))
     return token_file.read(blocks, table)
 
 
+def op8_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.round_trip(documents(spark, sf_dir))
+
+
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup.dedupe(documents(spark, sf_dir))
 
@@ -36,7 +44,9 @@ def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_packing": op2_packing,
     "op3_toxicity": op3_toxicity,
+    "op5_lm_score": op5_lm_score,
     "op7_token_file": op7_token_file,
+    "op8_telephony_audio": op8_telephony_audio,
     "op9_substring_dedup": op9_substring_dedup,
     "op10_minhash_near_dedup": op10_minhash_near_dedup,
 }
