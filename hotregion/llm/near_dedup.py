@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from hotregion.llm import sketch
 from hotregion.llm.components import connected
 from hotregion.llm.shared import Staged, as_bytes, ship
 from hotregion.llm.words import Words, chunks, mix, window_hashes
@@ -93,16 +94,24 @@ def sign(docs: DataFrame) -> DataFrame:
     return as_bytes(docs).mapInArrow(run, SIGNED)
 
 
-def sets_of(docs: DataFrame) -> DataFrame:
-    """doc_id and the sorted distinct shingle hashes of each row."""
+def sets_of(docs: DataFrame, wanted: DataFrame, tasks: int) -> DataFrame:
+    """doc_id and the sorted distinct shingle hashes of the documents whose doc_id is in wanted.
+
+    A bitmap of hashed ids (at most 32 MB, whatever the input) spares most other texts; the join that follows is exact.
+    """
+    bits = sketch.width_for(wanted.count())
+    sent = docs.sparkSession.sparkContext.broadcast(sketch.id_filter(wanted, "doc_id", bits, tasks))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bitmap = np.frombuffer(sent.value, np.uint8)
         for batch in batches:
-            for rows, data, offsets in chunks(batch):
+            hit = sketch.maybe_in(batch.column("doc_id").to_numpy(zero_copy_only=False), bitmap, bits)
+            for rows, data, offsets in chunks(batch.filter(pa.array(hit))):
                 sets, bounds = shingle_sets(data, offsets)
-                yield pa.RecordBatch.from_arrays([rows.column("doc_id").cast(pa.int64()), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(sets.view(np.int64)))], names=["doc_id", "shingles"])
+                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(sets.view(np.int64)))], names=["doc_id", "shingles"])
 
-    return as_bytes(docs).mapInArrow(run, "doc_id long, shingles array<long>")
+    found = as_bytes(docs).where("doc_id is not null").mapInArrow(run, "doc_id long, shingles array<long>")
+    return found.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
 
 
 def confirm(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
@@ -192,8 +201,7 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     star = members.where((F.col("doc") > F.col("head")) & (F.least("n", "head_n") * 100 >= F.greatest("n", "head_n") * threshold))
     pairs = star.select(F.col("head").alias("a"), F.col("doc").alias("b")).distinct()
     wanted = members.select(F.col("doc").alias("doc_id")).distinct()
-    texts = docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi")
-    sets = staged.write(sets_of(texts).dropDuplicates(["doc_id"]))
+    sets = staged.write(sets_of(docs, wanted, tasks))
     links = staged.write(confirm(pairs, sets, threshold))
     component = connected(links, staged)
     # what the stars left open

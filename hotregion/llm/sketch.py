@@ -103,3 +103,40 @@ def opened(sent: Broadcast) -> list[np.ndarray]:
 def width_for(items: float, least: int = 16, most: int = 28) -> int:
     """Bits so that cells are at least four times the items, within a fixed bound (2**28 cells: 32 MB a row)."""
     return int(min(max(np.ceil(np.log2(max(items, 1) * 4)), least), most))
+
+
+def id_filter(ids: DataFrame, column: str, bits: int, tasks: int) -> bytes:
+    """A bitmap of 2**bits cells in which every id of the column has its cell set; built by slices like a sketch."""
+    size = 1 << bits - SLICE_BITS
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        have = np.zeros(1 << bits, bool)
+        for b in batches:
+            have[id_cells(b.column(0).to_numpy(zero_copy_only=False), bits)] = True
+        full = np.flatnonzero(have.reshape(-1, size).any(axis=1))
+        if len(full):
+            yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array([zlib.compress(np.packbits(have[s * size : (s + 1) * size]).tobytes(), 1) for s in full], pa.binary())], names=["slice", "cells"])
+
+    def either(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total: dict[int, np.ndarray] = {}
+        for b in batches:
+            for s, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                total[s] = total.get(s, np.uint8(0)) | np.frombuffer(zlib.decompress(x), np.uint8)
+        for s, x in total.items():
+            yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([x.tobytes()], pa.binary())], names=["slice", "cells"])
+
+    out = bytearray(1 << bits - 3)
+    marked = ids.select(column).coalesce(tasks).mapInArrow(mark, "slice int, cells binary")
+    for s, x in marked.repartition(tasks, "slice").mapInArrow(either, "slice int, cells binary").toLocalIterator():
+        out[s * size // 8 : (s + 1) * size // 8] = x
+    return bytes(out)
+
+
+def id_cells(ids: np.ndarray, bits: int) -> np.ndarray:
+    return (mix(ids.astype(np.int64).view(np.uint64)) >> np.uint64(64 - bits)).astype(np.int64)
+
+
+def maybe_in(ids: np.ndarray, bitmap: np.ndarray, bits: int) -> np.ndarray:
+    """False only for ids that were not marked."""
+    cell = id_cells(ids, bits)
+    return ((bitmap[cell >> 3] >> (7 - (cell & 7)).astype(np.uint8)) & 1).astype(bool)
