@@ -103,7 +103,8 @@ def pack(docs: DataFrame, tokenizer: str = BYTE_BPE, end_id: int = 0, capacity:
             doc, start, ids, total, seq, off = zip(*rows)
             columns = [pa.array(doc, pa.int64()), pa.array(start, pa.int64()), pa.array([len(x) for x in ids], pa.int64()), pa.array([zlib.crc32(x.tobytes()) for x in ids], pa.int64()), pa.array(total, pa.int64()), pa.array(seq, pa.int64()), pa.array(off, pa.int64())]
             if with_ids:
-                return pa.RecordBatch.from_arrays([*columns, pa.array([x.tolist() for x in ids], pa.list_(pa.int32()))], names=[*NAMES, "ids"])
+                bounds = np.concatenate([[0], np.cumsum([len(x) for x in ids])]).astype(np.int32)
+                return pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(pa.array(bounds), pa.array(np.concatenate(ids).astype(np.int32)))], names=[*NAMES, "ids"])
             return pa.RecordBatch.from_arrays(columns, names=NAMES)
 
         def packed() -> list[tuple]:
