@@ -18,6 +18,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from hotregion.llm import sketch
@@ -27,10 +28,9 @@ from hotregion.llm.words import Words, chunks, window_hashes
 WINDOW = 20
 GRAM = 8
 #: Words whose windows are grouped together within a task before rows leave it; bounds its memory.
-LOCAL_WORDS = 2_000_000
-FOUND = "h1 long, h2 long, doc_id long, start int, others array<struct<doc_id:long,start:int>>"
-PLACE = pa.struct([("doc_id", pa.int64()), ("start", pa.int32())])
-FOUND_ARROW = pa.schema([("h1", pa.int64()), ("h2", pa.int64()), ("doc_id", pa.int64()), ("start", pa.int32()), ("others", pa.list_(PLACE))])
+LOCAL_WORDS = 500_000
+FOUND = "h1 long, h2 long, doc_id long, start int, gone array<int>"
+FOUND_ARROW = pa.schema([("h1", pa.int64()), ("h2", pa.int64()), ("doc_id", pa.int64()), ("start", pa.int32()), ("gone", pa.list_(pa.int32()))])
 
 
 def anchors(word_hash: np.ndarray, starts: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -74,8 +74,8 @@ def sketched(docs: DataFrame, size: int, bits: int, tasks: int) -> DataFrame:
     return sketch.merge(docs.mapInArrow(run, sketch.PARTIAL), bits, tasks)
 
 
-def _grouped(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray, start: np.ndarray) -> pa.RecordBatch:
-    """One row for each window hash: its first place, and all further places."""
+def _grouped(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray, start: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """One row for each window hash with its first place; then, for each document, the starts that are surely later ones."""
     order = np.lexsort((start, doc, h2, h1))
     h1, h2, doc, start = h1[order], h2[order], doc[order], start[order]
     new = np.ones(len(h1), bool)
@@ -83,9 +83,15 @@ def _grouped(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray, start: np.ndarray)
     first = np.flatnonzero(new)
     group = np.cumsum(new) - 1
     later = ~new & ((doc != doc[first][group]) | (start != start[first][group]))  # not a repeated row of the same document
-    bounds = np.concatenate([[0], np.cumsum(np.bincount(group[later], minlength=len(first)))]).astype(np.int32)
-    others = pa.ListArray.from_arrays(pa.array(bounds), pa.StructArray.from_arrays([pa.array(doc[later]), pa.array(start[later].astype(np.int32))], fields=list(PLACE)))
-    return pa.RecordBatch.from_arrays([pa.array(h1[first].view(np.int64)), pa.array(h2[first].view(np.int64)), pa.array(doc[first]), pa.array(start[first].astype(np.int32)), others], schema=FOUND_ARROW)
+    own = [pa.array(h1[first].view(np.int64)), pa.array(h2[first].view(np.int64)), pa.array(doc[first]), pa.array(start[first].astype(np.int32)), pa.nulls(len(first), pa.list_(pa.int32()))]
+    yield pa.RecordBatch.from_arrays(own, schema=FOUND_ARROW)
+    if later.any():
+        order = np.lexsort((start[later], doc[later]))
+        doc, start = doc[later][order], start[later][order]
+        cuts = np.append(np.flatnonzero(np.diff(doc, prepend=doc[0] - 1)), len(doc))
+        ids = doc[cuts[:-1]]
+        gone = pa.ListArray.from_arrays(pa.array(cuts.astype(np.int32)), pa.array(start.astype(np.int32)))
+        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.nulls(len(ids), pa.int64()), pa.array(ids), pa.nulls(len(ids), pa.int32()), gone], schema=FOUND_ARROW)
 
 
 def suspected(docs: DataFrame, size: int, bits: int, merged: list[bytes]) -> DataFrame:
@@ -113,10 +119,10 @@ def suspected(docs: DataFrame, size: int, bits: int, merged: list[bytes]) -> Dat
                     held.append((h1, h2, ids.fill_null(0).to_numpy()[doc], starts - words.first[doc]))
                     count += len(starts)
                 if count > LOCAL_WORDS:
-                    yield _grouped(*map(np.concatenate, zip(*held)))
+                    yield from _grouped(*map(np.concatenate, zip(*held)))
                     held, count = [], 0
         if count:
-            yield _grouped(*map(np.concatenate, zip(*held)))
+            yield from _grouped(*map(np.concatenate, zip(*held)))
 
     return docs.mapInArrow(run, FOUND)
 
@@ -132,12 +138,11 @@ def later_windows(docs: DataFrame, size: int = WINDOW) -> DataFrame:
     merged = sketch.collected(sketched(raw, size, bits, tasks), bits)
     found = suspected(raw, size, bits, merged)
     place = F.struct("doc_id", "start")
-    seen = found.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.collect_list(F.struct("doc_id", "start", "others")).alias("rows"))
-    # a group has a row from each task (and run of LOCAL_WORDS) that met the window, not one for each occurrence
-    flat = seen.select("first", F.explode("rows").alias("r")).select(
-        F.explode(F.concat("r.others", F.when(F.struct("r.doc_id", "r.start") != F.col("first"), F.array(F.struct("r.doc_id", "r.start"))).otherwise(F.array().cast("array<struct<doc_id:long,start:int>>")))).alias("p")
-    )
-    return flat.groupBy(F.col("p.doc_id").alias("doc_id")).agg(F.collect_list("p.start").alias("starts"))
+    # a hash has a row from each task (and run of LOCAL_WORDS) that met the window, not one for each occurrence
+    seen = found.withColumn("first", F.min(place).over(W.partitionBy("h1", "h2")))
+    later = F.when(F.col("gone").isNotNull(), F.col("gone")).when(place != F.col("first"), F.array("start"))
+    flat = seen.select("doc_id", later.alias("gone")).where("gone is not null")
+    return flat.groupBy("doc_id").agg(F.flatten(F.collect_list("gone")).alias("starts"))
 
 
 OUT = "n_words long, n_removed long, kept_sha256 string"
