@@ -52,10 +52,10 @@ class _Query:
         """Each cell's bound, sent to the other tiles that its neighbours lie in."""
         q, lay = self.q, self.layout
         bounds = prep.cell_bounds(prep.cell_stats(points, q))
-        tile = lambda i, j: lay.tile_id(cell_of(i * q.w, lay.wp), cell_of(j * q.h, lay.hp))
+        tile = lambda i, j: F.struct(cell_of(i * q.w, lay.wp).alias("ti"), cell_of(j * q.h, lay.hp).alias("tj"))
         near = F.array_distinct(F.array(*(tile(F.col("ci") + a, F.col("cj") + b) for a in (-1, 0, 1) for b in (-1, 0, 1))))
-        sent = bounds.select("ci", "cj", "bound", tile(F.col("ci"), F.col("cj")).alias("own"), F.explode(near).alias("tile_id")).where("own <> tile_id")
-        return sent.select("tile_id", F.lit(workers.BOUND).alias("kind"), F.col("ci").alias("x"), F.col("cj").alias("y"), F.col("bound").cast("long").alias("w"), F.lit(None).cast("string").alias("cat"))
+        sent = bounds.select("ci", "cj", "bound", tile(F.col("ci"), F.col("cj")).alias("own"), F.explode(near).alias("t")).where("own <> t").where((F.col("t.ti") >= lay.i0) & (F.col("t.tj") >= lay.j0))
+        return sent.select(lay.tile_id(F.col("t.ti"), F.col("t.tj")).alias("tile_id"), F.lit(workers.BOUND).alias("kind"), F.col("ci").alias("x"), F.col("cj").alias("y"), F.col("bound").cast("long").alias("w"), F.lit(None).cast("string").alias("cat"))
 
     def lap(self) -> None:
         now = time.perf_counter()

@@ -91,6 +91,6 @@ def replicate(points: DataFrame, layout: TileLayout, w: int, h: int, ring: str =
     copies = []
     for di, near_i in reach(F.col("x"), i, layout.wp, w):
         for dj, near_j in reach(F.col("y"), j, layout.hp, h):
-            to = F.struct(layout.tile_id(i + di, j + dj).alias("tile_id"), F.lit(bool(di or dj)).alias("is_halo"))
+            to = F.struct((i + di).alias("ti"), (j + dj).alias("tj"), F.lit(bool(di or dj)).alias("is_halo"))
             copies.append(F.when(near_i & near_j & (i + di >= layout.i0) & (j + dj >= layout.j0), to))
-    return points.select(F.explode(F.array_compact(F.array(*copies))).alias("t"), "x", "y", "w", "cat").select("t.tile_id", "t.is_halo", "x", "y", "w", "cat")
+    return points.select(F.explode(F.array_compact(F.array(*copies))).alias("t"), "x", "y", "w", "cat").select(layout.tile_id(F.col("t.ti"), F.col("t.tj")).alias("tile_id"), "t.is_halo", "x", "y", "w", "cat")
