@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from hotregion.functions.overlap import Allowed, Disjoint, Penalised, UpTo
 from hotregion.functions.scoring import Count, Coverage, Distinct, Max, Saturating, Sum, UserScore
+from hotregion.operators import relational
 from hotregion.oracles import region_sql, scored_sql
 from hotregion.plans import baselines, bruteforce, strategies
 from hotregion.sources.carriers import CARRIERS
@@ -165,8 +166,8 @@ OTHERS: dict[str, tuple[Query, str | None]] = {
 
 def queries() -> dict[str, Query]:
     out: dict[str, Query] = {name: partial(_run, c, q, s, o) for name, (c, q, s, o) in REGION_QUERIES.items()}
-    return out | {name: f for name, (f, _) in OTHERS.items()}
+    return out | {name: f for name, (f, _) in (OTHERS | relational.ENTRIES).items()}
 
 
 def oracles() -> dict[str, str]:
-    return {name: oracle_of(name) for name in REGION_QUERIES} | {name: sql for name, (_, sql) in OTHERS.items() if sql}
+    return {name: oracle_of(name) for name in REGION_QUERIES} | {name: sql for name, (_, sql) in (OTHERS | relational.ENTRIES).items() if sql}
