@@ -13,10 +13,15 @@ from collections.abc import Iterator
 
 import numpy as np
 
+from hotregion.functions.overlap import Disjoint
 from hotregion.spec import RegionQuery
 
 Region = tuple[int, int, int]  # score, x, y
 CELL, STRIP, WINDOW = 0, 1, 2
+#: Strips of a cell that are searched together.
+TOGETHER = 32
+#: Blocks of cells whose points are kept sorted.
+KEPT = 512
 BEFORE = -(1 << 62)
 
 
@@ -31,6 +36,15 @@ class Accepted:
     def add(self, x: int, y: int) -> None:
         self.cells.setdefault((x // self.q.w, y // self.q.h), []).append((x, y))
 
+    def free(self, i: int, j: int, left: np.ndarray, edges: np.ndarray) -> np.ndarray:
+        """Which rectangles, anchored in cell (i, j), overlap no accepted one."""
+        out = np.ones(len(left), bool)
+        for di in (-1, 0, 1):
+            for dj in (-1, 0, 1):
+                for x, y in self.cells.get((i + di, j + dj), ()):
+                    out &= (np.abs(left - x) >= self.q.w) | (np.abs(edges - y) >= self.q.h)
+        return out
+
     def near(self, x: int, y: int) -> list[tuple[int, int]]:
         i, j = x // self.q.w, y // self.q.h
         w, h = self.q.w, self.q.h
@@ -51,6 +65,7 @@ class TileSearch:
         self.popped = {CELL: 0, STRIP: 0, WINDOW: 0}
         self.classes = q.universe == "classes"
         i, j = self.x // q.w, self.y // q.h
+        self.kept: dict[tuple[int, int, int, int], np.ndarray] = {}
         self.rows: dict[tuple[int, int], np.ndarray] = {}
         if len(i):
             key = np.lexsort((np.arange(len(i)), j, i))
@@ -60,8 +75,14 @@ class TileSearch:
 
     def block(self, i: int, j: int, low: int = 0, high: int = 1) -> np.ndarray:
         """Places of the points in cells i + low ... i + high each way, by y then x."""
+        found = self.kept.get((i, j, low, high))
+        if found is not None:
+            return found
         parts = [self.rows[a, b] for a in range(i + low, i + high + 1) for b in range(j + low, j + high + 1) if (a, b) in self.rows]
-        return np.sort(np.concatenate(parts)) if parts else np.zeros(0, np.int64)
+        if len(self.kept) > KEPT:
+            self.kept.clear()
+        found = self.kept[i, j, low, high] = np.sort(np.concatenate(parts)) if parts else np.zeros(0, np.int64)
+        return found
 
     def cells(self) -> Iterator[tuple[int, int]]:
         """Cells that may hold an anchor in the box."""
@@ -71,6 +92,13 @@ class TileSearch:
             if self.box is None or (self.box[0] <= i * q.w < self.box[2] and self.box[1] <= j * q.h < self.box[3]):
                 yield i, j
 
+    def holds_anchor(self, i: int, j: int) -> bool:
+        """Whether a candidate can be anchored in the cell: supported ones need a point on either edge, so one beside and one above (or in) it."""
+        full = [[(i + a, j + b) in self.rows for b in (0, 1)] for a in (0, 1)]
+        if self.classes:
+            return any(map(any, full))
+        return full[0][0] or (full[1][0] and full[0][1])
+
     def cell_bound(self, i: int, j: int) -> int:
         at = self.block(i, j)
         return self.q.score.of(self.w[at], self.cat[at])
@@ -92,8 +120,38 @@ class TileSearch:
     def _edge_values(own: np.ndarray, around: np.ndarray, size: int) -> np.ndarray:
         return np.concatenate([around, around - size])
 
-    def windows(self, i: int, j: int, edge: int) -> tuple[np.ndarray, np.ndarray]:
-        """Scores and left edges of a strip's supported windows, best first."""
+    def windows(self, i: int, j: int, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Scores, left and bottom edges of these strips' supported windows, best first."""
+        found = self._windows_together(i, j, edges) if not self.classes and self.q.score.name in ("sum", "count") else [self._windows_of(i, j, int(e)) for e in edges]
+        scores, left, bottom = (np.concatenate(c) for c in zip(*found))
+        order = np.lexsort((bottom, left, -scores))
+        return scores[order], left[order], bottom[order]
+
+    def _windows_together(self, i: int, j: int, edges: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """All strips at once: a row of running sums over the block's points by x for each."""
+        q = self.q
+        at = self.block(i, j)
+        at = at[np.argsort(self.x[at], kind="stable")]
+        x, y = self.x[at], self.y[at]
+        left = np.unique(x[(x >= i * q.w) & (x < (i + 1) * q.w)])
+        if not len(left):
+            return [(left, left, left)]
+        starts, same, ends = np.searchsorted(x, left), np.searchsorted(x, left, "right"), np.searchsorted(x, left + q.w)
+        inside = (y >= edges[:, None]) & (y < edges[:, None] + q.h)
+
+        def running(values: np.ndarray) -> np.ndarray:
+            out = np.zeros((len(edges), len(x) + 1), np.int64)
+            np.cumsum(values, axis=1, out=out[:, 1:])
+            return out
+
+        number = running(inside)
+        total = number if q.score.name == "count" else running(inside * self.w[at])
+        low = running(y == edges[:, None])
+        good = (number[:, same] > number[:, starts]) & (low[:, ends] > low[:, starts])
+        strip, place = np.nonzero(good)
+        return [((total[:, ends] - total[:, starts])[strip, place], left[place], edges[strip])]
+
+    def _windows_of(self, i: int, j: int, edge: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         q = self.q
         at = self.block(i, j)
         at = at[(self.y[at] >= edge) & (self.y[at] < edge + q.h)]
@@ -104,9 +162,7 @@ class TileSearch:
         starts, ends = np.searchsorted(x, left), np.searchsorted(x, left + q.w)
         full = ends > starts
         left, starts, ends = left[full], starts[full], ends[full]
-        scores = q.score.windows(self.w[at], self.cat[at], starts, ends)
-        order = np.lexsort((left, -scores))
-        return scores[order], left[order]
+        return q.score.windows(self.w[at], self.cat[at], starts, ends), left, np.full(len(left), edge)
 
     def _supported(self, i: int, j: int, edge: int, at: np.ndarray) -> np.ndarray:
         q = self.q
@@ -135,8 +191,10 @@ class TileSearch:
             keep &= ~((px >= a) & (px < a + q.w) & (py >= b) & (py < b + q.h))
         return q.score.of(self.w[at][keep], self.cat[at][keep])
 
-    def ranked(self) -> Iterator[Region]:
-        """All candidate regions in rank order."""
+    def ranked(self, taken: Accepted | None = None) -> Iterator[Region]:
+        """All candidate regions in rank order; under the disjoint policy without those that overlap a taken one by then (taken may grow)."""
+        if type(self.q.overlap) is not Disjoint:
+            taken = None
         heap: list[tuple] = []
         for i, j in self.cells():
             heap.append((-self.cell_bound(i, j), BEFORE, BEFORE, CELL, i, j, 0, None))
@@ -152,22 +210,31 @@ class TileSearch:
                     heapq.heappush(heap, (-int(bounds[0]), BEFORE, serial, STRIP, i, j, 0, (bounds, edges)))
             elif kind == STRIP:
                 bounds, edges = items
-                if n + 1 < len(bounds):
-                    heapq.heappush(heap, (-int(bounds[n + 1]), BEFORE, serial, STRIP, i, j, n + 1, items))
-                edge = int(edges[n])
-                scores, left = self.windows(i, j, edge)
-                if len(scores):
-                    heapq.heappush(heap, (-int(scores[0]), int(left[0]), edge, WINDOW, i, j, 0, (scores, left)))
+                if n + TOGETHER < len(bounds):
+                    heapq.heappush(heap, (-int(bounds[n + TOGETHER]), BEFORE, serial, STRIP, i, j, n + TOGETHER, items))
+                items = self.windows(i, j, edges[n : n + TOGETHER])
+                if taken is not None:
+                    free = taken.free(i, j, items[1], items[2])
+                    items = tuple(c[free] for c in items)
+                if len(items[0]):
+                    heapq.heappush(heap, (-int(items[0][0]), int(items[1][0]), int(items[2][0]), WINDOW, i, j, 0, items))
             else:
-                scores, left = items
-                if n + 1 < len(scores):
-                    heapq.heappush(heap, (-int(scores[n + 1]), int(left[n + 1]), y, WINDOW, i, j, n + 1, items))
-                yield -key, x, y
+                if taken is None or not taken.blocks(x, y):
+                    yield -key, x, y
+                n += 1
+                scores, left, edges = items
+                if taken is not None and n < len(scores):
+                    if taken.blocks(int(left[n]), int(edges[n])):  # much may have been taken since: leave all that out
+                        free = taken.free(i, j, left[n:], edges[n:])
+                        scores, left, edges = items = tuple(c[n:][free] for c in items)
+                        n = 0
+                if n < len(scores):
+                    heapq.heappush(heap, (-int(scores[n]), int(left[n]), int(edges[n]), WINDOW, i, j, n, items))
 
     def admissible(self, accepted: Accepted) -> Iterator[Region]:
         """Regions in rank order that conflict with no accepted one nor with one given before; penalised policies rank by what is left of scores."""
         if not self.q.overlap.penalised:
-            for s, x, y in self.ranked():
+            for s, x, y in self.ranked(accepted):
                 if not accepted.blocks(x, y):
                     accepted.add(x, y)
                     yield s, x, y

@@ -34,11 +34,18 @@ def cell_stats(points: DataFrame, q: RegionQuery) -> DataFrame:
     return with_cells(points, q.w, q.h).groupBy("ci", "cj").agg(q.score.column().cast("long").alias("score"))
 
 
-def cell_bounds(stats: DataFrame, block: str = "2x2") -> DataFrame:
-    """(ci, cj, bound): the sum of scores of the cells that a rectangle anchored in (2x2) or centred in (3x3) the cell may touch."""
+def cell_bounds(stats: DataFrame, block: str = "2x2", anchors: bool = False) -> DataFrame:
+    """(ci, cj, bound): the sum of scores of the cells that a rectangle anchored in (2x2) or centred in (3x3) the cell may touch.
+
+    anchors: only cells in which a supported rectangle can be anchored (a point beside and a point above it, or one within).
+    """
     shifts = [(a, b) for a in (0, 1) for b in (0, 1)] if block == "2x2" else [(a, b) for a in (-1, 0, 1) for b in (-1, 0, 1)]
     to = F.explode(F.array(*(F.struct((F.col("ci") - a).alias("ci"), (F.col("cj") - b).alias("cj")) for a, b in shifts)))
-    return stats.select(to.alias("c"), "score").groupBy("c.ci", "c.cj").agg(F.sum("score").alias("bound"))
+    out = stats.select(to.alias("c"), "ci", "cj", "score").select("c", (F.col("ci") - F.col("c.ci")).alias("a"), (F.col("cj") - F.col("c.cj")).alias("b"), "score").groupBy("c.ci", "c.cj")
+    if not anchors:
+        return out.agg(F.sum("score").alias("bound"))
+    held = out.agg(F.sum("score").alias("bound"), F.bool_or(F.col("a") + F.col("b") == 0).alias("own"), F.bool_or((F.col("a") == 1) & (F.col("b") == 0)).alias("beside"), F.bool_or((F.col("a") == 0) & (F.col("b") == 1)).alias("above"))
+    return held.where("own or (beside and above)").select("ci", "cj", "bound")
 
 
 def sample_points(points: DataFrame, fraction: float, seed: int = 0) -> DataFrame:

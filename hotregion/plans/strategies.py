@@ -51,7 +51,7 @@ class _Query:
     def _bounds(self, points: DataFrame) -> DataFrame:
         """Each cell's bound, sent to the other tiles that its neighbours lie in."""
         q, lay = self.q, self.layout
-        bounds = prep.cell_bounds(prep.cell_stats(points, q))
+        bounds = prep.cell_bounds(prep.cell_stats(points, q), anchors=q.universe == "aligned")
         tile = lambda i, j: F.struct(cell_of(i * q.w, lay.wp).alias("ti"), cell_of(j * q.h, lay.hp).alias("tj"))
         near = F.array_distinct(F.array(*(tile(F.col("ci") + a, F.col("cj") + b) for a in (-1, 0, 1) for b in (-1, 0, 1))))
         sent = bounds.select("ci", "cj", "bound", tile(F.col("ci"), F.col("cj")).alias("own"), F.explode(near).alias("t")).where("own <> t").where((F.col("t.ti") >= lay.i0) & (F.col("t.tj") >= lay.j0))

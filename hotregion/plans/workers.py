@@ -102,13 +102,13 @@ def peer_test(mode: str, search: TileSearch, layout: TileLayout, q: RegionQuery,
     def bound(i: int, j: int) -> int:
         if (i, j) not in known:
             if mode == "stats":
-                known[i, j] = bounds.get((i, j), 0)
+                known[i, j] = bounds.get((i, j), -1)
             elif mode == "regions":
                 own = TileSearch.__new__(TileSearch)
                 own.__dict__ = search.__dict__ | {"box": (i * q.w, j * q.h, (i + 1) * q.w, (j + 1) * q.h), "popped": {0: 0, 1: 0, 2: 0}}
                 known[i, j] = next((s for s, _, _ in own.ranked()), -1)
             else:
-                known[i, j] = search.cell_bound(i, j) if any((i + a, j + b) in search.rows for a in (0, 1) for b in (0, 1)) else -1
+                known[i, j] = search.cell_bound(i, j) if search.holds_anchor(i, j) else -1
         return known[i, j]
 
     if mode != "max":
@@ -136,7 +136,7 @@ def safe_lists(gathered: DataFrame, layout: TileLayout, q: RegionQuery, ask: int
         search = TileSearch(x[point], y[point], w[point], cat[point], q, box_of(layout, tile))
         ledger = Ledger(q, inside_prefix(layout, q, tile, 0), peer_test(peer, search, layout, q, bounds), accepted)
         last, is_open, offered = None, False, 0
-        for s, a, b in search.ranked():
+        for s, a, b in search.ranked(ledger.safe):
             offered += 1
             ledger.offer(s, a, b)
             last = (-s, a, b)
