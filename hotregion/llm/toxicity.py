@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hotregion.llm.shared import as_bytes, ship
-from hotregion.llm.words import BYTE_BASE, Words, chunks, mix, rolling
+from hotregion.llm.words import BYTE_BASE, Words, buffers, chunks, mix, rolling
 
 BITS = 18
 FACTORS = 4
@@ -29,7 +29,7 @@ HEADS = (3, 4, 5, 6, 7, 8)
 CLOSING = np.zeros(256, bool)
 CLOSING[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
 #: Bound on the labelled rows that the machine is fitted on: this many of each class.
-MOST = 4000
+MOST = 3000
 EPOCHS, BATCH, RATE, RIDGE = 60, 512, 0.1, 1e-4
 #: A term is used if the likelihood-ratio statistic of its presence against the label is at least this.
 TELLING = 16.0
@@ -89,12 +89,21 @@ class Machine:
         return out, sums
 
 
+def blocks(bounds: np.ndarray, size: int = 250) -> Iterator[tuple[int, int]]:
+    """Runs of documents that are handled together, so that no array of all terms in long form is made."""
+    for a in range(0, len(bounds) - 1, size):
+        yield a, min(a + size, len(bounds) - 1)
+
+
 def telling(columns: np.ndarray, bounds: np.ndarray, label: np.ndarray) -> np.ndarray:
     """Likelihood-ratio statistic of each column's presence in a document against the document's label."""
-    doc = np.repeat(np.arange(len(label)), np.diff(bounds))
-    once = np.unique(doc << BITS | columns)
-    doc, column = once >> BITS, once & (1 << BITS) - 1
-    seen = np.stack([np.bincount(column, w, 1 << BITS) for w in (1 - label[doc], label[doc])])
+    seen = np.zeros((2, 1 << BITS))
+    for a, b in blocks(bounds):
+        doc = np.repeat(np.arange(a, b), np.diff(bounds[a : b + 1]))
+        once = np.unique(doc << BITS | columns[bounds[a] : bounds[b]])
+        doc, column = once >> BITS, once & (1 << BITS) - 1
+        for t in (0, 1):
+            seen[t] += np.bincount(column[label[doc] == t], minlength=1 << BITS)
     size = np.array([[(1 - label).sum()], [label.sum()]])
     total, share = seen.sum(axis=0), size / len(label)
     out = np.zeros(1 << BITS)
@@ -107,9 +116,15 @@ def telling(columns: np.ndarray, bounds: np.ndarray, label: np.ndarray) -> np.nd
 def fit(columns: np.ndarray, bounds: np.ndarray, label: np.ndarray, prior: float, seed: int = 7) -> Machine:
     """AdaGrad on logistic loss over sampled rows; prior is the share of label 1 among all labelled rows."""
     rng = np.random.default_rng(seed)
-    kept = (telling(columns, bounds, label) >= TELLING)[columns]
-    bounds = np.concatenate([[0], np.cumsum(kept)])[bounds]
-    used, columns = np.unique(columns[kept], return_inverse=True)
+    good = telling(columns, bounds, label) >= TELLING
+    parts, sizes = [], [0]
+    for a, b in blocks(bounds):
+        own = columns[bounds[a] : bounds[b]]
+        kept = good[own]
+        parts.append(own[kept])
+        sizes += np.diff(np.concatenate([[0], np.cumsum(kept)])[bounds[a : b + 1] - bounds[a]]).tolist()
+    bounds = np.cumsum(sizes)
+    used, columns = np.unique(np.concatenate(parts), return_inverse=True)
     size = len(used)
     share = min(max(label.mean(), 1e-6), 1 - 1e-6)
     m = Machine(float(np.log(share / (1 - share))), np.zeros(size), rng.normal(0, 0.003, (FACTORS, size)))
@@ -165,9 +180,9 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST) -> Machine | Non
     if not got.num_rows:
         return None
     got = got.sort_by([("doc_id", "ascending"), ("toxic", "ascending")])
-    rows = [np.frombuffer(x, np.int32) for x in got["terms"].to_pylist()]
-    bounds = np.concatenate([[0], np.cumsum([len(x) for x in rows])]).astype(np.int64)
-    return fit(np.concatenate(rows), bounds, got["toxic"].to_numpy().astype(float), totals.get(1, 0) / sum(totals.values()))
+    data, offsets = buffers(got["terms"].combine_chunks())
+    bounds = (offsets - offsets[0]).astype(np.int64) // 4
+    return fit(data[offsets[0] : offsets[-1]].view(np.int32), bounds, got["toxic"].to_numpy().astype(float), totals.get(1, 0) / sum(totals.values()))
 
 
 def score(docs: DataFrame, machine: Machine | None, threshold: float = 0.7) -> DataFrame:
