@@ -13,7 +13,7 @@ repeating a doc_id stand at the same place, so neither is earlier than the other
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -154,17 +154,36 @@ def dedupe(docs: DataFrame, size: int = WINDOW, texts: bool = False) -> DataFram
     A word goes if a window of `size` words that covers it also starts earlier (smaller doc_id, or the same document and an
     earlier start). Windows are judged on the input. A text that loses nothing stays as it is; else kept words are joined by one space.
     """
-    ship(docs.sparkSession)
-    starts = later_windows(docs, size)
+    spark = docs.sparkSession
+    ship(spark)
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    starts = Staged(spark, "substring").write(later_windows(docs, size))
+    # texts that surely lose nothing stay where they are; a bitmap of hashed ids (at most 32 MB) tells them apart
+    bits = sketch.width_for(starts.count())
+    sent = spark.sparkContext.broadcast(sketch.id_filter(starts, "doc_id", bits, tasks))
     more = [c for c in docs.columns if c not in ("doc_id", "text")] if texts else []
     clash = {"n_words", "n_removed", "kept_sha256", "starts"} & set(more)
     if clash:
         raise ValueError(f"columns {sorted(clash)} clash with the result's")
-    joined = as_bytes(docs, *more).join(starts, "doc_id", "left")
+    raw = as_bytes(docs, *more)
     kinds = {f.name: f.dataType.simpleString() for f in docs.schema}
     schema = "doc_id long, " + OUT + (", text string" if texts else "") + "".join(f", `{c}` {kinds[c]}" for c in more)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def touched(batch: pa.RecordBatch) -> np.ndarray:
+        ids = batch.column("doc_id")
+        hit = sketch.maybe_in(ids.fill_null(0).to_numpy(zero_copy_only=False), np.frombuffer(sent.value, np.uint8), bits)
+        return hit & ids.is_valid().to_numpy(zero_copy_only=False)
+
+    def affected(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(touched(batch)))
+
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            own = batch.filter(pa.array(~touched(batch)))
+            yield from run([own.append_column("starts", pa.nulls(own.num_rows, pa.list_(pa.int32())))])
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for rows, data, offsets in chunks(batch):
                 words = Words(data, offsets)
@@ -195,4 +214,5 @@ def dedupe(docs: DataFrame, size: int = WINDOW, texts: bool = False) -> DataFram
                     columns += [pa.array(kept, pa.binary()).cast(pa.string()), *(rows.column(c) for c in more)]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_words", "n_removed", "kept_sha256", *(["text", *more] if texts else [])])
 
-    return joined.mapInArrow(run, schema)
+    cut = raw.where("doc_id is not null").mapInArrow(affected, raw.schema).join(starts, "doc_id", "left").select("doc_id", "text", *more, "starts")
+    return raw.mapInArrow(whole, schema).unionByName(cut.mapInArrow(run, schema))
