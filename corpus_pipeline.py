@@ -35,7 +35,7 @@ def cut_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def mix_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents of the low-quality domain are thinned until it has its weight; those of the other stay."""
-    return mixing.repeated_to_targets(docs, _labels(spark, sf_dir), mixing.quality(), mixing.WEIGHTS, most=1.0, slack=1.05)
+    return mixing.repeated_to_targets(docs, _labels(spark, sf_dir), mixing.quality(), mixing.WEIGHTS, most=1.0, slack=1.05, whole="1")
 
 
 def pack_windows(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

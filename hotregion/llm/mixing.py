@@ -91,11 +91,11 @@ def rate_of(posterior: Column, steps: list[list[float]], most: float) -> Column:
     return F.aggregate(taken, F.lit(1.0), move)
 
 
-def fit_rates(mass: DataFrame, weights: list[float], budget: float | None, most: float, slack: float = 1.0) -> tuple[list[list[float]], list[float], list[float]]:
+def fit_rates(mass: DataFrame, weights: list[float], budget: float | None, most: float, slack: float = 1.0, whole: int | None = None) -> tuple[list[list[float]], list[float], list[float]]:
     """Steps, targets and reached expected tokens, from rows (p, tokens) of posteriors with the tokens of all documents that have them.
 
-    budget: expected tokens of the mixture; None: slack times as many as the scarcest domain allows without repeating it.
-    A slack above 1 with most = 1 keeps the scarcest domain's documents whole.
+    budget: expected tokens of the mixture; None: slack times as many as the scarcest domain allows without repeating it, or
+    as the domain with number `whole` has for its weight. A slack above 1 with most = 1 keeps that domain's documents.
     """
     k = len(weights)
     sums = mass.agg(*(F.sum(F.col("tokens") * F.col("p")[i]).alias(f"t{i}") for i in range(k)), *(F.sum(F.col("tokens") * F.col("p")[i] * F.col("p")[j]).alias(f"g{i}_{j}") for i in range(k) for j in range(k))).first()
@@ -105,7 +105,7 @@ def fit_rates(mass: DataFrame, weights: list[float], budget: float | None, most:
     if not used:
         return [], [0.0] * k, there
     if budget is None:
-        budget = slack * min(there[i] / share[i] for i in used)
+        budget = slack * min(there[i] / share[i] for i in ([whole] if whole in used else used))
     target = [share[i] * budget for i in range(k)]
     # The largest row sum of the scaled Gram matrix bounds the curvature.
     bend = max(sum(float(sums[f"g{i}_{j}"] or 0) / (target[i] * target[j]) for j in used) for i in used)
@@ -125,8 +125,8 @@ def fit_rates(mass: DataFrame, weights: list[float], budget: float | None, most:
     return steps, target, reached
 
 
-def mix(docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, float], budget: float | None = None, most: float = 4.0, slack: float = 1.0, seed: int = 11) -> DataFrame:
-    """doc_id, n_tokens, posterior, rate, copies of every row of docs."""
+def mix(docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, float], budget: float | None = None, most: float = 4.0, slack: float = 1.0, seed: int = 11, whole: str | None = None) -> DataFrame:
+    """doc_id, n_tokens, posterior, rate, copies of every row of docs. whole: the domain that the budget is made for."""
     staged = Staged(docs.sparkSession, "mix")
     domains = list(weights)
     measured = staged.write(described(docs))
@@ -137,7 +137,7 @@ def mix(docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, f
     else:
         # one row for each set of bucket numbers met
         mass = staged.write(measured.groupBy("f").agg(F.sum("n_tokens").alias("tokens")).select("tokens", posterior.alias("p")).where("tokens > 0"))
-        steps, *_ = fit_rates(mass, list(weights.values()), budget, most, slack)
+        steps, *_ = fit_rates(mass, list(weights.values()), budget, most, slack, domains.index(whole) if whole in domains else None)
     chance = (F.xxhash64("doc_id", F.lit(seed)).bitwiseAND(F.lit((1 << 52) - 1))) / float(1 << 52)
     out = measured.withColumn("posterior", posterior).withColumn("rate", rate_of(F.col("posterior"), steps, most))
     return out.select("doc_id", "n_tokens", "posterior", "rate", (F.floor("rate") + (chance < F.col("rate") - F.floor("rate")).cast("long")).cast("long").alias("copies"))
@@ -151,8 +151,8 @@ def quality() -> Column:
     return F.col("quality").cast("string")
 
 
-def repeated_to_targets(docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, float], budget: float | None = None, most: float = 1.0, slack: float = 1.0, seed: int = 11) -> DataFrame:
+def repeated_to_targets(docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, float], budget: float | None = None, most: float = 1.0, slack: float = 1.0, seed: int = 11, whole: str | None = None) -> DataFrame:
     """docs with each row as often as its copies say, columns as they were. With the default most, rows are kept once or not at all."""
-    plan = mix(docs, labels, domain, weights, budget, most, slack, seed).select(F.col("doc_id").alias("__doc"), "copies").where("copies <> 1").distinct()
+    plan = mix(docs, labels, domain, weights, budget, most, slack, seed, whole).select(F.col("doc_id").alias("__doc"), "copies").where("copies <> 1").distinct()
     joined = docs.join(plan, F.col("doc_id").cast("long").eqNullSafe(F.col("__doc")), "left").withColumn("__copies", F.coalesce("copies", F.lit(1)))
     return joined.where("__copies > 0").withColumn("__again", F.explode(F.sequence(F.lit(1).cast("long"), F.col("__copies")))).select(*(docs[c] for c in docs.columns))
