@@ -11,6 +11,9 @@ from __future__ import annotations
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass
 
+import numpy as np
+
+from hotregion.functions.overlap import Disjoint
 from hotregion.plans.local_search import Accepted
 from hotregion.spec import RegionQuery
 
@@ -24,16 +27,47 @@ class Entry:
     y: int
     state: str
     cells: tuple[tuple[int, int], ...]  # foreign cells it depends on
-    regions: tuple[tuple[int, int], ...]  # anchors of listed regions it depends on
+    regions: int  # how many listed regions it depends on
     counted: bool
 
 
+class Unsafe:
+    """Unsafe regions by cell, in arrays: which of them conflict with a region, and which are claimed."""
+
+    def __init__(self, q: RegionQuery):
+        self.q = q
+        self.cells: dict[tuple[int, int], list] = {}  # x, y, claimed (arrays with room), how many
+
+    def hits(self, x: int, y: int) -> list[tuple[list, np.ndarray]]:
+        q, out = self.q, []
+        i, j = x // q.w, y // q.h
+        for a in (-1, 0, 1):
+            for b in (-1, 0, 1):
+                cell = self.cells.get((i + a, j + b))
+                if cell is not None:
+                    n = cell[3]
+                    near = np.flatnonzero((np.abs(cell[0][:n] - x) < q.w) & (np.abs(cell[1][:n] - y) < q.h))
+                    if len(near) and type(q.overlap) is not Disjoint:
+                        near = np.array([m for m in near if q.overlap.conflict(int(cell[0][m]), int(cell[1][m]), x, y, q.w, q.h)], np.int64)
+                    if len(near):
+                        out.append((cell, near))
+        return out
+
+    def add(self, x: int, y: int, claimed: bool) -> None:
+        key = (x // self.q.w, y // self.q.h)
+        cell = self.cells.setdefault(key, [np.zeros(8, np.int64), np.zeros(8, np.int64), np.zeros(8, bool), 0])
+        n = cell[3]
+        if n == len(cell[0]):
+            cell[:3] = [np.concatenate([c, np.zeros_like(c)]) for c in cell[:3]]
+        cell[0][n], cell[1][n], cell[2][n], cell[3] = x, y, claimed, n + 1
+
+
 class Ledger:
     def __init__(self, q: RegionQuery, inside: Callable[[int, int], bool], may_beat: Callable[[int, int, int], bool] = lambda i, j, s: True, accepted: Iterable[tuple[int, int]] = ()):
         """inside: whether a cell belongs to the ledger's box; may_beat: whether a foreign cell may hold a region of that score or more."""
         self.q, self.inside, self.may_beat = q, inside, may_beat
-        self.safe, self.unsafe = Accepted(q, accepted), Accepted(q)
-        self.claimed: set[tuple] = set()
+        self.safe, self.unsafe = Accepted(q, accepted), Unsafe(q)
+        self.claimed: set[tuple[int, int]] = set()  # foreign cells
         self.entries: list[Entry] = []
         self.safe_count = self.dropped = 0
 
@@ -47,20 +81,20 @@ class Ledger:
             self.dropped += 1
             return DROPPED
         cells = self.foreign(x, y, score) if cells is None else tuple(c for c in cells if not self.inside(*c))
-        q = self.q
-        regions = tuple(a for a in self.unsafe.near(x, y) if q.overlap.conflict(*a, x, y, q.w, q.h))
-        if not cells and not regions:
+        hits = self.unsafe.hits(x, y)
+        if not cells and not hits:
             self.safe.add(x, y)
             self.safe_count += 1
-            self.entries.append(Entry(score, x, y, SAFE, (), (), True))
+            self.entries.append(Entry(score, x, y, SAFE, (), 0, True))
             return SAFE
-        group = {("cell", *c) for c in cells} | {("region", *r) for r in regions}
-        fresh = not group & self.claimed
+        fresh = not any(c in self.claimed for c in cells) and not any(cell[2][near].any() for cell, near in hits)
         if fresh:
-            self.claimed |= group | {("region", x, y)}
+            self.claimed.update(cells)
+            for cell, near in hits:
+                cell[2][near] = True
             self.safe_count += 1
-        self.unsafe.add(x, y)
-        self.entries.append(Entry(score, x, y, UNSAFE, cells, regions, fresh))
+        self.unsafe.add(x, y, fresh)
+        self.entries.append(Entry(score, x, y, UNSAFE, cells, sum(len(near) for _, near in hits), fresh))
         return UNSAFE
 
     def graph(self) -> dict[str, int]:
@@ -68,7 +102,7 @@ class Ledger:
         return {
             "vertices": len(self.entries) + len({c for e in self.entries for c in e.cells}),
             "foreign": len({c for e in self.entries for c in e.cells}),
-            "edges": sum(len(e.cells) + len(e.regions) for e in self.entries),
+            "edges": sum(len(e.cells) + e.regions for e in self.entries),
         }
 
 
