@@ -18,6 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -197,13 +198,13 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     banded = reps.select(F.col("doc_id").alias("doc"), F.col("n_shingles").alias("n"), F.explode("bands").alias("key"))
     # two rows of one doc_id are one member
     heads = banded.groupBy("key").agg(F.min(F.struct("doc", "n")).alias("head"), F.max("doc").alias("last"), F.count("*").alias("members")).where("head.doc < last")
-    members = staged.write(banded.join(heads.select("key", "head", "members"), "key").select("key", "members", "doc", "n", F.col("head.doc").alias("head"), F.col("head.n").alias("head_n")))
+    # read by several jobs of this call only, and cheap to make again where an executor is lost: kept by the executors, not written
+    members = banded.join(heads.select("key", "head", "members"), "key").select("key", "members", "doc", "n", F.col("head.doc").alias("head"), F.col("head.n").alias("head_n")).persist(StorageLevel.DISK_ONLY)
     star = members.where((F.col("doc") > F.col("head")) & (F.least("n", "head_n") * 100 >= F.greatest("n", "head_n") * threshold))
     pairs = star.select(F.col("head").alias("a"), F.col("doc").alias("b")).distinct()
     wanted = members.select(F.col("doc").alias("doc_id")).distinct()
-    sets = staged.write(sets_of(docs, wanted, tasks))
-    links = staged.write(confirm(pairs, sets, threshold))
-    component = connected(links, staged)
+    sets = sets_of(docs, wanted, tasks).persist(StorageLevel.DISK_ONLY)
+    component = connected(confirm(pairs, sets, threshold), staged)
     # what the stars left open
     at = members.where("members > 2").join(component, F.col("doc") == F.col("node"), "left").select("key", "doc", F.coalesce("component", "doc").alias("component"))
     open_keys = at.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
@@ -212,6 +213,8 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     if not rest.isEmpty():
         more = confirm(remaining_pairs(rest, threshold, tasks), sets, threshold)
         component = connected(component.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more), staged)
+    for kept in (members, sets):
+        kept.unpersist()
     of_class = classes.join(component, F.col("rep") == F.col("node"), "left").select("c1", "c2", F.coalesce("component", "rep").alias("found"))
     out = signed.select("doc_id", "n_shingles", "c1", "c2").join(of_class, ["c1", "c2"], "left")
     own = F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("found")).otherwise(F.col("doc_id"))

@@ -13,8 +13,14 @@ from pyspark.sql import functions as F
 REPO_ROOT = str(Path(__file__).resolve().parents[2])
 
 
+#: Whole texts that go to a Python worker at once; a bound on the memory of a batch (the session's own, if smaller, stays).
+BATCH_ROWS = 2000
+
+
 def ship(spark: SparkSession) -> None:
-    """Let Python workers import this package even where it isn't installed (a source checkout)."""
+    """Let Python workers import this package even where it isn't installed (a source checkout), and send them small batches."""
+    if not 0 < int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) <= BATCH_ROWS:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
     have = os.environ.get("PYTHONPATH", "").split(os.pathsep)
     env = spark.sparkContext.environment
     if REPO_ROOT not in have and "PYTHONPATH" not in env:

@@ -10,6 +10,9 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
+# Freed buffers go back to the system, so that workers that are reused don't grow.
+pa.set_memory_pool(pa.system_memory_pool())
+
 SPACE = np.zeros(256, bool)
 SPACE[[0x20, *range(0x09, 0x0E)]] = True
 LOWER = np.arange(256, dtype=np.uint8)
@@ -18,7 +21,7 @@ LOWER[65:91] += 32
 BYTE_BASE = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
 WORD_BASE = (0xC2B2AE3D27D4EB4F, 0xA0761D6478BD642F)
 MASK = (1 << 64) - 1
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 19
 _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
