@@ -25,6 +25,8 @@ from hotregion.llm.shared import Staged, as_bytes, ship
 from hotregion.llm.tokens import WORD_BPE, encoder
 from hotregion.llm.words import chunks
 
+#: Pieces that a worker keeps while it tokenises (about 200 MB).
+KEPT_PIECES = 1_200_000
 LIMIT = 16
 STEP = 128
 BLOCK = 1 << 18
@@ -127,7 +129,7 @@ def _tokenised(docs: DataFrame, tokenizer: str, end_id: int, vocabulary: int) ->
         counts = np.zeros(vocabulary, np.int64)
         for batch in batches:
             for rows, _, _ in chunks(batch):
-                ids, cuts = encoder(tokenizer).encode([t or b"" for t in rows.column("text").to_pylist()])
+                ids, cuts = encoder(tokenizer, KEPT_PIECES).encode([t or b"" for t in rows.column("text").to_pylist()])
                 counts += np.bincount(ids, minlength=vocabulary)
                 counts[end_id] += rows.num_rows
                 ids = ids.astype("<u2")

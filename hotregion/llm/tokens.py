@@ -7,6 +7,7 @@ commas and full stops; any other text goes through the tokenizer whole (byte lev
 
 from __future__ import annotations
 
+import json
 import os
 import re
 from collections.abc import Iterable
@@ -14,16 +15,26 @@ from collections.abc import Iterable
 import numpy as np
 
 BYTE_BPE, WORD_BPE = "byte_bpe_50k.json", "word_bpe_49k.json"
-#: Distinct pieces that a worker keeps (about 150 MB); the others are encoded again in each chunk that has them.
-KEPT_PIECES = 800_000
-#: New pieces go to the tokenizer in rows of so many, a sign that no plain piece has between them.
-ROW, SIGN = 128, " \u00a7"
-#: Texts not cut at punctuation: repeated blanks, controls, punctuation before a comma or full stop, non-letters beyond ASCII.
-ODD = re.compile(rb"[ \n][ \n]|[\x00-\x09\x0b-\x1f\x7f]|[^0-9A-Za-z\x80-\xff][,.][ \n]|\xc3[\x97\xb7]|[\xc0-\xc2\xc4-\xff]")
-PLAIN = re.compile(rb"(?:[!-~]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+\Z")
+#: Distinct pieces that a worker keeps (about 100 MB); the others are encoded again in each chunk that has them.
+KEPT_PIECES = 500_000
+#: New pieces of letters only go to the tokenizer in rows of so many, with a sign between them that no such piece has.
+ROW, SIGNS = 128, "\u00a7\u00b6\u00a4#@"
+#: Texts are odd, and not cut at punctuation, if they have other bytes than these, two blanks together, or a comma or full
+#: stop that closes anything but a letter or digit. Classes: a letters and digits, p comma and stop, blanks, o others.
+USUAL = bytes([10, *range(32, 127), *range(0x80, 0xC0), 0xC3])
+CLASS = bytes(97 if c >= 0x80 or chr(c).isalnum() else 112 if c in b",." else 32 if c in b" \n" else 111 for c in range(256))
+LETTERS = re.compile(rb"(?:[A-Za-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+\Z")
+SMALL_LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+\Z")
 COMMA, STOP, LINE, WHOLE = b"\x02", b"\x03", b"\x05", b"\x06"
 
 
+def odd(text: bytes) -> bool:
+    if text.translate(None, USUAL) or b"\xc3\x97" in text or b"\xc3\xb7" in text:
+        return True
+    kinds = text.translate(CLASS)
+    return b"  " in kinds or b"op " in kinds or b"pp " in kinds or b" p " in kinds
+
+
 class _Pieces(dict):
     def __init__(self):
         self.fresh: list[bytes] = []
@@ -37,27 +48,45 @@ class _Pieces(dict):
 class Encoder:
     """ids of runs of texts; instances live as long as a worker."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, kept: int = KEPT_PIECES):
+        self.kept = kept
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.by_word = os.path.basename(path).startswith("word")
-        sign = self.tokenizer.encode(SIGN, add_special_tokens=False).ids
-        self.sign = sign[0] if len(sign) == 1 else None
+        self.letters = SMALL_LETTERS if self.by_word else LETTERS
+        # The same vocabulary and merges for pieces that pre-tokenisation leaves whole and normalisation as they are.
+        form = json.loads(self.tokenizer.to_str())
+        cut = {"type": "Split", "pattern": {"String": "\n"}, "behavior": "Removed", "invert": False}
+        form |= {"normalizer": None, "pre_tokenizer": {"type": "Sequence", "pretokenizers": [cut, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]}}
+        self.whole = Tokenizer.from_str(json.dumps(form))
+        signs = [(c, ids[0]) for c in SIGNS if len(ids := self.whole.encode(c, add_special_tokens=False).ids) == 1]
+        self.mark, self.sign = signs[0] if signs else ("", None)
         self.clear()
 
     def clear(self) -> None:
         self.pieces = _Pieces()
-        self.bounds = np.zeros(1, np.int64)
-        self.flat = np.zeros(0, np.uint32)
+        self.bounds = np.zeros(1 << 16, np.int64)  # with room; so many as pieces, and one more, are used
+        self.flat = np.zeros(1 << 18, np.uint32)
+
+    def append(self, more: np.ndarray, n: np.ndarray) -> None:
+        """Store the ids of the newest pieces; buffers double when full."""
+        first = len(self.pieces) - len(n)
+        used = int(self.bounds[first])
+        while used + len(more) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        while len(self.pieces) + 1 > len(self.bounds):
+            self.bounds = np.concatenate([self.bounds, np.zeros_like(self.bounds)])
+        self.flat[used : used + len(more)] = more
+        self.bounds[first + 1 : len(self.pieces) + 1] = used + np.cumsum(n)
 
     def cut_bytes(self, text: bytes) -> list[bytes]:
         """Pieces of a text for the byte-level tokenizer; all but marked ones stand after a blank."""
         if not text:
             return []
-        if text[0] in b" \n" or text[-1] in b" \n" or ODD.search(text):
+        if text[0] in b" \n" or text[-1] in b" \n" or odd(text):
             return [WHOLE + text]
         head, _, tail = text.replace(b"\n", b" " + LINE).replace(b", ", b" " + COMMA + b" ").replace(b". ", b" " + STOP + b" ").partition(b" ")
         return [WHOLE + head, *tail.split(b" ")] if tail else [WHOLE + head]
@@ -75,18 +104,20 @@ class Encoder:
 
     @staticmethod
     def cut_words(text: bytes) -> list[bytes]:
-        if ODD.search(text):
+        if odd(text):
             return text.split()
         return text.lower().replace(b", ", b" , ").replace(b". ", b" . ").replace(b".\n", b" . ").split()
 
     def encode_pieces(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """ids of these pieces in one array, and how many each has."""
-        plain = [self.sign is not None and PLAIN.match(p) is not None for p in pieces]
+        plain = [self.sign is not None and self.letters.match(p) is not None for p in pieces]
         quick = [i for i, x in enumerate(plain) if x]
         slow = [i for i, x in enumerate(plain) if not x]
-        rows = [f"{SIGN} ".join(p.decode() for p in map(pieces.__getitem__, quick[i : i + ROW])) + SIGN for i in range(0, len(quick), ROW)]
+        before = "" if self.by_word else " "
+        between = f"\n{self.mark}\n{before}"
+        rows = [before + between.join(pieces[i].decode() for i in quick[a : a + ROW]) + f"\n{self.mark}" for a in range(0, len(quick), ROW)]
         text = [pieces[i].decode("utf-8", "replace") if self.by_word else self.piece_text(pieces[i]) for i in slow]
-        got = self.tokenizer.encode_batch_fast([*(rows if self.by_word else (" " + r for r in rows)), *text], add_special_tokens=False)
+        got = [*self.whole.encode_batch_fast(rows, add_special_tokens=False), *self.tokenizer.encode_batch_fast(text, add_special_tokens=False)]
         flat = np.concatenate([np.asarray(e.ids, np.uint32) for e in got])
         cuts = np.flatnonzero(flat == self.sign)[: len(quick)] if quick else np.zeros(0, np.int64)
         n = np.zeros(len(pieces), np.int64)
@@ -102,14 +133,12 @@ class Encoder:
     def encode(self, texts: Iterable[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """All ids in one array, and the bounds of each text's part."""
         cut = self.cut_words if self.by_word else self.cut_bytes
-        if len(self.pieces) > 2 * KEPT_PIECES:
+        if len(self.pieces) > 2 * self.kept:
             self.clear()
         had = len(self.pieces)
         at = [np.fromiter(map(self.pieces.__getitem__, p), np.int64, len(p)) for p in map(cut, texts)]
         if self.pieces.fresh:
-            more, n = self.encode_pieces(self.pieces.fresh)
-            self.flat = np.concatenate([self.flat, more])
-            self.bounds = np.concatenate([self.bounds, self.bounds[-1] + np.cumsum(n)])
+            self.append(*self.encode_pieces(self.pieces.fresh))
         which = np.concatenate(at) if at else np.zeros(0, np.int64)
         n = self.bounds[which + 1] - self.bounds[which]
         ends = np.cumsum(n)
@@ -117,10 +146,9 @@ class Encoder:
         ids = self.flat[np.arange(total) + np.repeat(self.bounds[which] - (ends - n), n)]
         per = np.concatenate([[0], np.cumsum([len(x) for x in at])]).astype(np.int64)
         cuts = np.concatenate([[0], ends])[per]
-        if had >= KEPT_PIECES:  # what this chunk added goes again
+        if had >= self.kept:  # what this chunk added goes again
             for p in self.pieces.fresh:
                 del self.pieces[p]
-            self.flat, self.bounds = self.flat[: self.bounds[had]], self.bounds[: had + 1]
         self.pieces.fresh = []
         return ids, cuts
 
@@ -128,7 +156,7 @@ class Encoder:
 _encoders: dict[str, Encoder] = {}
 
 
-def encoder(tokenizer: str) -> Encoder:
+def encoder(tokenizer: str, kept: int = KEPT_PIECES) -> Encoder:
     """The worker's encoder for a tokenizer file: a path, or a name that _tokenizer_assets knows."""
     if tokenizer not in _encoders:
         path = tokenizer
@@ -137,5 +165,5 @@ def encoder(tokenizer: str) -> Encoder:
 
             path = _tokenizer_assets.path(tokenizer)
         _encoders.clear()
-        _encoders[tokenizer] = Encoder(path)
+        _encoders[tokenizer] = Encoder(path, kept)
     return _encoders[tokenizer]
