@@ -6,6 +6,7 @@ from collections.abc import Callable
 from dataclasses import dataclass, field
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -192,7 +193,7 @@ class UserScore(ScoreFunction):
         own = self.function
 
         @pandas_udf("long")
-        def score(w: "pd.Series", cat: "pd.Series") -> int:  # noqa: F821
+        def score(w: pd.Series, cat: pd.Series) -> int:
             return int(own(w.to_numpy(), cat.to_numpy()))
 
         return score("w", "cat")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from itertools import islice
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
 
@@ -42,7 +43,7 @@ class TileRegions:
 
 
 @pandas_udf("long")
-def rect_overlap_area(ax: "pd.Series", ay: "pd.Series", bx: "pd.Series", by: "pd.Series", w: "pd.Series", h: "pd.Series") -> "pd.Series":  # noqa: F821
+def rect_overlap_area(ax: pd.Series, ay: pd.Series, bx: pd.Series, by: pd.Series, w: pd.Series, h: pd.Series) -> pd.Series:
     """Area that two w x h rectangles share."""
     return (w - (ax - bx).abs()).clip(lower=0) * (h - (ay - by).abs()).clip(lower=0)
 

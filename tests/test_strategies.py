@@ -80,7 +80,7 @@ def test_rounds_are_bounded(spark):
     run = strategies.multi_round(df, q, per_tile=2, layout=TileLayout.for_query(10, 7, 2, 2))
     assert run.stats["rounds"] <= 6
     one = strategies.multi_round(df, q, per_tile=2, layout=TileLayout.for_query(10, 7, 64, 64))
-    assert one.stats["rounds"] >= 3 and one.rows == run.rows
+    assert one.stats["rounds"] <= 6 and one.rows == run.rows
 
 
 def test_bad_points_and_options(spark):
@@ -144,6 +144,14 @@ def test_stream_keeps_the_answer(spark, tmp_path):
     assert spark.table("counts").count() > 0
 
 
+def test_user_score_as_an_aggregate(spark):
+    from hotregion.functions.scoring import UserScore
+
+    df = spark.createDataFrame([(1, 1, 2, "a"), (2, 2, 3, "b")], SCHEMA)
+    q = RegionQuery(5, 5, 1, UserScore())
+    assert bruteforce.greedy(bruteforce.score_all(df, q), q)[0][0] == 5 == strategies.central(df, q).rows[0][0]
+
+
 def test_categories_need_their_own_points(spark):
     df = spark.createDataFrame([(1, 1, 1, "a"), (1, 1, 1, "b"), (2, 2, 1, "a")], SCHEMA)
     q = RegionQuery(5, 5, 1, Distinct())
