@@ -128,19 +128,28 @@ def fit_rates(mass: DataFrame, weights: list[float], budget: float | None, most:
 def mix(docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, float], budget: float | None = None, most: float = 4.0, slack: float = 1.0, seed: int = 11, whole: str | None = None) -> DataFrame:
     """doc_id, n_tokens, posterior, rate, copies of every row of docs. whole: the domain that the budget is made for."""
     staged = Staged(docs.sparkSession, "mix")
-    domains = list(weights)
     measured = staged.write(described(docs))
+    posterior, steps = fit(measured, staged, labels, domain, weights, budget, most, slack, whole)
+    out = measured.withColumn("posterior", posterior).withColumn("rate", rate_of(F.col("posterior"), steps, most))
+    return out.select("doc_id", "n_tokens", "posterior", "rate", copies(seed).alias("copies"))
+
+
+def fit(measured: DataFrame, staged: Staged, labels: DataFrame, domain: Column, weights: dict[str, float], budget: float | None, most: float, slack: float, whole: str | None) -> tuple[Column, list[list[float]]]:
+    """Expression for the posterior, over column f, and the rates' steps."""
+    domains = list(weights)
     posterior = fit_posterior(measured, labels, domain, domains)
     if posterior is None:
-        posterior = F.array(*(F.lit(1.0 / len(domains)) for _ in domains))
-        steps: list[list[float]] = []
-    else:
-        # one row for each set of bucket numbers met
-        mass = staged.write(measured.groupBy("f").agg(F.sum("n_tokens").alias("tokens")).select("tokens", posterior.alias("p")).where("tokens > 0"))
-        steps, *_ = fit_rates(mass, list(weights.values()), budget, most, slack, domains.index(whole) if whole in domains else None)
-    chance = (F.xxhash64("doc_id", F.lit(seed)).bitwiseAND(F.lit((1 << 52) - 1))) / float(1 << 52)
-    out = measured.withColumn("posterior", posterior).withColumn("rate", rate_of(F.col("posterior"), steps, most))
-    return out.select("doc_id", "n_tokens", "posterior", "rate", (F.floor("rate") + (chance < F.col("rate") - F.floor("rate")).cast("long")).cast("long").alias("copies"))
+        return F.array(*(F.lit(1.0 / len(domains)) for _ in domains)), []
+    # one row for each set of bucket numbers met
+    mass = staged.write(measured.groupBy("f").agg(F.sum("n_tokens").alias("tokens")).select("tokens", posterior.alias("p")).where("tokens > 0"))
+    steps, *_ = fit_rates(mass, list(weights.values()), budget, most, slack, domains.index(whole) if whole in domains else None)
+    return posterior, steps
+
+
+def copies(seed: int, doc_id: str = "doc_id") -> Column:
+    """floor(rate), and one more with probability of the rest, by a hash of the document's number."""
+    chance = F.xxhash64(F.col(doc_id).cast("long"), F.lit(seed)).bitwiseAND(F.lit((1 << 52) - 1)) / float(1 << 52)
+    return (F.floor("rate") + (chance < F.col("rate") - F.floor("rate")).cast("long")).cast("long")
 
 
 #: Weights of the labelled quality classes in the mixture.
@@ -153,6 +162,9 @@ def quality() -> Column:
 
 def repeated_to_targets(docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, float], budget: float | None = None, most: float = 1.0, slack: float = 1.0, seed: int = 11, whole: str | None = None) -> DataFrame:
     """docs with each row as often as its copies say, columns as they were. With the default most, rows are kept once or not at all."""
-    plan = mix(docs, labels, domain, weights, budget, most, slack, seed, whole).select(F.col("doc_id").alias("__doc"), "copies").where("copies <> 1").distinct()
-    joined = docs.join(plan, F.col("doc_id").cast("long").eqNullSafe(F.col("__doc")), "left").withColumn("__copies", F.coalesce("copies", F.lit(1)))
-    return joined.where("__copies > 0").withColumn("__again", F.explode(F.sequence(F.lit(1).cast("long"), F.col("__copies")))).select(*(docs[c] for c in docs.columns))
+    staged = Staged(docs.sparkSession, "mix")
+    posterior, steps = fit(staged.write(described(docs)), staged, labels, domain, weights, budget, most, slack, whole)
+    # measured again where it is scanned, so that no text is moved; the row travels as one column, apart from the measures
+    own = docs.select(F.struct(*(docs[c] for c in docs.columns)).alias("row"), surface(docs["text"].cast("string")).alias("s")).select("row", "s.f")
+    rated = own.select("row", let(posterior, lambda p: rate_of(p, steps, most)).alias("rate")).select("row", copies(seed, "row.doc_id").alias("copies"))
+    return rated.where("copies > 0").select("row", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).select("row.*")

@@ -221,10 +221,32 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     return out.select("doc_id", "n_shingles", own.alias("component_id"), F.coalesce(own == F.col("doc_id"), F.lit(True)).alias("kept"))
 
 
+def without(docs: DataFrame, gone: DataFrame) -> DataFrame:
+    """docs but for the rows whose doc_id is in gone. Most rows are told apart by a bitmap of hashed ids (at most 32 MB); only the others are joined."""
+    spark = docs.sparkSession
+    gone = Staged(spark, "gone").write(gone)
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    bits = sketch.width_for(gone.count())
+    sent = spark.sparkContext.broadcast(sketch.id_filter(gone, "doc_id", bits, tasks))
+    place = docs.columns.index("doc_id")
+
+    def sift(want: bool):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            bitmap = np.frombuffer(sent.value, np.uint8)
+            for batch in batches:
+                ids = batch.column(place).cast(pa.int64())
+                hit = sketch.maybe_in(ids.fill_null(0).to_numpy(zero_copy_only=False), bitmap, bits) & ids.is_valid().to_numpy(zero_copy_only=False)
+                yield batch.filter(pa.array(hit == want))
+
+        return docs.mapInArrow(run, docs.schema)
+
+    return sift(False).unionByName(sift(True).join(gone, "doc_id", "left_anti").select(*docs.columns))
+
+
 def one_of_each(docs: DataFrame, threshold: int = 85) -> DataFrame:
     """docs without those near-duplicates that are not their component's smallest doc_id; repeated rows of one doc_id count once."""
     found = near_duplicates(docs, threshold)
     gone = found.where(~F.col("kept")).select("doc_id").distinct()
-    left = docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    left = without(docs, gone)
     again = found.groupBy("doc_id").count().where("count > 1 and doc_id is not null")
     return left if again.isEmpty() else left.where("doc_id is null").unionByName(left.where("doc_id is not null").dropDuplicates(["doc_id"]))
