@@ -38,16 +38,15 @@ def headline(spark: SparkSession) -> dict[str, float]:
         run()
         times[name] = round(time.perf_counter() - began, 3)
 
-    points = {c: CARRIERS[c].points(spark, SF_DIR).persist() for c in ("ev", "sh", "ng")}
+    points = {c: CARRIERS[c].points(spark, SF_DIR).persist() for c in ("ev",)}
     for c, p in points.items():
         timed(f"{c}_points", p.count)
     ask = lambda c, k: RegionQuery(CARRIERS[c].w, CARRIERS[c].h, k)
     timed("ev_central_k10", lambda: find_regions(points["ev"], ask("ev", 10), "central"))
-    for c, k in (("ev", 10), ("ev", 20), ("ng", 20), ("sh", 20)):
+    for c, k in (("ev", 10), ("ev", 20)):
         timed(f"{c}_hybrid_k{k}", lambda c=c, k=k: find_regions(points[c], ask(c, k), "hybrid"))
     timed("ev_single_k20", lambda: find_regions(points["ev"], ask("ev", 20), "single_round"))
     timed("ev_multi_ask5_k20", lambda: find_regions(points["ev"], ask("ev", 20), "multi_round", per_tile=5))
-    timed("ev_multi_k20", lambda: find_regions(points["ev"], ask("ev", 20), "multi_round"))
     for p in points.values():
         p.unpersist()
     for name in ("prune_cold_ev", "cell_bounds_2x2", "points_in_regions", "range_window_1d", "ship_priority_points", "overlap_edges_em"):
