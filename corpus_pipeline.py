@@ -22,8 +22,8 @@ def remove_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of linked documents, that with the smallest doc_id stays."""
-    return near_dedup.one_of_each(docs)
+    """Of documents linked at a similarity of 0.8 or more, that with the smallest doc_id stays."""
+    return near_dedup.one_of_each(docs, threshold=80)
 
 
 def cut_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

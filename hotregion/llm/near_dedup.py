@@ -186,7 +186,7 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
 
     Documents are linked when 100 * |intersection| >= threshold * |union| of their sets of five-word shingles (ASCII
     lower case; a shorter text is one shingle). component_id is the smallest doc_id reachable over links.
-    A link at similarity 0.85 escapes all 24 bands of 4 coordinates with probability 2e-8.
+    A link at similarity 0.85 escapes all 24 bands of 4 coordinates with probability 2e-8, one at 0.80 with 3e-6.
     """
     spark = docs.sparkSession
     ship(spark)

@@ -346,3 +346,27 @@ def test_pipeline(spark):
         assert name == "packing" or docs.schema.simpleString() == table.schema.simpleString()
     assert counts[0] >= counts[1] >= counts[2] >= counts[3] > 0
     assert docs.agg(F.count_distinct("doc_id")).first()[0] == counts[3]
+
+
+def test_pipeline_near_copies(spark):
+    """The stage links from a similarity of 0.8 on: components of brute force, with pairs planted around it."""
+    import corpus_pipeline
+
+    rng = np.random.default_rng(4)
+    texts = []
+    for n in range(24):
+        words = [f"p{n}x{i}" for i in rng.integers(0, 5000, 200)]
+        texts += [" ".join(words), " ".join([*words[: 200 - 20 - n], *(f"q{n}x{i}" for i in range(20 + n))])]
+        # cut ends: similarity falls from 176 / 216 to 153 / 239
+    texts += [" ".join(t.split()[: 163 + 2 * n]) for n, t in enumerate(texts[:16:2])]
+    sets = [shingles(t) for t in texts]
+    likeness = {(a, b): len(sets[a] & sets[b]) / len(sets[a] | sets[b]) for a, b in itertools.combinations(range(len(texts)), 2)}
+    assert sum(0.8 <= x < 0.85 for x in likeness.values()) >= 4 and sum(0.6 < x < 0.8 for x in likeness.values()) >= 4
+    least = list(range(len(texts)))
+    for _ in texts:
+        for (a, b), x in likeness.items():
+            if x >= 0.8:
+                least[a] = least[b] = min(least[a], least[b])
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = corpus_pipeline.one_of_each_group(spark, docs, DATA)
+    assert sorted(r.doc_id for r in got.select("doc_id").collect()) == [i for i in range(len(texts)) if least[i] == i]
