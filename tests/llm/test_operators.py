@@ -252,6 +252,24 @@ def test_lm_scores(docs, empty):
     assert lm_score.score(empty).count() == 0
 
 
+def test_lm_keeps_frequent_tokens(spark, monkeypatch):
+    """All of 200,000 distinct tokens have classes and buckets; hashes find each of them and nothing else."""
+    made, whole = [], lm_score.Vocabulary
+
+    def stop(*args):
+        made.append(args)
+        raise InterruptedError
+
+    monkeypatch.setattr(lm_score, "Vocabulary", stop)
+    texts = [(i, " ".join(f"t{i}é{j}" for j in range(2000))) for i in range(120)]
+    with pytest.raises(InterruptedError):
+        lm_score.score(spark.createDataFrame(texts, "doc_id long, text string"))
+    words, v = made[0][0], whole(*made[0])
+    assert v.distinct > 200_000 and v.tail_distinct == 0 and v.tail_total == 0
+    found = v.find(lm_score.hashes_of([w for w in words if w] + [b"absent"]))
+    assert found.tolist() == [i for i, w in enumerate(words) if w] + [-1]
+
+
 def test_toxicity(spark, docs, empty):
     rng = np.random.default_rng(0)
     words = [f"plain{i}" for i in range(50)]
