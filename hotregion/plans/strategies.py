@@ -248,8 +248,10 @@ def single_round(points: DataFrame, q: RegionQuery, peer: str = "cells", layout:
 def hybrid(points: DataFrame, q: RegionQuery, per_tile_safe: int | str = "auto", peer: str = "cells", layout: TileLayout | None = None, base: int = 8, requery: str = "stale", prune: bool = False, graph: bool = False, on_round: Callable[[list], None] | None = None) -> RegionRun:
     """Ledgers of few safe regions, merged down to the best floor; only tiles whose list was used or hit, or that set the floor, are asked again.
 
-    per_tile_safe: auto is a tenth of k, at least 6. requery: stale, all, or consumed (tiles that gave an answer, and the floor's).
+    per_tile_safe: auto is a tenth of k, at least 6. requery: stale or all; any other word is an error.
     """
+    if requery not in ("stale", "all"):
+        raise ValueError(f"requery is stale or all, not {requery!r}")
     run = _ledgers(points, q, layout, peer, prune)
     ask = min(max(1, q.k), max(6, -(-q.k // 10)) if per_tile_safe == "auto" else max(1, int(per_tile_safe)))
     rows: list[tuple[int, int, int]] = []
@@ -277,7 +279,7 @@ def hybrid(points: DataFrame, q: RegionQuery, per_tile_safe: int | str = "auto",
         floor = merge.global_floor(lists)
         if floor is None and not new:
             break
-        stale = None if requery == "all" else run.stale(lists, new, floor) if requery == "stale" else run.stale(lists, new, floor)
+        stale = None if requery == "all" else run.stale(lists, new, floor)
     return run.finish(rows, per_tile_safe=ask, **first)
 
 

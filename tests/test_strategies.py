@@ -156,3 +156,9 @@ def test_categories_need_their_own_points(spark):
     df = spark.createDataFrame([(1, 1, 1, "a"), (1, 1, 1, "b"), (2, 2, 1, "a")], SCHEMA)
     q = RegionQuery(5, 5, 1, Distinct())
     assert strategies.central(prep.collapse(df, by_category=True), q).rows[0][0] == 2
+
+
+@pytest.mark.parametrize("word", ["consumed", "stalled"])
+def test_unknown_requery(word):
+    with pytest.raises(ValueError, match=word):
+        strategies.hybrid(None, None, requery=word)
