@@ -9,7 +9,7 @@ scores of the same value, so regions come out exactly by falling score, then x,
 from __future__ import annotations
 
 import heapq
-from collections.abc import Iterator
+from collections.abc import Container, Iterable, Iterator
 
 import numpy as np
 
@@ -20,8 +20,12 @@ Region = tuple[int, int, int]  # score, x, y
 CELL, STRIP, WINDOW = 0, 1, 2
 #: Strips of a cell that are searched together.
 TOGETHER = 32
+#: Points times strips of one search of strips; more points, fewer strips.
+ROOM = 1 << 21
 #: Blocks of cells whose points are kept sorted.
 KEPT = 512
+#: Points of a block up to which a deferred cell's windows are kept, and for how many cells.
+SMALL, KEPT_WINDOWS = 1500, 64
 BEFORE = -(1 << 62)
 
 
@@ -66,6 +70,7 @@ class TileSearch:
         self.classes = q.universe == "classes"
         i, j = self.x // q.w, self.y // q.h
         self.kept: dict[tuple[int, int, int, int], np.ndarray] = {}
+        self.deferred: dict[tuple[int, int], tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
         self.rows: dict[tuple[int, int], np.ndarray] = {}
         if len(i):
             key = np.lexsort((np.arange(len(i)), j, i))
@@ -191,17 +196,54 @@ class TileSearch:
             keep &= ~((px >= a) & (px < a + q.w) & (py >= b) & (py < b + q.h))
         return q.score.of(self.w[at][keep], self.cat[at][keep])
 
-    def ranked(self, taken: Accepted | None = None) -> Iterator[Region]:
-        """All candidate regions in rank order; under the disjoint policy without those that overlap a taken one by then (taken may grow)."""
+    def together(self, i: int, j: int) -> int:
+        """How many strips of a cell to search at once."""
+        return max(1, min(TOGETHER, ROOM // max(1, len(self.block(i, j)))))
+
+    def _parts(self, i: int, j: int, score: int, taken: Accepted) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """A cell's windows that overlap no taken region, strip by strip, of strips that may reach the score."""
+        bounds, edges = self.strips(i, j)
+        step = self.together(i, j)
+        for n in range(0, int(np.searchsorted(-bounds, -score, "right")), step):
+            scores, left, bottom = self.windows(i, j, edges[n : n + step])
+            free = taken.free(i, j, left, bottom)
+            yield scores[free], left[free], bottom[free]
+
+    def rival(self, i: int, j: int, key: tuple[int, int, int], taken: Accepted) -> bool:
+        """Whether a region anchored in the cell, blocked by no taken one, overlaps the region with this key and ranks before it."""
+        s, x, y = -key[0], key[1], key[2]
+
+        def beats(scores, left, bottom) -> bool:
+            over = (np.abs(left - x) < self.q.w) & (np.abs(bottom - y) < self.q.h)
+            return bool((over & ((scores > s) | ((scores == s) & ((left < x) | ((left == x) & (bottom < y)))))).any())
+
+        if len(self.block(i, j)) > SMALL:
+            return any(beats(*part) for part in self._parts(i, j, s, taken))
+        if (i, j) not in self.deferred:
+            if len(self.deferred) >= KEPT_WINDOWS:
+                self.deferred.clear()
+            parts = [*self._parts(i, j, 0, taken), (np.zeros(0, np.int64),) * 3]
+            self.deferred[i, j] = tuple(np.concatenate(c) for c in zip(*parts))
+        return beats(*self.deferred[i, j])
+
+    def ranked(self, taken: Accepted | None = None, cells: Iterable[tuple[int, int]] | None = None, skip: Container[tuple[int, int]] = (), least: int | None = None) -> Iterator[Region]:
+        """All candidate regions in rank order; under the disjoint policy without those that overlap a taken one by then (taken may grow).
+
+        cells: those to search (None: all of the box). skip: cells to leave from now on (may grow). least: the search ends below this score.
+        """
         if type(self.q.overlap) is not Disjoint:
             taken = None
         heap: list[tuple] = []
-        for i, j in self.cells():
+        for i, j in self.cells() if cells is None else cells:
             heap.append((-self.cell_bound(i, j), BEFORE, BEFORE, CELL, i, j, 0, None))
         heapq.heapify(heap)
         serial = 0
         while heap:
             key, x, y, kind, i, j, n, items = heapq.heappop(heap)
+            if least is not None and -key < least:
+                return
+            if (i, j) in skip:
+                continue
             self.popped[kind] += 1
             serial += 1
             if kind == CELL:
@@ -210,9 +252,10 @@ class TileSearch:
                     heapq.heappush(heap, (-int(bounds[0]), BEFORE, serial, STRIP, i, j, 0, (bounds, edges)))
             elif kind == STRIP:
                 bounds, edges = items
-                if n + TOGETHER < len(bounds):
-                    heapq.heappush(heap, (-int(bounds[n + TOGETHER]), BEFORE, serial, STRIP, i, j, n + TOGETHER, items))
-                items = self.windows(i, j, edges[n : n + TOGETHER])
+                step = self.together(i, j)
+                if n + step < len(bounds):
+                    heapq.heappush(heap, (-int(bounds[n + step]), BEFORE, serial, STRIP, i, j, n + step, items))
+                items = self.windows(i, j, edges[n : n + step])
                 if taken is not None:
                     free = taken.free(i, j, items[1], items[2])
                     items = tuple(c[free] for c in items)
@@ -221,6 +264,8 @@ class TileSearch:
             else:
                 if taken is None or not taken.blocks(x, y):
                     yield -key, x, y
+                    if (i, j) in skip:
+                        continue
                 n += 1
                 scores, left, edges = items
                 if taken is not None and n < len(scores):

@@ -59,25 +59,28 @@ def prune_threshold(stats: DataFrame, k: int) -> int:
     Cells of one class are so far apart that their rectangles stay disjoint even when slid onto supported anchors, and a
     rectangle overlaps at most four disjoint ones. Each class takes a top-k; at most 4 * (4k - 3) rows reach the driver.
     """
-    best = 0
-    for a in (0, 1):
-        for b in (0, 1):
-            own = stats.where((F.pmod("ci", F.lit(2)) == a) & (F.pmod("cj", F.lit(2)) == b))
-            top = own.orderBy(F.desc("score")).select("score").limit(4 * k - 3).collect()
-            if len(top) == 4 * k - 3:
-                best = max(best, top[-1][0])
-    return best
+    need = 4 * k - 3
+    classes = [stats.where((F.pmod("ci", F.lit(2)) == a) & (F.pmod("cj", F.lit(2)) == b)).orderBy(F.desc("score")).limit(need).select(F.lit(2 * a + b).alias("of"), "score") for a in (0, 1) for b in (0, 1)]
+    scores: dict[int, list[int]] = {}
+    for r in classes[0].unionByName(classes[1]).unionByName(classes[2]).unionByName(classes[3]).collect():
+        scores.setdefault(r["of"], []).append(r["score"])
+    return max((min(s) for s in scores.values() if len(s) == need), default=0)
 
 
 def prune_cold(points: DataFrame, q: RegionQuery) -> DataFrame:
     """Only the points that an answer's rectangle can enclose: those of blocks whose bound reaches the threshold."""
+    return pruned(points, q)[0]
+
+
+def pruned(points: DataFrame, q: RegionQuery) -> tuple[DataFrame, int]:
+    """prune_cold's points, and the score that every answer reaches."""
     if q.k < 1:
-        return points
+        return points, 0
     stats = cell_stats(points, q)
     least = prune_threshold(stats, q.k)
     hot = cell_bounds(stats).where(F.col("bound") >= least)
     needed = hot.select(F.explode(F.array(*(F.struct((F.col("ci") + a).alias("ci"), (F.col("cj") + b).alias("cj")) for a in (0, 1) for b in (0, 1)))).alias("c")).select("c.ci", "c.cj").distinct()
-    return with_cells(points, q.w, q.h).join(needed, ["ci", "cj"], "left_semi").select(*points.columns)
+    return with_cells(points, q.w, q.h).join(needed, ["ci", "cj"], "left_semi").select(*points.columns), least
 
 
 def rank_key(score: Column | str = "score", x: Column | str = "x", y: Column | str = "y") -> Column:

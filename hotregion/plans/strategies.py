@@ -10,6 +10,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hotregion.functions.geometry import cell_of
+from hotregion.functions.overlap import Disjoint
+from hotregion.functions.scoring import Count
 from hotregion.plans import merge, prep, workers
 from hotregion.plans.local_search import Accepted, TileSearch
 from hotregion.plans.tiling import TileLayout, replicate
@@ -20,6 +22,10 @@ from hotregion.storage import Workspace, ship
 CENTRAL_MOST = 5_000_000
 #: Listed regions that merging on the driver takes.
 DRIVER_MOST = 200_000
+#: Points of the densest tile that layout="auto" allows.
+TILE_MOST = 20_000
+#: States of the rows of lists that are regions.
+REGION_STATES = ("safe", "unsafe")
 
 
 def answer(spark: SparkSession, q: RegionQuery, rows: list[tuple[int, int, int]], stats: dict) -> RegionRun:
@@ -31,12 +37,16 @@ def answer(spark: SparkSession, q: RegionQuery, rows: list[tuple[int, int, int]]
 class _Query:
     """A query's gathered tiles; opened once, read in every round."""
 
-    def __init__(self, points: DataFrame, q: RegionQuery, layout: TileLayout | None, ring: str, prune: bool, bounds: bool = False):
+    def __init__(self, points: DataFrame, q: RegionQuery, layout: TileLayout | str | None, ring: str, prune: bool, bounds: bool = False):
         self.spark, self.q = points.sparkSession, q
         ship(self.spark)
         self.work = Workspace(self.spark)
-        if prune and not q.overlap.penalised and q.universe != "continuum" and q.score.name != "user" and type(q.overlap).__name__ == "Disjoint":
-            points = prep.prune_cold(points, q)
+        self.least: int | None = None
+        self.lists: DataFrame | None = None
+        if prune and not q.overlap.penalised and q.universe != "continuum" and q.score.name != "user" and type(q.overlap) is Disjoint:
+            points, self.least = prep.pruned(points, q)
+        if layout == "auto":
+            layout = TileLayout.choose(prep.cell_stats(points, RegionQuery(q.w, q.h, q.k, Count())).withColumnRenamed("score", "n"), q.w, q.h, TILE_MOST)
         layout = (layout or TileLayout.for_query(q.w, q.h)).snap(q.w, q.h)
         self.layout = layout.over(points)
         ring = "stats" if q.universe == "classes" else ring
@@ -65,12 +75,19 @@ class _Query:
         """tile_ids whose list has a region that overlaps a new answer (or whose floor is `also`): few, as answers are at most k."""
         q = self.q
         rows = [(x // q.w + a, y // q.h + b, x, y) for _, x, y in new for a in (-1, 0, 1) for b in (-1, 0, 1)]
-        answers = F.broadcast(self.spark.createDataFrame(rows, "ci long, cj long, ax long, ay long"))
-        hit = lists.withColumns({"ci": cell_of(F.col("x"), q.w), "cj": cell_of(F.col("y"), q.h)}).join(answers, ["ci", "cj"]).where((F.abs(F.col("x") - F.col("ax")) < q.w) & (F.abs(F.col("y") - F.col("ay")) < q.h)).select("tile_id")
+        answers = F.broadcast(self.spark.createDataFrame(rows, "ci long, cj long, ax long, ay long"))  # nine rows for each answer
+        hit = lists.where(F.col("state").isin(*REGION_STATES)).withColumns({"ci": cell_of(F.col("x"), q.w), "cj": cell_of(F.col("y"), q.h)}).join(answers, ["ci", "cj"]).where((F.abs(F.col("x") - F.col("ax")) < q.w) & (F.abs(F.col("y") - F.col("ay")) < q.h)).select("tile_id")
         if also is not None:
             hit = hit.unionByName(lists.where(F.col("open") & (F.col("fs") == also[0]) & (F.col("fx") == also[1]) & (F.col("fy") == also[2])).select("tile_id"))
         return self.work.keep(hit.distinct())
 
+    def gave(self, new: list[tuple[int, int, int]], floor: tuple[int, int, int] | None) -> DataFrame:
+        """tile_ids of the tiles that hold a new answer's anchor; without any, of those that set the floor."""
+        ids = {(self.layout.owner(x, y),) for _, x, y in new}
+        if not ids and floor is not None:
+            return self.stale(self.lists, [], floor)
+        return self.spark.createDataFrame(sorted(ids), "tile_id long")
+
     def finish(self, rows: list[tuple[int, int, int]], **more) -> RegionRun:
         seconds = time.perf_counter() - self.began
         self.tiles.unpersist()
@@ -80,6 +97,7 @@ class _Query:
 
 
 def _graph_stats(lists: DataFrame) -> dict:
+    lists = lists.where(F.col("state").isin(*REGION_STATES))
     one = lists.groupBy("tile_id").agg(*(F.max(c).alias(c) for c in ("vertices", "foreign", "edges", "offered", "popped")), F.count(F.lit(1)).alias("n"))
     got = one.agg(F.count(F.lit(1)).alias("tiles"), *(F.avg(c).alias(f"{c}_avg") for c in ("vertices", "foreign", "edges", "offered", "popped")), F.sum("n").alias("listed")).first()
     states = {r["state"]: r["count"] for r in lists.groupBy("state").count().collect()}
@@ -99,7 +117,7 @@ def central(points: DataFrame, q: RegionQuery, most: int = CENTRAL_MOST) -> Regi
         search = TileSearch(x, y, w, cat, q)
         found = _continuum(search, q) if q.universe == "continuum" else search.admissible(Accepted(q))
         for s, a, b in islice(found, q.k):
-            yield tile, s, a, b, "safe", True, [], 0, 0, 0, False, 0, 0, 0, 0, sum(search.popped.values())
+            yield tile, s, a, b, "safe", True, [], 0, 0, 0, False, 0, 0, 0, 0, sum(search.popped.values()), None
 
     one = points.select(F.lit(0).cast("long").alias("tile_id"), F.lit(0).alias("kind"), "x", "y", "w", "cat").repartition(1)
     rows = [(r["score"], r["x"], r["y"]) for r in workers.per_tile(one, work, q.score.by_category).collect()]
@@ -214,73 +232,92 @@ def _combined(lists: DataFrame, run: _Query, how: str, base: int, most: int) ->
 PEERS = ("none", "cells", "regions", "max", "stats")
 
 
-def _ledgers(points: DataFrame, q: RegionQuery, layout: TileLayout | None, peer: str, prune: bool) -> _Query:
+UNSAFE_AS = ("cells", "regions")
+
+
+def _ledgers(points: DataFrame, q: RegionQuery, layout: TileLayout | str | None, peer: str, prune: bool, unsafe: str) -> tuple[_Query, bool]:
+    """The query's tiles, and whether their unsafe regions are kept by cell."""
     if peer not in PEERS:
         raise ValueError(f"peer must be one of {PEERS}")
+    if unsafe not in UNSAFE_AS:
+        raise ValueError(f"unsafe must be one of {UNSAFE_AS}")
     if q.overlap.penalised:
         raise ValueError("counting safe regions needs a policy that excludes; use multi_round for penalised scores")
     if q.universe == "continuum":
         raise ValueError("the continuum universe is searched in one task only")
-    return _Query(points, q, layout, "stats" if peer in ("cells", "regions", "max") else "halo", prune, bounds=peer == "stats")
+    run = _Query(points, q, layout, "stats" if peer in ("cells", "regions", "max") else "halo", prune, bounds=peer == "stats")
+    return run, unsafe == "cells" and type(q.overlap) is Disjoint and q.universe == "aligned"
 
 
-def _root(lists: DataFrame, run: _Query, ask: int, base: int, accepted: list[tuple[int, int]], seed: int | None) -> tuple[list[tuple[int, int, int]], tuple | None]:
-    """Regions that the merged ledger holds safe, and its floor. The root list has at most ask regions."""
-    root = merge.ledger_tree(lists, run.layout, run.q, ask, base, accepted, seed).select("score", "x", "y", "state", "fs", "fx", "fy", "open").collect()
-    keys = sorted((-r["score"], r["x"], r["y"]) for r in root if r["state"] == "safe")
-    floor = next(((r["fs"], r["fx"], r["fy"]) for r in root if r["open"]), None)
-    return [(-s, x, y) for s, x, y in keys], floor
+def _root(lists: DataFrame, run: _Query, ask: int, base: int, accepted: list[tuple[int, int]], seed: int | None, by_cell: bool) -> list[tuple[int, int, int]]:
+    """Regions that the merged ledger holds safe, in rank order: at most ask."""
+    root = merge.ledger_tree(lists, run.layout, run.q, ask, base, accepted, seed, by_cell).where("state = 'safe'").select("score", "x", "y").collect()
+    return [(-s, x, y) for s, x, y in sorted((-r["score"], r["x"], r["y"]) for r in root)]
 
 
-def single_round(points: DataFrame, q: RegionQuery, peer: str = "cells", layout: TileLayout | None = None, base: int = 8, order: str = "spatial", seed: int = 0, prune: bool = False, graph: bool = False) -> RegionRun:
+def _count(lists: DataFrame) -> tuple[int, int]:
+    """Regions listed, and rows shipped with them in all."""
+    got = lists.agg(F.count_if(F.col("state").isin(*REGION_STATES)), F.count(F.lit(1))).first()
+    return got[0], got[1]
+
+
+def single_round(points: DataFrame, q: RegionQuery, peer: str = "cells", layout: TileLayout | str | None = None, base: int = 8, order: str = "spatial", seed: int = 0, prune: bool = False, graph: bool = False, unsafe: str = "cells") -> RegionRun:
     """Every tile searches until k of its regions are counted safe; ledgers merge up the tree to the answer.
 
-    peer: what a tile knows of its neighbours' cells. order: spatial or random grouping in the tree. graph: add graph sizes to the stats.
+    peer: what a tile knows of its neighbours' cells. order: spatial or random grouping in the tree. graph: add graph sizes to
+    the stats. layout: auto sizes tiles by the densest. unsafe: regions lists each unsafe region; cells, the first of a cell
+    and the cell's points (under the disjoint policy and the aligned universe; regions otherwise).
     """
-    run = _ledgers(points, q, layout, peer, prune)
-    lists = run.work.keep(workers.safe_lists(run.tiles, run.layout, q, max(1, q.k), peer, []))
-    run.local_rows = lists.count()
-    rows, _ = _root(lists, run, max(1, q.k), base, [], None if order == "spatial" else seed)
+    run, by_cell = _ledgers(points, q, layout, peer, prune, unsafe)
+    lists = run.work.keep(workers.safe_lists(run.tiles, run.layout, q, max(1, q.k), peer, [], None, by_cell, run.least))
+    run.local_rows, shipped = _count(lists)
+    rows = _root(lists, run, max(1, q.k), base, [], None if order == "spatial" else seed, by_cell)
     run.lap()
-    return run.finish(rows[: q.k], **(_graph_stats(lists) if graph else {}))
+    return run.finish(rows[: q.k], shipped_rows=shipped, **(_graph_stats(lists) if graph else {}))
 
 
-def hybrid(points: DataFrame, q: RegionQuery, per_tile_safe: int | str = "auto", peer: str = "cells", layout: TileLayout | None = None, base: int = 8, requery: str = "stale", prune: bool = False, graph: bool = False, on_round: Callable[[list], None] | None = None) -> RegionRun:
+def hybrid(points: DataFrame, q: RegionQuery, per_tile_safe: int | str = "auto", peer: str = "cells", layout: TileLayout | str | None = None, base: int = 8, requery: str = "stale", prune: bool = False, graph: bool = False, on_round: Callable[[list], None] | None = None, unsafe: str = "cells") -> RegionRun:
     """Ledgers of few safe regions, merged down to the best floor; only tiles whose list was used or hit, or that set the floor, are asked again.
 
-    per_tile_safe: auto is a tenth of k, at least 6. requery: stale or all; any other word is an error.
+    per_tile_safe: auto is a tenth of k, at least 6. requery: stale; all; or consumed, which asks only tiles that gave one of
+    the new answers, and the floor's tile where they give none (else it can stall). unsafe, layout: as in single_round.
     """
-    if requery not in ("stale", "all"):
-        raise ValueError(f"requery is stale or all, not {requery!r}")
-    run = _ledgers(points, q, layout, peer, prune)
+    if requery not in REQUERY:
+        raise ValueError(f"requery must be one of {REQUERY}, not {requery!r}")
+    run, by_cell = _ledgers(points, q, layout, peer, prune, unsafe)
     ask = min(max(1, q.k), max(6, -(-q.k // 10)) if per_tile_safe == "auto" else max(1, int(per_tile_safe)))
     rows: list[tuple[int, int, int]] = []
     lists = stale = None
     first: dict = {}
+    shipped = consumed = 0
     while len(rows) < q.k:
         accepted = [(x, y) for _, x, y in rows]
-        fresh = workers.safe_lists(run.tiles, run.layout, q, ask, peer, accepted, stale)
+        fresh = workers.safe_lists(run.tiles, run.layout, q, ask, peer, accepted, stale, by_cell, run.least)
         if stale is not None:
             fresh = fresh.unionByName(lists.join(F.broadcast(stale), "tile_id", "left_anti").select(*fresh.columns))
-        lists = run.work.keep(fresh)
-        run.local_rows += lists.count()
+        lists = run.lists = run.work.keep(fresh)
+        listed, sent = _count(lists)
+        run.local_rows, shipped = run.local_rows + listed, shipped + sent
         if graph and not first:
             first = _graph_stats(lists)
-        found, floor = _root(lists, run, q.k - len(rows), base, accepted, None)
-        new = found[: q.k - len(rows)]
+        new = _root(lists, run, q.k - len(rows), base, accepted, None, by_cell)[: q.k - len(rows)]
         run.lap()
         rows += new
+        consumed += len(new)
         if on_round and new:
             on_round(new)
-        if len(rows) >= q.k or (not new and floor is None):
+        if len(rows) >= q.k:
             break
+        floor = merge.global_floor(lists)
         if not new:
+            if floor is None:
+                break
             ask *= 2  # the floor's tile needs to look further
-        floor = merge.global_floor(lists)
-        if floor is None and not new:
-            break
-        stale = None if requery == "all" else run.stale(lists, new, floor)
-    return run.finish(rows, per_tile_safe=ask, **first)
+        stale = None if requery == "all" else run.stale(lists, new, floor) if requery == "stale" else run.gave(new, floor)
+    return run.finish(rows, per_tile_safe=ask, shipped_rows=shipped, consumed=consumed, **first)
+
+
+REQUERY = ("stale", "consumed", "all")
 
 
 STRATEGIES = {"central": central, "naive": naive_union, "multi_round": multi_round, "single_round": single_round, "hybrid": hybrid}

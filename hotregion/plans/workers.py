@@ -10,18 +10,21 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from hotregion.plans.cell_ledger import AROUND, UNKNOWN, CellLedger
 from hotregion.plans.ledger import DROPPED, SAFE, Ledger
 from hotregion.plans.local_search import Accepted, TileSearch
 from hotregion.plans.tiling import TileLayout, interleave
 from hotregion.spec import RegionQuery
 
 #: A tile's list: entries in rank order, each with the list's floor (key fs, fx, fy) and whether more lies below it (open).
-LIST = "tile_id long, score long, x long, y long, state string, counted boolean, cells array<long>, fs long, fx long, fy long, open boolean, vertices int, foreign int, edges int, offered int, popped int"
+LIST = "tile_id long, score long, x long, y long, state string, counted boolean, cells array<long>, fs long, fx long, fy long, open boolean, vertices int, foreign int, edges int, offered int, popped int, cat string"
 LIST_ARROW = pa.schema([
     ("tile_id", pa.int64()), ("score", pa.int64()), ("x", pa.int64()), ("y", pa.int64()), ("state", pa.string()), ("counted", pa.bool_()), ("cells", pa.list_(pa.int64())), ("fs", pa.int64()), ("fx", pa.int64()), ("fy", pa.int64()), ("open", pa.bool_()),
-    *((c, pa.int32()) for c in ("vertices", "foreign", "edges", "offered", "popped")),
+    *((c, pa.int32()) for c in ("vertices", "foreign", "edges", "offered", "popped")), ("cat", pa.string()),
 ])
 POINT, BOUND = 0, 1
+#: States of rows that are no regions: points of deferred cells, bounds of foreign cells around them.
+POINTS_OF, BOUND_OF = "point", "bound"
 
 
 def gather(tiled: DataFrame) -> DataFrame:
@@ -88,15 +91,15 @@ def ranked_lists(gathered: DataFrame, layout: TileLayout, q: RegionQuery, ask: i
         is_open = len(got) == ask
         popped = sum(search.popped.values())
         for s, a, b in got:
-            yield tile, s, a, b, SAFE, True, [], -got[-1][0], got[-1][1], got[-1][2], is_open, len(got), 0, 0, len(got), popped
+            yield tile, s, a, b, SAFE, True, [], -got[-1][0], got[-1][1], got[-1][2], is_open, len(got), 0, 0, len(got), popped, None
 
     return per_tile(gathered, work, q.score.by_category, only=only)
 
 
-def peer_test(mode: str, search: TileSearch, layout: TileLayout, q: RegionQuery, bounds: dict[tuple[int, int], int]) -> Callable[[int, int, int], bool]:
-    """Whether a foreign cell may hold a region scoring at least s, by what the tile knows of its neighbours."""
+def peer_bound(mode: str, search: TileSearch, layout: TileLayout, q: RegionQuery, bounds: dict[tuple[int, int], int]) -> Callable[[int, int], int]:
+    """A foreign cell's bound, by what the tile knows of its neighbours; negative where it can hold no region."""
     if mode == "none":
-        return lambda i, j, s: True
+        return lambda i, j: UNKNOWN
     known: dict[tuple[int, int], int] = {}
 
     def bound(i: int, j: int) -> int:
@@ -112,7 +115,7 @@ def peer_test(mode: str, search: TileSearch, layout: TileLayout, q: RegionQuery,
         return known[i, j]
 
     if mode != "max":
-        return lambda i, j, s: bound(i, j) >= s
+        return bound
     best: dict[tuple[int, int], int] = {}
 
     def side(i: int, j: int) -> int:
@@ -124,19 +127,47 @@ def peer_test(mode: str, search: TileSearch, layout: TileLayout, q: RegionQuery,
             best[a, b] = max((bound(*c) for c in near), default=-1)
         return best[a, b]
 
-    return lambda i, j, s: side(i, j) >= s
+    return side
+
+
+def peer_test(mode: str, search: TileSearch, layout: TileLayout, q: RegionQuery, bounds: dict[tuple[int, int], int]) -> Callable[[int, int, int], bool]:
+    """Whether a foreign cell may hold a region scoring at least s."""
+    bound = peer_bound(mode, search, layout, q, bounds)
+    return lambda i, j, s: bound(i, j) >= s
 
 
-def safe_lists(gathered: DataFrame, layout: TileLayout, q: RegionQuery, ask: int, peer: str, accepted: list[tuple[int, int]], only: DataFrame | None = None) -> DataFrame:
-    """Each tile's regions until `ask` of them are counted safe."""
+def foreign_cells(inside: Callable[[int, int], bool], bound: Callable[[int, int], int]) -> Callable[[int, int], list[tuple[tuple[int, int], int]]]:
+    """The cells around a cell that lie outside a box and may hold a region, with their bounds."""
+    known: dict[tuple[int, int], list] = {}
+
+    def around(i: int, j: int) -> list[tuple[tuple[int, int], int]]:
+        if (i, j) not in known:
+            outside = [(i + a, j + b) for a, b in AROUND if not inside(i + a, j + b)]
+            known[i, j] = [(c, v) for c in outside if (v := bound(*c)) >= 0]
+        return known[i, j]
+
+    return around
+
+
+def safe_lists(gathered: DataFrame, layout: TileLayout, q: RegionQuery, ask: int, peer: str, accepted: list[tuple[int, int]], only: DataFrame | None = None, by_cell: bool = True, least: int | None = None) -> DataFrame:
+    """Each tile's regions until `ask` of them are counted safe, or all that score at least `least`.
+
+    by_cell: a cell's first unsafe region stands for the cell, whose points are listed too (see cell_ledger); else every region is listed.
+    """
 
     def work(tile, kind, x, y, w, cat):
         point = kind == POINT
         bounds = {(int(i), int(j)): int(s) for i, j, s in zip(x[~point], y[~point], w[~point])}
         search = TileSearch(x[point], y[point], w[point], cat[point], q, box_of(layout, tile))
-        ledger = Ledger(q, inside_prefix(layout, q, tile, 0), peer_test(peer, search, layout, q, bounds), accepted)
+        inside = inside_prefix(layout, q, tile, 0)
+        if by_cell:
+            ledger = CellLedger(q, search, foreign_cells(inside, peer_bound(peer, search, layout, q, bounds)), accepted)
+            last = ledger.run(ask, least=least)
+            yield from listed(tile, ledger, last, ledger.offered, sum(search.popped.values()), q.score.by_category)
+            return
+        ledger = Ledger(q, inside, peer_test(peer, search, layout, q, bounds), accepted)
         last, is_open, offered = None, False, 0
-        for s, a, b in search.ranked(ledger.safe):
+        for s, a, b in search.ranked(ledger.safe, least=least):
             offered += 1
             ledger.offer(s, a, b)
             last = (-s, a, b)
@@ -145,9 +176,23 @@ def safe_lists(gathered: DataFrame, layout: TileLayout, q: RegionQuery, ask: int
                 break
         size = ledger.graph()
         for e in ledger.entries:
-            yield tile, e.score, e.x, e.y, e.state, e.counted, [v for c in e.cells for v in c], *last, is_open, size["vertices"], size["foreign"], size["edges"], offered, sum(search.popped.values())
+            yield tile, e.score, e.x, e.y, e.state, e.counted, [v for c in e.cells for v in c], *last, is_open, size["vertices"], size["foreign"], size["edges"], offered, sum(search.popped.values()), None
 
     return per_tile(gathered, work, q.score.by_category, only=only)
 
 
-__all__ = ["BOUND", "DROPPED", "LIST", "POINT", "gather", "per_tile", "ranked_lists", "safe_lists"]
+def listed(tile: int, ledger: CellLedger, floor: tuple[int, int, int] | None, offered: int, popped: int, categories: bool) -> Iterator[tuple]:
+    """Rows of a cell ledger: its regions; then, for the cells it deferred, the points (score: weight) and foreign bounds (x, y: cell)."""
+    size = ledger.graph()
+    tail = (*(floor or (0, 0, 0)), floor is not None, size["vertices"], size["foreign"], size["edges"], offered, popped)
+    for e in ledger.entries:
+        yield tile, e.score, e.x, e.y, e.state, e.counted, [v for c in e.cells for v in c], *tail, None
+    search, at = ledger.search, ledger.points()
+    names = search.cat[at].tolist() if categories else [None] * len(at)
+    for x, y, w, cat in zip(search.x[at].tolist(), search.y[at].tolist(), search.w[at].tolist(), names):
+        yield tile, w, x, y, POINTS_OF, False, [], *tail, cat
+    for (i, j), bound in ledger.bounds().items():
+        yield tile, bound, i, j, BOUND_OF, False, [], *tail, None
+
+
+__all__ = ["BOUND", "BOUND_OF", "DROPPED", "LIST", "POINT", "POINTS_OF", "gather", "listed", "per_tile", "ranked_lists", "safe_lists"]

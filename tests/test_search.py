@@ -3,14 +3,17 @@
 from itertools import islice
 
 import numpy as np
+import pandas as pd
 import pytest
 
 from hotregion.functions.geometry import interleave, overlap_area
 from hotregion.functions.overlap import Allowed, Disjoint, Penalised, UpTo
 from hotregion.functions.scoring import Count, Coverage, Distinct, Max, Saturating, Sum, UserScore, check_monotone
+from hotregion.plans.cell_ledger import UNKNOWN, CellLedger
 from hotregion.plans.ledger import DROPPED, SAFE, UNSAFE, Ledger, merged
 from hotregion.plans.local_search import Accepted, TileSearch
-from hotregion.plans.merge import Ranked, merge_ranked
+from hotregion.plans.merge import Ranked, merge_ranked, settled
+from hotregion.plans.workers import LIST, foreign_cells, listed
 from hotregion.spec import RegionQuery
 
 
@@ -111,6 +114,42 @@ def test_counted_regions_survive(seed):
         assert ledger.safe_count <= sum(k <= (-s, a, b) for k in answer)
 
 
+def tile_rows(x, y, w, cat, q, box, ask, around):
+    """A tile's cell ledger over its own points and those of one cell below and two above, and its rows."""
+    x0, y0, x1, y1 = box
+    near = (x >= x0 - q.w) & (x < x1 + 2 * q.w) & (y >= y0 - q.h) & (y < y1 + 2 * q.h)
+    search = TileSearch(x[near], y[near], w[near], cat[near], q, box)
+    inside = lambda i, j: x0 <= i * q.w < x1 and y0 <= j * q.h < y1
+    bound = lambda i, j: (search.cell_bound(i, j) if search.holds_anchor(i, j) else -1) if around else UNKNOWN
+    ledger = CellLedger(q, search, foreign_cells(inside, bound))
+    return ledger, ledger.run(ask)
+
+
+@pytest.mark.parametrize("score", [Sum(), Distinct(), Max()], ids=lambda s: s.name)
+@pytest.mark.parametrize("around", [True, False])
+@pytest.mark.parametrize("seed", range(25))
+def test_cell_ledgers(seed, around, score):
+    """Tiles' counts never exceed the answers ranked down to where they stopped, and their lists settle to the answer."""
+    x, y, w, cat = points(seed, 70)
+    at = sorted({(a, b): n for n, (a, b) in enumerate(zip(x.tolist(), y.tolist()))}.values())
+    x, y, w, cat = x[at], y[at], w[at], cat[at]
+    q, ask = RegionQuery(10, 7, 1000, score), 1 + seed % 4
+    answer = [(-s, a, b) for s, a, b in brute(x, y, w, cat, q)]
+    rows, floors = [], []
+    for n, (i, j) in enumerate((i, j) for i in range(-4, 4) for j in range(-6, 6)):
+        ledger, floor = tile_rows(x, y, w, cat, q, (i * 20, j * 14, i * 20 + 20, j * 14 + 14), ask, around)
+        own = [(e.score, e.x, e.y) for e in ledger.entries if e.state == SAFE]
+        assert {(-s, a, b) for s, a, b in own} <= set(answer)
+        if floor is not None:
+            floors.append(floor)
+            assert ask <= ledger.safe_count <= sum(k <= floor for k in answer)
+        rows += listed(n, ledger, floor, ledger.offered, 0, score.by_category)
+    part = pd.DataFrame(rows, columns=[c.split()[0] for c in LIST.split(", ")])
+    root, floor = settled(part, q, lambda i, j: True, 1000, min(floors) if floors else None, [])
+    got = [(-e.score, e.x, e.y) for e in root.entries]
+    assert all(e.state == SAFE for e in root.entries) and got == [k for k in answer if floor is None or k <= floor]
+
+
 @pytest.mark.parametrize("seed", range(40))
 def test_ranked_lists_merge_in_any_order(seed):
     rng = np.random.default_rng(seed)

@@ -32,6 +32,10 @@ RUNS = [
     ("single_round", {"peer": "stats"}),
     ("hybrid", {"per_tile_safe": 1, "prune": True}),
     ("hybrid", {"per_tile_safe": 2, "peer": "max"}),
+    ("single_round", {"peer": "regions", "base": 2, "order": "random"}),
+    ("single_round", {"unsafe": "regions", "base": 2}),
+    ("hybrid", {"per_tile_safe": 1, "requery": "consumed"}),
+    ("hybrid", {"per_tile_safe": 1, "requery": "all", "layout": "auto"}),
 ]
 
 
@@ -45,7 +49,7 @@ def test_strategies_agree(spark, seed):
     small = TileLayout.for_query(q.w, q.h, 2, 2)
     for name, options in RUNS:
         more = {} if name == "central" else {"layout": small}
-        run = strategies.find_regions(df, q, name, **options, **more)
+        run = strategies.find_regions(df, q, name, **more | options)
         assert run.rows == want, (name, options)
     scored = bruteforce.score_all(df, q)
     assert bruteforce.greedy(scored, q) == want
@@ -158,7 +162,7 @@ def test_categories_need_their_own_points(spark):
     assert strategies.central(prep.collapse(df, by_category=True), q).rows[0][0] == 2
 
 
-@pytest.mark.parametrize("word", ["consumed", "stalled"])
-def test_unknown_requery(word):
-    with pytest.raises(ValueError, match=word):
-        strategies.hybrid(None, None, requery=word)
+def test_unknown_options():
+    for option in ({"requery": "stalled"}, {"peer": "psychic"}, {"unsafe": "rows"}):
+        with pytest.raises(ValueError, match=next(iter(option))):
+            strategies.hybrid(None, None, **option)
