@@ -3,6 +3,7 @@
 A text is cut only at places where the tokenizer's own pre-tokenisation always cuts, so that the ids of the pieces, joined,
 are the ids of the text. Plain texts (ASCII and Latin-1 letters, single blanks) are cut at blanks, line ends and closing
 commas and full stops; any other text goes through the tokenizer whole (byte level) or by ASCII-blank words (word level).
+A text that holds one of the tokenizer's special tokens goes through the library whole, which gives the special id.
 """
 
 from __future__ import annotations
@@ -17,6 +18,8 @@ import numpy as np
 BYTE_BPE, WORD_BPE = "byte_bpe_50k.json", "word_bpe_49k.json"
 #: Distinct pieces that a worker keeps (about 100 MB); the others are encoded again in each chunk that has them.
 KEPT_PIECES = 500_000
+#: Bytes of the pieces kept; beyond it (texts that go whole) all are let go.
+KEPT_BYTES = 64 << 20
 #: New pieces of letters only go to the tokenizer in rows of so many, with a sign between them that no such piece has.
 ROW, SIGNS = 128, "\u00a7\u00b6\u00a4#@"
 #: Texts are odd, and not cut at punctuation, if they have other bytes than these, two blanks together, or a comma or full
@@ -36,10 +39,12 @@ def odd(text: bytes) -> bool:
 
 
 class _Pieces(dict):
+    """Numbers of pieces: bytes, or a tuple of a whole text that holds a special token."""
+
     def __init__(self):
-        self.fresh: list[bytes] = []
+        self.fresh: list[bytes | tuple[bytes]] = []
 
-    def __missing__(self, piece: bytes) -> int:
+    def __missing__(self, piece: bytes | tuple[bytes]) -> int:
         n = self[piece] = len(self)
         self.fresh.append(piece)
         return n
@@ -53,12 +58,15 @@ class Encoder:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
+        self.library = Tokenizer.from_file(path)
+        # pieces hold no special token, and lower-casing a piece must not make one
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.by_word = os.path.basename(path).startswith("word")
         self.letters = SMALL_LETTERS if self.by_word else LETTERS
         # The same vocabulary and merges for pieces that pre-tokenisation leaves whole and normalisation as they are.
         form = json.loads(self.tokenizer.to_str())
+        self.special = [t["content"].encode() for t in form["added_tokens"]]
         cut = {"type": "Split", "pattern": {"String": "\n"}, "behavior": "Removed", "invert": False}
         form |= {"normalizer": None, "pre_tokenizer": {"type": "Sequence", "pretokenizers": [cut, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]}}
         self.whole = Tokenizer.from_str(json.dumps(form))
@@ -68,6 +76,7 @@ class Encoder:
 
     def clear(self) -> None:
         self.pieces = _Pieces()
+        self.held = 0
         self.bounds = np.zeros(1 << 16, np.int64)  # with room; so many as pieces, and one more, are used
         self.flat = np.zeros(1 << 18, np.uint32)
 
@@ -108,16 +117,18 @@ class Encoder:
             return text.split()
         return text.lower().replace(b", ", b" , ").replace(b". ", b" . ").replace(b".\n", b" . ").split()
 
-    def encode_pieces(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    def encode_pieces(self, pieces: list[bytes | tuple[bytes]]) -> tuple[np.ndarray, np.ndarray]:
         """ids of these pieces in one array, and how many each has."""
-        plain = [self.sign is not None and self.letters.match(p) is not None for p in pieces]
+        plain = [type(p) is bytes and self.sign is not None and self.letters.match(p) is not None for p in pieces]
         quick = [i for i, x in enumerate(plain) if x]
-        slow = [i for i, x in enumerate(plain) if not x]
+        # whole texts with special tokens last
+        slow = sorted((i for i, x in enumerate(plain) if not x), key=lambda i: type(pieces[i]) is tuple)
         before = "" if self.by_word else " "
         between = f"\n{self.mark}\n{before}"
         rows = [before + between.join(pieces[i].decode() for i in quick[a : a + ROW]) + f"\n{self.mark}" for a in range(0, len(quick), ROW)]
-        text = [pieces[i].decode("utf-8", "replace") if self.by_word else self.piece_text(pieces[i]) for i in slow]
-        got = [*self.whole.encode_batch_fast(rows, add_special_tokens=False), *self.tokenizer.encode_batch_fast(text, add_special_tokens=False)]
+        text = [pieces[i].decode("utf-8", "replace") if self.by_word else self.piece_text(pieces[i]) for i in slow if type(pieces[i]) is bytes]
+        as_is = [pieces[i][0].decode("utf-8", "replace") for i in slow[len(text) :]]
+        got = [*self.whole.encode_batch_fast(rows, add_special_tokens=False), *self.tokenizer.encode_batch_fast(text, add_special_tokens=False), *self.library.encode_batch_fast(as_is, add_special_tokens=False)]
         flat = np.concatenate([np.asarray(e.ids, np.uint32) for e in got])
         cuts = np.flatnonzero(flat == self.sign)[: len(quick)] if quick else np.zeros(0, np.int64)
         n = np.zeros(len(pieces), np.int64)
@@ -132,8 +143,9 @@ class Encoder:
 
     def encode(self, texts: Iterable[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """All ids in one array, and the bounds of each text's part."""
-        cut = self.cut_words if self.by_word else self.cut_bytes
-        if len(self.pieces) > 2 * self.kept:
+        own = self.cut_words if self.by_word else self.cut_bytes
+        cut = lambda t: [(t,)] if any(x in t for x in self.special) else own(t)
+        if len(self.pieces) > 2 * self.kept or self.held > KEPT_BYTES:
             self.clear()
         had = len(self.pieces)
         at = [np.fromiter(map(self.pieces.__getitem__, p), np.int64, len(p)) for p in map(cut, texts)]
@@ -149,6 +161,8 @@ class Encoder:
         if had >= self.kept:  # what this chunk added goes again
             for p in self.pieces.fresh:
                 del self.pieces[p]
+        else:
+            self.held += sum(len(p if type(p) is bytes else p[0]) for p in self.pieces.fresh)
         self.pieces.fresh = []
         return ids, cuts
 

@@ -26,7 +26,7 @@ def corpus():
     base = [" ".join(rng.choice(vocabulary, int(n))) for n in rng.integers(1, 200, 30)]
     long = " ".join(rng.choice(vocabulary, 3000))
     near = base[5].split()
-    texts = [None, "", "   \n\t ", "one", "One two  three", "a b c", *base, *base[:4], long, long + " more", " ".join(near[:-1] + ["changed"]), long[: len(long) // 2] + " tail", "same same same same " * 40, "same same same same " * 40]
+    texts = [None, "", "   \n\t ", "one", "One two  three", "a b c", *base, *base[:4], long, long + " more", " ".join(near[:-1] + ["changed"]), long[: len(long) // 2] + " tail", "same same same same " * 40, "same same same same " * 40, "A stop: <|endoftext|> and <|startoftext|>, é.", "<|ENDOFTEXT|>"]
     return [(i, t, "en", "x") for i, t in enumerate(texts)] + [(7, texts[7], "en", "x"), (None, base[0], None, None)]
 
 
@@ -130,14 +130,13 @@ def encoded(name, texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path(name))
-    t.encode_special_tokens = True
     return [e.ids for e in t.encode_batch(texts, add_special_tokens=False)]
 
 
 @pytest.mark.parametrize("name", [tokens.BYTE_BPE, tokens.WORD_BPE])
 def test_encoder_is_the_tokenizer(name):
     rng = np.random.default_rng(2)
-    texts = ["", " ", "a  b", "don't stop, I'm 'here'. ok", "é, à. x", "x\n\ny. z", " lead", "trail ", "a,. b", "J̌ x", "İ ΣΑΣ", "<|endoftext|> hi", "　 x, y", "×, ÷. a", "a.\nB, c.\nD", "x ́y"]
+    texts = ["", " ", "a  b", "don't stop, I'm 'here'. ok", "é, à. x", "x\n\ny. z", " lead", "trail ", "a,. b", "J̌ x", "İ ΣΑΣ", "<|endoftext|> hi", "a, b<|startoftext|>c. d", "<|ENDOFTEXT|> <|endoftext|>, é  x", "<|EndOfText|>", "one\n<|endoftext|><|endoftext|>", "<|endoftext |>", "　 x, y", "×, ÷. a", "a.\nB, c.\nD", "x ́y"]
     texts += ["".join(rng.choice(list("ab .,'\n1éñ ́-sT\t"), int(n))) for n in rng.integers(1, 30, 3000)]
     for _ in range(2):
         ids, cuts = tokens.encoder(name).encode([t.encode() for t in texts])
