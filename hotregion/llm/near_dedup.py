@@ -18,7 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import StorageLevel
+from pyspark import Broadcast, StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -31,6 +31,8 @@ SHINGLE = 5
 BANDS, ROWS = 24, 4
 #: Cells of the sketch that orders shingles from rare to common (any order is right; this one prunes well).
 ORDER_BITS = 20
+#: Rows of one prefix shingle above which they are dealt by salt as well, over how many salts at most, and rows of a block of them that meets another.
+HOT, SALTS, BLOCK = 512, 64, 256
 
 SIGNED = "doc_id long, n_shingles long, c1 long, c2 long, bands array<long>"
 SIGNED_ARROW = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("c1", pa.int64()), ("c2", pa.int64()), ("bands", pa.list_(pa.int64()))])
@@ -151,34 +153,57 @@ def _rarity(rest: DataFrame, tasks: int) -> np.ndarray:
     return out
 
 
-def remaining_pairs(rest: DataFrame, threshold: int, tasks: int) -> DataFrame:
+def remaining_pairs(rest: DataFrame, threshold: int, tasks: int, staged: Staged) -> DataFrame:
     """Every pair (a, b) of different components among sets (doc_id, component, shingles) that may reach the threshold.
 
     Prefix and positional filters: both are exact for any one order of shingles. Cells counted once hold no shared shingle.
+    Rows of a frequent shingle are dealt by salt, then in blocks of which two meet in a task, so that no task has them all.
+    A bitmap (at most 32 MB) tells which shingles may be frequent, the same for both sides of the join.
     """
-    sent = rest.sparkSession.sparkContext.broadcast(_rarity(rest, tasks).tobytes())
+    context = rest.sparkSession.sparkContext
+    sent = context.broadcast(_rarity(rest, tasks).tobytes())
+    salts = min(SALTS, tasks)
 
-    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        common = np.frombuffer(sent.value, np.uint8)
+    def prefixes(frequent: Broadcast | None = None, bits: int = 0):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            common = np.frombuffer(sent.value, np.uint8)
+            for b in batches:
+                out = [[np.zeros(0, np.int64)] for _ in range(5)]
+                for doc, comp, shingles in zip(b.column("doc_id").to_pylist(), b.column("component").to_pylist(), b.column("shingles")):
+                    h = shingles.values.to_numpy(zero_copy_only=False)
+                    seen = common[(h.view(np.uint64) >> np.uint64(64 - ORDER_BITS)).astype(np.int64)]
+                    n = len(h)
+                    order = np.lexsort((h, seen))[: n - -(-threshold * n // 100) + 1]
+                    at = np.flatnonzero(seen[order] > 1)
+                    for o, v in zip(out, (h[order[at]], np.full(len(at), doc), np.full(len(at), comp), np.full(len(at), n), at)):
+                        o.append(v)
+                h, doc, *others = (np.concatenate(o).astype(np.int64) for o in out)
+                salt = np.zeros(len(h), np.int64)
+                if frequent is not None:
+                    salt = np.where(sketch.maybe_in(h, np.frombuffer(frequent.value, np.uint8), bits), (mix(doc.view(np.uint64)) % np.uint64(salts)).astype(np.int64), 0)
+                yield pa.RecordBatch.from_arrays([pa.array(o) for o in (h, doc, *others, salt)], names=["h", "doc", "component", "n", "pos", "salt"])
+
+        return rest.mapInArrow(run, "h long, doc long, component long, n long, pos long, salt long")
+
+    counts = staged.write(prefixes().groupBy("h").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("c")).where("lo < hi").select("h", "c"))
+    hot = counts.where(F.col("c") > HOT)
+    bits = sketch.width_for(hot.count())
+    frequent = context.broadcast(sketch.id_filter(hot, "h", bits, tasks))
+
+    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            out = [[np.zeros(0, np.int64)] for _ in range(5)]
-            for doc, comp, shingles in zip(b.column("doc_id").to_pylist(), b.column("component").to_pylist(), b.column("shingles")):
-                h = shingles.values.to_numpy(zero_copy_only=False)
-                seen = common[(h.view(np.uint64) >> np.uint64(64 - ORDER_BITS)).astype(np.int64)]
-                n = len(h)
-                order = np.lexsort((h, seen))[: n - -(-threshold * n // 100) + 1]
-                at = np.flatnonzero(seen[order] > 1)
-                for o, v in zip(out, (h[order[at]], np.full(len(at), doc), np.full(len(at), comp), np.full(len(at), n), at)):
-                    o.append(v)
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(o).astype(np.int64)) for o in out], names=["h", "doc", "component", "n", "pos"])
-
-    rows = rest.mapInArrow(prefixes, "h long, doc long, component long, n long, pos long")
-    mixed = rows.groupBy("h").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("h")
-    rows = rows.join(mixed, "h", "left_semi")
-    x, y = (rows.select("h", *(F.col(c).alias(f"{c}_{s}") for c in ("doc", "component", "n", "pos"))) for s in "xy")
+            yield b.append_column("spread", pa.array(sketch.maybe_in(b.column("h").to_numpy(zero_copy_only=False), np.frombuffer(frequent.value, np.uint8), bits)))
+
+    everywhere = F.explode(F.sequence(F.lit(0).cast("long"), F.when(F.col("spread"), F.lit(salts - 1)).otherwise(F.lit(0)).cast("long")))
+    rows = prefixes(frequent, bits).join(counts.mapInArrow(spread, "h long, c long, spread boolean").select("h", "c", everywhere.alias("salt")), ["h", "salt"])
+    blocks = F.ceil(F.col("c") / BLOCK).cast("long")
+    rows = rows.withColumn("block", F.pmod(F.xxhash64("doc"), blocks)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)))
+    rows = rows.select("h", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "block", "doc", "component", "n", "pos")
+    x, y = (rows.select("h", "p", "q", *(F.col(c).alias(f"{c}_{s}") for c in ("block", "doc", "component", "n", "pos"))) for s in "xy")
     bound = F.least(F.col("n_x") - F.col("pos_x"), F.col("n_y") - F.col("pos_y"))
     near = (F.col("component_x") < F.col("component_y")) & (bound * (100 + threshold) >= (F.col("n_x") + F.col("n_y")) * threshold)
-    return x.join(y, (x["h"] == y["h"]) & near).select(F.least("doc_x", "doc_y").alias("a"), F.greatest("doc_x", "doc_y").alias("b")).distinct()
+    meet = (x["h"] == y["h"]) & (x["p"] == y["p"]) & (x["q"] == y["q"]) & ((x["p"] == x["q"]) | (F.col("block_x") != F.col("block_y")))
+    return x.join(y, meet & near).select(F.least("doc_x", "doc_y").alias("a"), F.greatest("doc_x", "doc_y").alias("b")).distinct()
 
 
 def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
@@ -211,7 +236,7 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     rest_ids = at.join(open_keys, "key", "left_semi").select(F.col("doc").alias("doc_id"), "component").distinct()
     rest = staged.write(sets.join(rest_ids, "doc_id"))
     if not rest.isEmpty():
-        more = confirm(remaining_pairs(rest, threshold, tasks), sets, threshold)
+        more = confirm(remaining_pairs(rest, threshold, tasks, staged), sets, threshold)
         component = connected(component.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more), staged)
     for kept in (members, sets):
         kept.unpersist()

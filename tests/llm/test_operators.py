@@ -65,8 +65,11 @@ def test_near_duplicates(docs, empty):
     assert left.columns == docs.columns and sorted(r.doc_id for r in left.where("doc_id is not null").collect()) == sorted(i for i in sets if find(i) == i)
 
 
-def test_near_duplicates_of_a_hot_group(spark):
-    """Copies that differ from each other more than from the one they come from: links that no star around another copy sees."""
+@pytest.mark.parametrize("hot", [512, 8])
+def test_near_duplicates_of_a_hot_group(spark, monkeypatch, hot):
+    """Copies that differ from each other more than from the one they come from: links that no star around another copy sees; frequent shingles in salted blocks."""
+    monkeypatch.setattr(near_dedup, "HOT", hot)
+    monkeypatch.setattr(near_dedup, "BLOCK", hot)
     rng = np.random.default_rng(3)
     base = [f"t{i}" for i in rng.integers(0, 10**6, 200)]
 
