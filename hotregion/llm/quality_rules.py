@@ -1,8 +1,9 @@
 """Quality rules as a short-circuit cascade inside Spark SQL.
 
-Each rule is a condition under which a document is rejected. A sample tells what a rule costs (seconds to evaluate it
-alone) and how much it rejects; rules run in falling order of rejection per cost, and a CASE expression stops at the first
-that rejects. The order decides what is spent, never which documents are kept.
+Each rule is a condition under which a document is rejected. A sample tells what a rule costs (seconds beyond cutting the
+text, which all share) and how much it rejects; rules run in falling order of rejection per cost, and a CASE expression
+stops at the first that rejects: what only later rules measure is then not measured. The order decides what is spent, never
+which documents are kept.
 
 Defined results: a null or empty text has no word and fails the length rule; repeated rows are judged each; a null doc_id
 is kept in the result; an empty table gives an empty result (rules then run in the given order); docs' columns are
@@ -18,8 +19,11 @@ from pyspark.sql import functions as F
 
 from hotregion.llm.native_text import let, occurrences, repeated_words, word_array, word_lines
 
-#: Rows that costs and rejection rates are estimated on.
-SAMPLE = 1000
+#: Rows that costs and rejection rates are estimated on, one of how many by a hash of doc_id, the bytes of the longest text
+#: that is sampled (at most SAMPLE times as many reach the driver), and how often a row is measured.
+SAMPLE, ONE_OF, LONGEST, REPEATS = 400, 8, 1 << 16, 8
+#: The least that a rule is taken to cost, in seconds.
+LEAST_COST = 1e-3
 
 
 def measures(text: Column, words: Column, lines: Column) -> dict[str, Column]:
@@ -77,23 +81,34 @@ def _over(rule: str, names: list[str], m: Column) -> Column:
     return total
 
 
+def sampled(docs: DataFrame, sample: int) -> list:
+    """Rows (doc_id, text): by a hash of doc_id, or any where that gives few."""
+    short = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(F.coalesce(F.octet_length("text"), F.lit(0)) <= LONGEST)
+    rows = short.where(F.pmod(F.xxhash64("doc_id"), F.lit(ONE_OF)) == 0).take(sample)
+    return rows if len(rows) > sample // 4 else short.take(sample)
+
+
 def plan_order(docs: DataFrame, rules: dict[str, str] = RULES, sample: int = SAMPLE) -> list[tuple[str, float, float]]:
-    """(rule, share rejected, seconds) in the order to run them: falling rejection per cost, estimated on the first `sample` rows met."""
-    spark = docs.sparkSession
-    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).take(sample)
+    """(rule, share rejected, seconds beyond cutting) in the order to run them: falling rejection per cost, estimated on a sample."""
+    rows = sampled(docs, sample)
     if not rows:
         return [(name, 0.0, 0.0) for name in rules]
-    held = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+    held = docs.sparkSession.createDataFrame(rows, "doc_id long, text string").coalesce(1).withColumn("again", F.explode(F.sequence(F.lit(1), F.lit(REPEATS))))
     of = measures(F.col("text"), F.col("words"), F.col("lines"))
-    found = []
-    for name, rule in rules.items():
-        test = cut(held).agg(F.sum(F.when(condition(rule, of), 1).otherwise(0)))
-        seconds, share = [], 0.0
+
+    def timed(value: Column) -> tuple[float, float]:
+        test, seconds, total = cut(held).agg(F.sum(value)), [], 0.0
         for _ in range(2):
             began = time.perf_counter()
-            share = (test.first()[0] or 0) / len(rows)
+            total = float(test.first()[0] or 0)
             seconds.append(time.perf_counter() - began)
-        found.append((name, share, min(seconds)))
+        return total, min(seconds)
+
+    shared = timed(F.size("words") + F.size("lines"))[1]
+    found = []
+    for name, rule in rules.items():
+        rejected, seconds = timed(F.when(condition(rule, of), 1).otherwise(0) + F.when(F.size("words") + F.size("lines") < 0, 1).otherwise(0))
+        found.append((name, rejected / len(rows) / REPEATS, max(seconds - shared, LEAST_COST)))
     return sorted(found, key=lambda x: (-x[1] / x[2], x[0]))
 
 
@@ -107,23 +122,32 @@ def first_failure(order: list[str], of: dict[str, Column], rules: dict[str, str]
 
 
 def filter_documents(docs: DataFrame, rules: dict[str, str] = RULES, order: list[str] | None = None) -> DataFrame:
-    """The rows of docs that no rule rejects, columns as they were; measures are made only as far as the cascade gets."""
+    """The rows of docs that no rule rejects, columns as they were; measures are made only as far as the cascade gets.
+
+    One condition that adds no column: the text is cut once, and the cascade runs over the pieces.
+    """
     order = order or [name for name, *_ in plan_order(docs, rules)]
     text = F.col("text").cast("string")
-    own = docs.withColumn("__words", word_array(text)).withColumn("__lines", word_lines(text))
-    of = measures(text, F.col("__words"), F.col("__lines"))
-    return own.where(first_failure(order, of, rules).isNull()).select(*docs.columns)
+    pieces = F.struct(word_array(text).alias("words"), word_lines(text).alias("lines"))
+    return docs.where(let(pieces, lambda p: first_failure(order, measures(text, p["words"], p["lines"]), rules).isNull()))
+
+
+#: Measures that judged returns, or that cost nothing beside these; all others are made inside the cascade.
+RETURNED = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 
 
 def judged(docs: DataFrame, rules: dict[str, str] = RULES) -> DataFrame:
-    """doc_id, the base measures, base_failed and kept of every row."""
+    """doc_id, the base measures, base_failed and kept of every row.
+
+    The base measures are made for every row, as they are returned; a rule that needs another measure makes it where the cascade reaches it.
+    """
     order = [name for name, *_ in plan_order(docs, rules)]
     raw = measures(F.col("text"), F.col("words"), F.col("lines"))
-    measured = cut(docs).select("doc_id", *(c.alias(n) for n, c in raw.items()))
-    # all measures are in the result, so the cascade reads them; it still stops at the first rejection
-    cascade = F.coalesce(*(F.expr(f"CASE WHEN {rules[name]} THEN '{name}' END") for name in order))
+    measured = cut(docs).select("doc_id", "text", *(raw[n].alias(n) for n in RETURNED))
+    of = {n: F.col(n) if n in RETURNED else c for n, c in raw.items()}
     failed = F.expr(" or ".join(f"({r})" for r in BASE.values()))
-    return measured.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), (~failed & cascade.isNull()).alias("kept"))
+    kept = F.when(failed, F.lit(False)).when(first_failure([n for n in order if n not in BASE], of, rules).isNotNull(), F.lit(False)).otherwise(F.lit(True))
+    return measured.select("doc_id", *RETURNED[:5], failed.alias("base_failed"), kept.alias("kept"))
 
 
 ORACLE = r"""

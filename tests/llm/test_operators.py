@@ -311,6 +311,21 @@ def test_quality_rules(docs, empty):
     other = quality_rules.filter_documents(docs, order=list(reversed(quality_rules.RULES)))
     assert kept.columns == docs.columns and kept.count() == other.count() == quality_rules.judged(docs).where("kept").count()
     assert quality_rules.judged(empty).count() == 0
+    named = docs.withColumns({c: F.lit("mine") for c in ("words", "lines", "__words", "n_words", "p")})
+    assert quality_rules.filter_documents(named).columns == named.columns and quality_rules.filter_documents(named).where("words <> 'mine' or __words <> 'mine'").count() == 0
+
+
+def test_quality_cascade_is_lazy(docs):
+    """What only a rule needs is measured inside the cascade, and a text is cut into words and lines once."""
+    plan = quality_rules.judged(docs)._jdf.queryExecution().optimizedPlan().toString().split("\n")
+    lazy = [n for n, line in enumerate(plan) if "[A-Z]" in line or "[!]" in line]
+    assert len(lazy) == 1 and "CASE WHEN" in plan[lazy[0]] and "[#*$%&|<>]" not in plan[lazy[0]]
+    assert "[#*$%&|<>]" in plan[lazy[0] + 1] and sum(line.count("split(") for line in plan) == 2
+    order = list(quality_rules.RULES)
+    assert quality_rules.filter_documents(docs, order=order)._jdf.queryExecution().optimizedPlan().toString().count("split(") == 2
+    planned = quality_rules.plan_order(docs)
+    assert sorted(n for n, *_ in planned) == sorted(order) and all(0 <= share <= 1 and cost > 0 for _, share, cost in planned)
+    assert [a[1] / a[2] for a in planned] == sorted((a[1] / a[2] for a in planned), reverse=True)
 
 
 def test_mixing(spark, docs, empty):
