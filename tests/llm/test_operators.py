@@ -342,10 +342,55 @@ def test_mixing(spark, docs, empty):
     out = mixing.repeated_to_targets(table, labels, mixing.quality(), mixing.WEIGHTS, slack=1.05, whole="1")
     good = labels.where("quality = 1").join(table, "doc_id", "left_semi")
     assert out.columns == table.columns and out.join(good, "doc_id", "left_semi").count() >= 0.97 * good.count()
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("split(") == 1 and "Filter" in plan.split("split(")[0]
     assert mixing.mix(docs, labels.limit(0), mixing.quality(), mixing.WEIGHTS).where("rate <> 1").count() == 0
     assert mixing.mix(empty, labels, mixing.quality(), mixing.WEIGHTS).count() == 0
 
 
+def test_mixing_is_least_squares(spark):
+    """Three domains: posteriors recomputed from counts, rates that meet every target, and the same totals as by a solver."""
+    rng = np.random.default_rng(5)
+    kinds = [(30, 4, 0.0), (80, 6, 0.5), (200, 9, 0.1)]
+    rows, domain = [], []
+    for i in range(600):
+        d = int(rng.integers(0, 3))
+        n, size, loud = kinds[d]
+        words = ["".join(rng.choice(list("abcdefg"), size)) + ("!" if rng.random() < loud else "") for _ in range(int(rng.integers(n // 3, 3 * n)))]
+        rows.append((i, " ".join(words)))
+        domain.append(d)
+    table = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, f"d{d}") for i, d in enumerate(domain) if i % 2], "doc_id long, kind string")
+    weights = {"d0": 0.2, "d1": 0.5, "d2": 0.3}
+    got, fitted = mixing.mixed(table, labels, F.col("kind"), weights, most=4.0)
+    got = sorted(got.collect())
+    f = dict(mixing.described(table).select("doc_id", "f").collect())
+    counts = np.ones((3, 6, mixing.LEVELS))
+    size = np.ones(3)
+    for i, d in enumerate(domain):
+        if i % 2:
+            size[d] += 1
+            counts[d, range(6), f[i]] += 1
+    logs = np.array([np.log(size / size.sum()) + np.log(counts[:, range(6), f[i]] / counts.sum(axis=2)).sum(axis=1) for i in range(600)])
+    p = np.exp(logs - logs.max(axis=1, keepdims=True))
+    p /= p.sum(axis=1, keepdims=True)
+    tokens, rate = np.array([len(t.split()) for _, t in rows]), np.array([r.rate for r in got])
+    assert np.allclose([r.posterior for r in got], p) and [r.n_tokens for r in got] == tokens.tolist()
+    there, share = (p * tokens[:, None]).sum(axis=0), np.array(list(weights.values()))
+    target = share * (there / share).min()
+    total = (p * (tokens * rate)[:, None]).sum(axis=0)
+    assert np.allclose(fitted.target, target) and np.allclose(fitted.reached, total) and fitted.off() < 1e-4 and len(fitted.steps) < mixing.STEPS
+    assert np.allclose(total, target, rtol=1e-4) and rate.min() >= 0 and rate.max() <= 4
+    # a budget out of reach: as near as projected gradient gets in 20,000 plain steps
+    got, fitted = mixing.mixed(table, labels, F.col("kind"), weights, budget=float(3 * there.sum()), most=1.5)
+    a = p * tokens[:, None] / np.array(fitted.target)
+    r = np.ones(600)
+    for _ in range(20_000):
+        r = np.clip(r - (p / np.array(fitted.target)) @ (a.T @ r - 1) / np.linalg.norm((p / np.array(fitted.target)).T @ a, 2), 0, 1.5)
+    best = ((a.T @ r - 1) ** 2).sum()
+    assert ((np.array(fitted.reached) / fitted.target - 1) ** 2).sum() <= best * 1.001 and fitted.off() > 0.1
+
+
 def test_tool_links(spark):
     calls = [(1, 1, "a", "f", '{"n": 1}', None), (1, 2, "b", "f", '{"n": 2}', "a"), (1, 3, "c", "f", '{"n": "x"}', "b"), (1, 4, "d", "g", "{}", None), (1, 5, "e", "f", "{", "gone"), (2, 1, "p", "f", '{"n": 3, "s": "é"}', "q"), (2, 2, "q", "f", '{"n": 3}', "p"), (1, 9, "a", "f", '{"n": 9}', None), (None, 1, "z", "f", '{"n": 1}', None), (3, 1, "y", "f", None, None)]
     results = [(1, 2, "a", "one"), (1, 3, "b", None), (1, 4, "a", "again"), (1, 9, "nobody", "?"), (1, 5, "c", "x"), (1, 5, "d", "x")]
