@@ -211,14 +211,47 @@ def test_media(docs, empty):
         raw = texts[r.doc_id]
         padded = raw + bytes(-len(raw) % 64 if raw else 64)
         assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(raw), len(padded), hashlib.sha256(padded).hexdigest(), zlib.crc32(padded[-64:]))
-        pcm = media.resample(media.MU_TABLE[np.frombuffer(padded, np.uint8)], 8000, 16000)
-        assert r.feature.endswith(f"pcm16k_crc32={zlib.crc32(pcm.astype('<i2').tobytes())}")
+        pcm = media.MU_TABLE[np.frombuffer(padded, np.uint8)][::2].astype("<i2").tobytes()
+        assert r.feature.endswith(f";pcm_bytes={len(padded)};pcm_crc32={zlib.crc32(pcm)}")
     assert media.round_trip(empty).count() == 0
     assert media.MU_TABLE[[0, 127, 128, 255]].tolist() == [-32124, 0, 32124, 0] and media.A_TABLE[[0x55, 0xD5]].tolist() == [-8, 8]
     bad = docs.select("doc_id", F.lit(b"noise").alias("media"))
     assert media.to_pcm(bad).where("pcm is not null").count() == 0
 
 
+def test_pcm_of_every_format(spark):
+    """WAVE files of all four formats decode to the samples written into them, are resampled, stored and read back."""
+    rng = np.random.default_rng(6)
+    sound = rng.integers(-32000, 32000, 480).astype("<i2")
+    codes = rng.integers(0, 256, 480).astype(np.uint8)
+    block = rng.integers(0, 256, (3, 64)).astype(np.uint8)
+    block[:, 2] %= 89
+    files = {
+        1: (media.wave(media.PCM, sound.tobytes(), 480, block=2), sound),
+        2: (media.wave(media.MU_LAW, codes.tobytes(), 480), media.MU_TABLE[codes]),
+        3: (media.wave(media.A_LAW, codes.tobytes(), 480), media.A_TABLE[codes]),
+        4: (media.wave(media.IMA, block.tobytes(), 3 * 121, block=64), media.decode_ima(block).reshape(-1)),
+        5: (media.wave(media.PCM, b"", 0), np.zeros(0, "<i2")),
+    }
+    rows = [(i, f, "kept") for i, (f, _) in files.items()] + [(6, b"RIFF", "kept"), (7, None, None), (None, files[2][0], "again")]
+    table = spark.createDataFrame(rows, "doc_id long, media binary, note string")
+    for rate in (8000, 16000, 4000, 11025):
+        got = Staged(spark, "test").write(media.to_pcm(table, target=rate)).collect()
+        assert len(got) == len(rows)
+        for r in got:
+            if r.doc_id in (6, 7):
+                assert r.pcm is None
+                continue
+            x = files[r.doc_id or 2][1].astype(int)
+            want = [(x[i * 8000 // rate] * (rate - i * 8000 % rate) + x[min(i * 8000 // rate + 1, len(x) - 1)] * (i * 8000 % rate)) // rate for i in range(len(x) * rate // 8000)]
+            assert np.frombuffer(r.pcm, "<i2").tolist() == want
+    told = {r.doc_id: r for r in media.features(media.to_pcm(table)).collect()}
+    assert told[6].payload_sha256 is None and told[6].feature is None and told[6].media_bytes == 4 and told[7].media_sha256 is None
+    assert told[1].payload_sha256 == hashlib.sha256(sound.tobytes()).hexdigest() and told[1].feature is None and told[5].payload_bytes == 0
+    with pytest.raises(ValueError):
+        media.to_pcm(table, out="note")
+
+
 def test_adpcm():
     rng = np.random.default_rng(0)
     blocks = rng.integers(0, 256, (20, 64)).astype(np.uint8)
