@@ -8,7 +8,8 @@ rare to common, so that two sets above the threshold must share one of their fir
 whatever the group's size.
 
 Defined results: null, empty or wordless texts have n_shingles 0, are linked with nothing and kept; rows with a null
-doc_id are counted, linked with nothing and kept, with a null component_id; repeated rows share class and component;
+doc_id are counted, linked with nothing and kept, with a null component_id; repeated rows share class and component; of
+different sets under one doc_id one (with the smallest class hash) is linked, the others are linked with nothing and kept;
 an empty table gives an empty result; other columns are ignored.
 """
 
@@ -74,6 +75,15 @@ def signatures(sets: np.ndarray, bounds: np.ndarray, size: int = BANDS * ROWS) -
     return out
 
 
+def class_hashes(sets: np.ndarray, bounds: np.ndarray, which: int) -> np.ndarray:
+    """A hash of each document's whole set (0 for empty ones)."""
+    out = np.zeros(len(bounds) - 1, np.uint64)
+    full = np.flatnonzero(np.diff(bounds))
+    if len(full):
+        out[full] = np.add.reduceat(mix(sets ^ np.uint64((0x5851F42D4C957F2D, 0x14057B7EF767814F)[which])), bounds[:-1][full])
+    return out
+
+
 def sign(docs: DataFrame) -> DataFrame:
     """doc_id, set size, class (hash of the set) and band keys of every row."""
 
@@ -88,9 +98,7 @@ def sign(docs: DataFrame) -> DataFrame:
                 for r in range(ROWS):
                     key = mix(key * np.uint64(0x100000001B3) + sig[:, :, r])
                 key = mix(key + np.arange(BANDS, dtype=np.uint64))
-                c = np.zeros((2, len(n)), np.uint64)
-                for i in range(2 if len(full) else 0):
-                    c[i, full] = np.add.reduceat(mix(sets ^ np.uint64((0x5851F42D4C957F2D, 0x14057B7EF767814F)[i])), bounds[:-1][full])
+                c = [class_hashes(sets, bounds, i) for i in (0, 1)]
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(np.where(n > 0, BANDS, 0))]).astype(np.int32)), pa.array(key.reshape(-1).view(np.int64)))
                 yield pa.RecordBatch.from_arrays([rows.column("doc_id").cast(pa.int64()), pa.array(n.astype(np.int64)), pa.array(c[0].view(np.int64)), pa.array(c[1].view(np.int64)), lists], schema=SIGNED_ARROW)
 
@@ -98,7 +106,7 @@ def sign(docs: DataFrame) -> DataFrame:
 
 
 def sets_of(docs: DataFrame, wanted: DataFrame, tasks: int) -> DataFrame:
-    """doc_id and the sorted distinct shingle hashes of the documents whose doc_id is in wanted.
+    """doc_id and the sorted distinct shingle hashes of the documents whose doc_id and class hash c1 are in wanted.
 
     A bitmap of hashed ids (at most 32 MB, whatever the input) spares most other texts; the join that follows is exact.
     """
@@ -111,10 +119,11 @@ def sets_of(docs: DataFrame, wanted: DataFrame, tasks: int) -> DataFrame:
             hit = sketch.maybe_in(batch.column("doc_id").to_numpy(zero_copy_only=False), bitmap, bits)
             for rows, data, offsets in chunks(batch.filter(pa.array(hit))):
                 sets, bounds = shingle_sets(data, offsets)
-                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(sets.view(np.int64)))], names=["doc_id", "shingles"])
+                shingles = pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(sets.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(class_hashes(sets, bounds, 0).view(np.int64)), shingles], names=["doc_id", "c1", "shingles"])
 
-    found = as_bytes(docs).where("doc_id is not null").mapInArrow(run, "doc_id long, shingles array<long>")
-    return found.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    found = as_bytes(docs).where("doc_id is not null").mapInArrow(run, "doc_id long, c1 long, shingles array<long>")
+    return found.join(wanted, ["doc_id", "c1"], "left_semi").dropDuplicates(["doc_id"]).drop("c1")
 
 
 def confirm(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
@@ -219,6 +228,7 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
     signed = staged.write(sign(docs))
     classes = signed.where("n_shingles > 0 and doc_id is not null").groupBy("c1", "c2").agg(F.min("doc_id").alias("rep"))
+    classes = classes.groupBy("rep").agg(F.min(F.struct("c1", "c2")).alias("c")).select("c.c1", "c.c2", "rep")  # one for a doc_id
     reps = signed.join(classes.select(F.col("rep").alias("doc_id"), "c1", "c2"), ["doc_id", "c1", "c2"], "left_semi")
     banded = reps.select(F.col("doc_id").alias("doc"), F.col("n_shingles").alias("n"), F.explode("bands").alias("key"))
     # two rows of one doc_id are one member
@@ -227,7 +237,7 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     members = banded.join(heads.select("key", "head", "members"), "key").select("key", "members", "doc", "n", F.col("head.doc").alias("head"), F.col("head.n").alias("head_n")).persist(StorageLevel.DISK_ONLY)
     star = members.where((F.col("doc") > F.col("head")) & (F.least("n", "head_n") * 100 >= F.greatest("n", "head_n") * threshold))
     pairs = star.select(F.col("head").alias("a"), F.col("doc").alias("b")).distinct()
-    wanted = members.select(F.col("doc").alias("doc_id")).distinct()
+    wanted = members.select(F.col("doc").alias("doc_id")).distinct().join(classes.select(F.col("rep").alias("doc_id"), "c1"), "doc_id")
     sets = sets_of(docs, wanted, tasks).persist(StorageLevel.DISK_ONLY)
     component = connected(confirm(pairs, sets, threshold), staged)
     # what the stars left open
@@ -242,7 +252,7 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
         kept.unpersist()
     of_class = classes.join(component, F.col("rep") == F.col("node"), "left").select("c1", "c2", F.coalesce("component", "rep").alias("found"))
     out = signed.select("doc_id", "n_shingles", "c1", "c2").join(of_class, ["c1", "c2"], "left")
-    own = F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("found")).otherwise(F.col("doc_id"))
+    own = F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.coalesce("found", "doc_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", "n_shingles", own.alias("component_id"), F.coalesce(own == F.col("doc_id"), F.lit(True)).alias("kept"))
 
 
@@ -269,9 +279,13 @@ def without(docs: DataFrame, gone: DataFrame) -> DataFrame:
 
 
 def one_of_each(docs: DataFrame, threshold: int = 85) -> DataFrame:
-    """docs without those near-duplicates that are not their component's smallest doc_id; repeated rows of one doc_id count once."""
+    """docs without those near-duplicates that are not their component's smallest doc_id; rows repeated with doc_id and text count once.
+
+    A doc_id all of whose rows are such duplicates goes; one that also has a row with a text to keep stays, with all its texts.
+    """
     found = near_duplicates(docs, threshold)
-    gone = found.where(~F.col("kept")).select("doc_id").distinct()
-    left = without(docs, gone)
-    again = found.groupBy("doc_id").count().where("count > 1 and doc_id is not null")
-    return left if again.isEmpty() else left.where("doc_id is null").unionByName(left.where("doc_id is not null").dropDuplicates(["doc_id"]))
+    per = found.where("doc_id is not null").groupBy("doc_id").agg(F.bool_or("kept").alias("kept"), F.count("*").alias("n"))
+    left = without(docs, per.where(~F.col("kept")).select("doc_id"))
+    if per.where("n > 1").isEmpty():
+        return left
+    return left.where("doc_id is null").unionByName(left.where("doc_id is not null").dropDuplicates(["doc_id", "text"]))

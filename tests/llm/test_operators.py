@@ -65,6 +65,21 @@ def test_near_duplicates(docs, empty):
     assert left.columns == docs.columns and sorted(r.doc_id for r in left.where("doc_id is not null").collect()) == sorted(i for i in sets if find(i) == i)
 
 
+def test_near_duplicates_under_one_number(spark):
+    """Different texts under one doc_id: none of them vanishes, and no link is taken for another's."""
+    rng = np.random.default_rng(8)
+    a, b, c = (" ".join(f"{k}{i}" for i in rng.integers(0, 10**6, 60)) for k in "abc")
+    rows = [(1, a), (2, a + " more"), (2, b), (3, b + " end"), (4, c), (5, c + " tail"), (5, c + " tail"), (6, None), (6, "x y")]
+    table = spark.createDataFrame(rows, "doc_id long, text string")
+    got = near_dedup.near_duplicates(table).collect()
+    assert len(got) == len(rows) and {r.component_id for r in got if r.doc_id in (4, 5)} == {4}
+    assert {r.component_id for r in got if r.doc_id == 1} == {1} and {r.component_id for r in got if r.doc_id == 2} <= {1, 2}
+    left = [tuple(r) for r in near_dedup.one_of_each(table).select("doc_id", "text").collect()]
+    for text in (a, b, c):
+        assert any(text in (t or "") for _, t in left)
+    assert (4, c) in left and all(i != 5 for i, _ in left) and len(left) == len(set(left))
+
+
 @pytest.mark.parametrize("hot", [512, 8])
 def test_near_duplicates_of_a_hot_group(spark, monkeypatch, hot):
     """Copies that differ from each other more than from the one they come from: links that no star around another copy sees; frequent shingles in salted blocks."""
