@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Generator
 from itertools import islice
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,7 +14,7 @@ from hotregion.functions.overlap import Disjoint
 from hotregion.functions.scoring import Count
 from hotregion.plans import merge, prep, workers
 from hotregion.plans.local_search import Accepted, TileSearch
-from hotregion.plans.tiling import TileLayout, replicate
+from hotregion.plans.tiling import StoredTiles, TileLayout, replicate
 from hotregion.spec import REGIONS, RegionQuery, RegionRun
 from hotregion.storage import Workspace, ship
 
@@ -34,38 +34,18 @@ def answer(spark: SparkSession, q: RegionQuery, rows: list[tuple[int, int, int]]
     return RegionRun(spark.createDataFrame(data, REGIONS), rows, stats)
 
 
-class _Query:
-    """A query's gathered tiles; opened once, read in every round."""
+class _Rounds:
+    """What the rounds of a query share: lists, which tiles to ask again, and the time they took."""
 
-    def __init__(self, points: DataFrame, q: RegionQuery, layout: TileLayout | str | None, ring: str, prune: bool, bounds: bool = False):
-        self.spark, self.q = points.sparkSession, q
-        ship(self.spark)
-        self.work = Workspace(self.spark)
-        self.least: int | None = None
-        self.lists: DataFrame | None = None
-        if prune and not q.overlap.penalised and q.universe != "continuum" and q.score.name != "user" and type(q.overlap) is Disjoint:
-            points, self.least = prep.pruned(points, q)
-        if layout == "auto":
-            layout = TileLayout.choose(prep.cell_stats(points, RegionQuery(q.w, q.h, q.k, Count())).withColumnRenamed("score", "n"), q.w, q.h, TILE_MOST)
-        layout = (layout or TileLayout.for_query(q.w, q.h)).snap(q.w, q.h)
-        self.layout = layout.over(points)
-        ring = "stats" if q.universe == "classes" else ring
-        tiled = replicate(points, self.layout, q.w, q.h, ring).select("tile_id", F.lit(workers.POINT).alias("kind"), "x", "y", "w", "cat")
-        if bounds:
-            tiled = tiled.unionByName(self._bounds(points))
-        self.tiles = workers.gather(tiled)
+    def __init__(self, spark: SparkSession, q: RegionQuery, layout: TileLayout):
+        ship(spark)
+        self.spark, self.q, self.layout = spark, q, layout
+        self.work = Workspace(spark)
         self.began = time.perf_counter()
         self.rounds: list[float] = []
-        self.local_rows = 0
-
-    def _bounds(self, points: DataFrame) -> DataFrame:
-        """Each cell's bound, sent to the other tiles that its neighbours lie in."""
-        q, lay = self.q, self.layout
-        bounds = prep.cell_bounds(prep.cell_stats(points, q), anchors=q.universe == "aligned")
-        tile = lambda i, j: F.struct(cell_of(i * q.w, lay.wp).alias("ti"), cell_of(j * q.h, lay.hp).alias("tj"))
-        near = F.array_distinct(F.array(*(tile(F.col("ci") + a, F.col("cj") + b) for a in (-1, 0, 1) for b in (-1, 0, 1))))
-        sent = bounds.select("ci", "cj", "bound", tile(F.col("ci"), F.col("cj")).alias("own"), F.explode(near).alias("t")).where("own <> t").where((F.col("t.ti") >= lay.i0) & (F.col("t.tj") >= lay.j0))
-        return sent.select(lay.tile_id(F.col("t.ti"), F.col("t.tj")).alias("tile_id"), F.lit(workers.BOUND).alias("kind"), F.col("ci").alias("x"), F.col("cj").alias("y"), F.col("bound").cast("long").alias("w"), F.lit(None).cast("string").alias("cat"))
+        self.local_rows = self.shipped = self.consumed = 0
+        self.least: int | None = None
+        self.lists: DataFrame | None = None
 
     def lap(self) -> None:
         now = time.perf_counter()
@@ -90,12 +70,56 @@ class _Query:
 
     def finish(self, rows: list[tuple[int, int, int]], **more) -> RegionRun:
         seconds = time.perf_counter() - self.began
-        self.tiles.unpersist()
         self.work.close()
         n = max(1, len(self.rounds))
         return answer(self.spark, self.q, rows, {"rounds": len(self.rounds), "seconds": seconds, "seconds_per_round": seconds / n, "local_rows": self.local_rows, "shortfall": self.q.k - len(rows), **more})
 
 
+class _Query(_Rounds):
+    """A query's gathered tiles; opened once, read in every round. points may be a stored tiling."""
+
+    def __init__(self, points: DataFrame | StoredTiles, q: RegionQuery, layout: TileLayout | str | None, ring: str, prune: bool, bounds: bool = False):
+        stored = points if isinstance(points, StoredTiles) else None
+        super().__init__(stored.spark if stored else points.sparkSession, q, stored.layout if stored else layout)
+        ring = "stats" if q.universe == "classes" else ring
+        if stored:
+            if prune or layout is not None:
+                raise ValueError("a stored tiling has its layout and all its points")
+            self.points = stored.owned()
+            tiled = stored.rows(q, ring)
+        else:
+            points = prep.validate(points)
+            if prune and not q.overlap.penalised and q.universe != "continuum" and q.score.name != "user" and type(q.overlap) is Disjoint:
+                points, self.least = prep.pruned(points, q)
+            if layout == "auto":
+                layout = TileLayout.choose(prep.cell_stats(points, RegionQuery(q.w, q.h, q.k, Count())).withColumnRenamed("score", "n"), q.w, q.h, TILE_MOST)
+            self.points, self.layout = points, (layout or TileLayout.for_query(q.w, q.h)).snap(q.w, q.h).over(points)
+            tiled = replicate(points, self.layout, q.w, q.h, ring)
+        tiled = tiled.select("tile_id", F.lit(workers.POINT).alias("kind"), "x", "y", "w", "cat")
+        if bounds:
+            tiled = tiled.unionByName(self._bounds(self.points))
+        self.tiles = workers.gather(tiled)
+        self.began = time.perf_counter()
+
+    def measured(self) -> dict:
+        """Points, and how many rows the tiles hold for each (copies for neighbours, and bounds)."""
+        points, rows = self.points.count(), self.tiles.count()
+        return {"points": points, "replication": rows / max(1, points)}
+
+    def finish(self, rows: list[tuple[int, int, int]], **more) -> RegionRun:
+        self.tiles.unpersist()
+        return super().finish(rows, **more)
+
+    def _bounds(self, points: DataFrame) -> DataFrame:
+        """Each cell's bound, sent to the other tiles that its neighbours lie in."""
+        q, lay = self.q, self.layout
+        bounds = prep.cell_bounds(prep.cell_stats(points, q), anchors=q.universe == "aligned")
+        tile = lambda i, j: F.struct(cell_of(i * q.w, lay.wp).alias("ti"), cell_of(j * q.h, lay.hp).alias("tj"))
+        near = F.array_distinct(F.array(*(tile(F.col("ci") + a, F.col("cj") + b) for a in (-1, 0, 1) for b in (-1, 0, 1))))
+        sent = bounds.select("ci", "cj", "bound", tile(F.col("ci"), F.col("cj")).alias("own"), F.explode(near).alias("t")).where("own <> t").where((F.col("t.ti") >= lay.i0) & (F.col("t.tj") >= lay.j0))
+        return sent.select(lay.tile_id(F.col("t.ti"), F.col("t.tj")).alias("tile_id"), F.lit(workers.BOUND).alias("kind"), F.col("ci").alias("x"), F.col("cj").alias("y"), F.col("bound").cast("long").alias("w"), F.lit(None).cast("string").alias("cat"))
+
+
 def _graph_stats(lists: DataFrame) -> dict:
     lists = lists.where(F.col("state").isin(*REGION_STATES))
     one = lists.groupBy("tile_id").agg(*(F.max(c).alias(c) for c in ("vertices", "foreign", "edges", "offered", "popped")), F.count(F.lit(1)).alias("n"))
@@ -109,6 +133,7 @@ def central(points: DataFrame, q: RegionQuery, most: int = CENTRAL_MOST) -> Regi
     spark = points.sparkSession
     ship(spark)
     began = time.perf_counter()
+    points = prep.validate(points)
     n = points.limit(most + 1).count()
     if n > most:
         raise ValueError(f"more than {most} points; use a distributed strategy")
@@ -161,8 +186,9 @@ def naive_union(points: DataFrame, q: RegionQuery, layout: TileLayout | None = N
     run = _Query(points, q, layout, "halo", False)
     lists = workers.ranked_lists(run.tiles, run.layout, q, q.k, [])
     accepted, rows = Accepted(q), []
-    # at most k answers, each blocking at most a few listed regions of each of nine tiles
-    for r in lists.orderBy(F.desc("score"), "x", "y").select("score", "x", "y").toLocalIterator():
+    # a rectangle overlaps at most four disjoint ones of a tile's list, and those of at most nine tiles
+    most = q.k * (1 + 4 * 9) if type(q.overlap) is Disjoint else DRIVER_MOST
+    for r in lists.orderBy(F.desc("score"), "x", "y").select("score", "x", "y").limit(most).collect():
         if not accepted.blocks(r["x"], r["y"]):
             accepted.add(r["x"], r["y"])
             rows.append((r["score"], r["x"], r["y"]))
@@ -183,12 +209,37 @@ def _asked(per_tile: int | str | Callable[[int, int], int] | None, q: RegionQuer
     return max(1, per_tile or q.k)
 
 
-def multi_round(points: DataFrame, q: RegionQuery, per_tile: int | str | Callable[[int, int], int] | None = None, layout: TileLayout | None = None, requery: str = "stale", combine: str = "global", base: int = 8, prune: bool = False, on_round: Callable[[list], None] | None = None) -> RegionRun:
+def multi_round(points: DataFrame, q: RegionQuery, per_tile: int | str | Callable[[int, int], int] | None = None, layout: TileLayout | None = None, requery: str = "stale", combine: str = "global", base: int = 8, prune: bool = False, graph: bool = False, on_round: Callable[[list], None] | None = None) -> RegionRun:
     """Each round, tiles list their best regions given the answers so far; the safe prefix of the union is accepted.
 
     per_tile: regions asked of a tile (None: k; shrinking, adaptive, or a function of round and answers).
     requery: all tiles, or only those whose list an answer touched. combine: global, tree or driver.
     """
+    return _driven(_multi_rounds(points, q, per_tile, layout, requery, combine, base, prune, graph), on_round)
+
+
+def _driven(rounds: Generator[list, None, RegionRun], on_round: Callable[[list], None] | None) -> RegionRun:
+    while True:
+        try:
+            new = next(rounds)
+        except StopIteration as end:
+            return end.value
+        if on_round:
+            on_round(new)
+
+
+def stream_results(points: DataFrame, q: RegionQuery, strategy: str = "hybrid", **options) -> Generator[list[tuple[int, int, int]], None, RegionRun]:
+    """The answer's regions (score, x, y) round by round, each round's as soon as they are final; returns the whole run."""
+    if strategy == "multi_round":
+        return _multi_rounds(points, q, **options)
+    if strategy == "hybrid":
+        return _hybrid_rounds(points, q, **options)
+    raise ValueError("multi_round and hybrid answer round by round")
+
+
+def _multi_rounds(points: DataFrame, q: RegionQuery, per_tile: int | str | Callable[[int, int], int] | None = None, layout: TileLayout | str | None = None, requery: str = "stale", combine: str = "global", base: int = 8, prune: bool = False, graph: bool = False) -> Generator[list, None, RegionRun]:
+    if requery not in ("stale", "all") or combine not in ("global", "tree", "driver"):
+        raise ValueError("requery is stale or all; combine is global, tree or driver")
     run = _Query(points, q, layout, "halo", prune)
     rows: list[tuple[int, int, int]] = []
     lists = None
@@ -209,10 +260,9 @@ def multi_round(points: DataFrame, q: RegionQuery, per_tile: int | str | Callabl
         if not new:
             break
         rows += new
-        if on_round:
-            on_round(new)
+        yield new
         stale = run.stale(lists, new) if requery == "stale" and len(rows) < q.k else None
-    return run.finish(rows)
+    return run.finish(rows, **(run.measured() if graph else {}))
 
 
 def _combined(lists: DataFrame, run: _Query, how: str, base: int, most: int) -> list[tuple[int, int, int]]:
@@ -237,6 +287,8 @@ UNSAFE_AS = ("cells", "regions")
 
 def _ledgers(points: DataFrame, q: RegionQuery, layout: TileLayout | str | None, peer: str, prune: bool, unsafe: str) -> tuple[_Query, bool]:
     """The query's tiles, and whether their unsafe regions are kept by cell."""
+    if peer == "stats" and q.score.name == "user":
+        raise ValueError("cells' own scores bound no user function over several cells; use another peer")
     if peer not in PEERS:
         raise ValueError(f"peer must be one of {PEERS}")
     if unsafe not in UNSAFE_AS:
@@ -273,7 +325,7 @@ def single_round(points: DataFrame, q: RegionQuery, peer: str = "cells", layout:
     run.local_rows, shipped = _count(lists)
     rows = _root(lists, run, max(1, q.k), base, [], None if order == "spatial" else seed, by_cell)
     run.lap()
-    return run.finish(rows[: q.k], shipped_rows=shipped, **(_graph_stats(lists) if graph else {}))
+    return run.finish(rows[: q.k], shipped_rows=shipped, **(_graph_stats(lists) | run.measured() if graph else {}))
 
 
 def hybrid(points: DataFrame, q: RegionQuery, per_tile_safe: int | str = "auto", peer: str = "cells", layout: TileLayout | str | None = None, base: int = 8, requery: str = "stale", prune: bool = False, graph: bool = False, on_round: Callable[[list], None] | None = None, unsafe: str = "cells") -> RegionRun:
@@ -282,30 +334,54 @@ def hybrid(points: DataFrame, q: RegionQuery, per_tile_safe: int | str = "auto",
     per_tile_safe: auto is a tenth of k, at least 6. requery: stale; all; or consumed, which asks only tiles that gave one of
     the new answers, and the floor's tile where they give none (else it can stall). unsafe, layout: as in single_round.
     """
+    return _driven(_hybrid_rounds(points, q, per_tile_safe, peer, layout, base, requery, prune, graph, unsafe), on_round)
+
+
+def _hybrid_rounds(points: DataFrame, q: RegionQuery, per_tile_safe: int | str = "auto", peer: str = "cells", layout: TileLayout | str | None = None, base: int = 8, requery: str = "stale", prune: bool = False, graph: bool = False, unsafe: str = "cells") -> Generator[list, None, RegionRun]:
     if requery not in REQUERY:
         raise ValueError(f"requery must be one of {REQUERY}, not {requery!r}")
     run, by_cell = _ledgers(points, q, layout, peer, prune, unsafe)
-    ask = min(max(1, q.k), max(6, -(-q.k // 10)) if per_tile_safe == "auto" else max(1, int(per_tile_safe)))
-    rows: list[tuple[int, int, int]] = []
-    lists = stale = None
     first: dict = {}
-    shipped = consumed = 0
+
+    def search(ask: int, accepted: list[tuple[int, int]], only: DataFrame | None) -> DataFrame:
+        return workers.safe_lists(run.tiles, run.layout, q, ask, peer, accepted, only, by_cell, run.least)
+
+    def seen(lists: DataFrame) -> None:
+        if graph and not first:
+            first.update(_graph_stats(lists) | run.measured())
+
+    rows = yield from ask_rounds(run, search, safe_ask(per_tile_safe, q), base, by_cell, requery, seen)
+    return run.finish(rows, per_tile_safe=safe_ask(per_tile_safe, q), shipped_rows=run.shipped, consumed=run.consumed, **first)
+
+
+def safe_ask(per_tile_safe: int | str, q: RegionQuery) -> int:
+    return min(max(1, q.k), max(6, -(-q.k // 10)) if per_tile_safe == "auto" else max(1, int(per_tile_safe)))
+
+
+def ask_rounds(run: _Rounds, search: Callable[[int, list, DataFrame | None], DataFrame], ask: int, base: int, by_cell: bool, requery: str = "stale", seen: Callable[[DataFrame], None] = lambda lists: None, lists: DataFrame | None = None) -> Generator[list, None, list[tuple[int, int, int]]]:
+    """Rounds of ledgers: search(ask, accepted, tiles to ask) lists tiles, the root's safe regions are answers. lists: the first round's, if there."""
+    q = run.q
+    rows: list[tuple[int, int, int]] = []
+    stale, given = None, lists is not None
     while len(rows) < q.k:
         accepted = [(x, y) for _, x, y in rows]
-        fresh = workers.safe_lists(run.tiles, run.layout, q, ask, peer, accepted, stale, by_cell, run.least)
-        if stale is not None:
-            fresh = fresh.unionByName(lists.join(F.broadcast(stale), "tile_id", "left_anti").select(*fresh.columns))
-        lists = run.lists = run.work.keep(fresh)
+        if given:
+            given = False
+        else:
+            fresh = search(ask, accepted, stale)
+            if stale is not None:
+                fresh = fresh.unionByName(lists.join(F.broadcast(stale), "tile_id", "left_anti").select(*fresh.columns))
+            lists = run.work.keep(fresh)
+        run.lists = lists
         listed, sent = _count(lists)
-        run.local_rows, shipped = run.local_rows + listed, shipped + sent
-        if graph and not first:
-            first = _graph_stats(lists)
+        run.local_rows, run.shipped = run.local_rows + listed, run.shipped + sent
+        seen(lists)
         new = _root(lists, run, q.k - len(rows), base, accepted, None, by_cell)[: q.k - len(rows)]
         run.lap()
         rows += new
-        consumed += len(new)
-        if on_round and new:
-            on_round(new)
+        run.consumed += len(new)
+        if new:
+            yield new
         if len(rows) >= q.k:
             break
         floor = merge.global_floor(lists)
@@ -314,7 +390,7 @@ def hybrid(points: DataFrame, q: RegionQuery, per_tile_safe: int | str = "auto",
                 break
             ask *= 2  # the floor's tile needs to look further
         stale = None if requery == "all" else run.stale(lists, new, floor) if requery == "stale" else run.gave(new, floor)
-    return run.finish(rows, per_tile_safe=ask, shipped_rows=shipped, consumed=consumed, **first)
+    return rows
 
 
 REQUERY = ("stale", "consumed", "all")
@@ -335,4 +411,4 @@ def best_region(points: DataFrame, q: RegionQuery) -> RegionRun:
     return multi_round(points, RegionQuery(q.w, q.h, 1, q.score, q.overlap, q.universe), per_tile=1)
 
 
-__all__ = ["STRATEGIES", "best_region", "central", "find_regions", "hybrid", "multi_round", "naive_union", "single_round"]
+__all__ = ["STRATEGIES", "best_region", "central", "find_regions", "hybrid", "multi_round", "naive_union", "single_round", "stream_results"]

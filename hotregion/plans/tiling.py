@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hotregion.functions.geometry import cell_of, interleave, z_order
@@ -79,7 +79,7 @@ def assign(points: DataFrame, layout: TileLayout) -> DataFrame:
 
 
 def replicate(points: DataFrame, layout: TileLayout, w: int, h: int, ring: str = "halo") -> DataFrame:
-    """Each point once for every tile that needs it: (tile_id, is_halo, x, y, w, cat). A narrow explode, no join."""
+    """Each point once for every tile that needs it: (tile_id, ti, tj, is_halo, x, y, w, cat). A narrow explode, no join."""
     low, high = RINGS[ring]
     i, j = cell_of(F.col("x"), layout.wp), cell_of(F.col("y"), layout.hp)
 
@@ -93,4 +93,32 @@ def replicate(points: DataFrame, layout: TileLayout, w: int, h: int, ring: str =
         for dj, near_j in reach(F.col("y"), j, layout.hp, h):
             to = F.struct((i + di).alias("ti"), (j + dj).alias("tj"), F.lit(bool(di or dj)).alias("is_halo"))
             copies.append(F.when(near_i & near_j & (i + di >= layout.i0) & (j + dj >= layout.j0), to))
-    return points.select(F.explode(F.array_compact(F.array(*copies))).alias("t"), "x", "y", "w", "cat").select(layout.tile_id(F.col("t.ti"), F.col("t.tj")).alias("tile_id"), "t.is_halo", "x", "y", "w", "cat")
+    return points.select(F.explode(F.array_compact(F.array(*copies))).alias("t"), "x", "y", "w", "cat").select(layout.tile_id(F.col("t.ti"), F.col("t.tj")).alias("tile_id"), "t.ti", "t.tj", "t.is_halo", "x", "y", "w", "cat")
+
+
+@dataclass(frozen=True)
+class StoredTiles:
+    """Tiles written once, with copies for neighbours up to w x h, for many queries of that size or smaller ones (see sources.files).
+
+    table: tile_id, ti, tj, is_halo, x, y, w, cat. ring: what the copies were made for. A smaller query reads only the copies it needs.
+    """
+
+    spark: SparkSession
+    table: DataFrame
+    layout: TileLayout
+    w: int
+    h: int
+    ring: str
+
+    def owned(self) -> DataFrame:
+        """The points, once each."""
+        return self.table.where("not is_halo").select("x", "y", "w", "cat")
+
+    def rows(self, q, ring: str) -> DataFrame:
+        lay = self.layout
+        if q.w > self.w or q.h > self.h or lay.wp % q.w or lay.hp % q.h or (ring == "stats" and self.ring == "halo"):
+            raise ValueError(f"tiles of {lay.wp} x {lay.hp} with copies ({self.ring}) for {self.w} x {self.h} serve no query of {q.w} x {q.h} with copies for {ring}")
+        low, high = RINGS[ring]
+        x0, y0 = F.col("ti") * lay.wp, F.col("tj") * lay.hp
+        near = (F.col("x") >= x0 - low * q.w) & (F.col("x") < x0 + lay.wp + high * q.w) & (F.col("y") >= y0 - low * q.h) & (F.col("y") < y0 + lay.hp + high * q.h)
+        return self.table.where(near).select("tile_id", "x", "y", "w", "cat")

@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+import json
+from dataclasses import asdict
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hotregion.plans.tiling import TileLayout, assign, replicate
+from hotregion.plans.tiling import StoredTiles, TileLayout, assign, replicate
 from hotregion.spec import POINTS
+from hotregion.storage import read_text, write_text
 
 FORMATS = ("parquet", "orc", "csv", "json")
 
@@ -24,16 +28,21 @@ def write_points(points: DataFrame, path: str, form: str = "parquet", mode: str
     (writer.option("header", True) if form == "csv" else writer).format(form).save(path)
 
 
-def write_tiled(points: DataFrame, path: str, layout: TileLayout, w: int, h: int, files: int, coarse: int = 8) -> None:
+def write_tiled(points: DataFrame, path: str, layout: TileLayout, w: int, h: int, files: int, coarse: int = 8, ring: str = "stats") -> StoredTiles:
     """Points with their copies for neighbours up to w x h, range-partitioned by tile and foldered by the tile number's high bits."""
-    copies = replicate(points, layout, w, h).withColumn("coarse", F.shiftright("tile_id", coarse))
-    copies.repartitionByRange(files, "coarse", "tile_id").sortWithinPartitions("tile_id").write.mode("overwrite").partitionBy("coarse").parquet(path)
-
-
-def read_tiled(spark: SparkSession, path: str, coarse: list[int] | None = None) -> DataFrame:
-    """A stored tiling; only the named folders if given."""
-    df = spark.read.parquet(path)
-    return df if coarse is None else df.where(F.col("coarse").isin(coarse))
+    layout = layout.snap(w, h).over(points)
+    tiles = replicate(points, layout, w, h, ring).withColumn("coarse", F.shiftright("tile_id", coarse))
+    tiles.repartitionByRange(files, "coarse", "tile_id").sortWithinPartitions("tile_id").write.mode("overwrite").partitionBy("coarse").parquet(f"{path}/tiles")
+    note = {"layout": asdict(layout), "w": w, "h": h, "ring": ring}
+    write_text(points.sparkSession, f"{path}/layout.json", json.dumps(note))
+    return read_tiled(points.sparkSession, path)
+
+
+def read_tiled(spark: SparkSession, path: str, coarse: list[int] | None = None) -> StoredTiles:
+    """A stored tiling, which strategies take in the place of points; only the named folders if given."""
+    note = json.loads(read_text(spark, f"{path}/layout.json"))
+    df = spark.read.parquet(f"{path}/tiles")
+    return StoredTiles(spark, df if coarse is None else df.where(F.col("coarse").isin(coarse)), TileLayout(**note["layout"]), note["w"], note["h"], note["ring"])
 
 
 def save_bucketed(points: DataFrame, name: str, layout: TileLayout, buckets: int) -> None:

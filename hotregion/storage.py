@@ -35,3 +35,39 @@ class Workspace:
     def close(self) -> None:
         path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.path)
         path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def _file(spark: SparkSession, path: str):
+    own = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return own, own.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+def write_text(spark: SparkSession, path: str, text: str) -> None:
+    """A small file on whatever file system the path names; it appears whole or not at all."""
+    own, fs = _file(spark, path)
+    part, _ = _file(spark, f"{path}.{uuid.uuid4().hex}.part")
+    out = fs.create(part, True)
+    out.write(bytearray(text.encode()))
+    out.close()
+    fs.delete(own, False)
+    fs.rename(part, own)
+
+
+def read_text(spark: SparkSession, path: str) -> str:
+    own, fs = _file(spark, path)
+    stream = fs.open(own)
+    try:
+        return bytes(stream.readAllBytes()).decode()
+    finally:
+        stream.close()
+
+
+def names(spark: SparkSession, path: str) -> list[str]:
+    """Names in a folder; none if it isn't there."""
+    own, fs = _file(spark, path)
+    return sorted(s.getPath().getName() for s in fs.listStatus(own)) if fs.exists(own) else []
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    own, fs = _file(spark, path)
+    fs.delete(own, True)

@@ -1,22 +1,25 @@
 """Event-time statistics and continuous answers over a stream of event records (event_id, ts, user_id, x, y, w, cat).
 
-Answers are kept current with a micro-batch function: cell statistics and points grow by each batch's points, the tiles that
-the batch touched are searched again, and all other tiles keep their lists. Rows later than the watermark are dropped
-by the windowed statistics; the answer takes every row once (dropDuplicatesWithinWatermark by event_id).
+Answers are kept current with a micro-batch function over a deduplicated stream (each event_id counts once within the
+watermark; later rows are dropped and counted by Spark): a batch's points are appended to those in a folder, the tiles that
+they touch are searched again, all other tiles keep their lists, and the ledgers are merged to the answer. Everything that
+the next batch needs stands in the folder under the batch's number, so that a restart goes on where the last batch ended and
+a batch that is tried again changes nothing.
 """
 
 from __future__ import annotations
 
+import json
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hotregion.functions.geometry import cell_of
-from hotregion.plans import merge, workers
+from hotregion.plans import prep, strategies, workers
 from hotregion.plans.tiling import TileLayout, replicate
 from hotregion.spec import RegionQuery
-from hotregion.storage import Workspace, ship
+from hotregion.storage import delete, names, read_text, ship, write_text
 
 
 def read_events(spark: SparkSession, path: str, files_per_batch: int = 1) -> DataFrame:
@@ -32,6 +35,11 @@ def records(events: DataFrame) -> DataFrame:
     return events.select("event_id", ts.alias("ts"), "user_id", x.alias("x"), F.round(F.col("value") * 100).cast("long").alias("y"), F.lit(1).cast("long").alias("w"), F.col("event_type").alias("cat"))
 
 
+def once(stream: DataFrame, late: str = "1 hour") -> DataFrame:
+    """Each event_id once within the watermark; rows later than it are dropped (numRowsDroppedByWatermark of the query's progress)."""
+    return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+
+
 def tumbling_cells(stream: DataFrame, q: RegionQuery, window: str = "1 day", late: str = "1 hour") -> DataFrame:
     cells = stream.withWatermark("ts", late).groupBy(F.window("ts", window).alias("t"), cell_of(F.col("x"), q.w).alias("ci"), cell_of(F.col("y"), q.h).alias("cj"))
     return cells.agg(F.sum("w").alias("score")).select(F.col("t.start").alias("start"), "ci", "cj", "score")
@@ -55,45 +63,84 @@ def running_cells(stream: DataFrame, q: RegionQuery) -> DataFrame:
         state.update((total,))
         yield pd.DataFrame({"ci": [key[0]], "cj": [key[1]], "score": [total]})
 
+    ship(stream.sparkSession)
     keyed = stream.select(cell_of(F.col("x"), q.w).alias("ci"), cell_of(F.col("y"), q.h).alias("cj"), "w")
     return keyed.groupBy("ci", "cj").applyInPandasWithState(update, "ci long, cj long, score long", "total long", "update", GroupStateTimeout.NoTimeout)
 
 
 class Maintainer:
-    """A foreachBatch function that keeps the k best regions of all points seen."""
+    """A foreachBatch function that keeps the k best regions of all points seen, with its state in a folder.
+
+    folder/points/N: a batch's points with their copies for neighbours, or those of several batches put together;
+    folder/lists/N: all tiles' lists after batch N; folder/state.json: the last batch done, the parts of points, the answer.
+    The layout's range must hold all points to come. The policy is disjoint and the universe aligned.
+    """
 
-    def __init__(self, spark: SparkSession, q: RegionQuery, layout: TileLayout, on_answer: Callable[[int, list[tuple[int, int, int]]], None]):
+    def __init__(self, spark: SparkSession, q: RegionQuery, layout: TileLayout, on_answer: Callable[[int, list[tuple[int, int, int]]], None], folder: str, ask: int | str = "auto", peer: str = "cells", base: int = 8, together: int = 16):
+        """together: parts of points that are put into one."""
         ship(spark)
-        self.spark, self.q, self.layout, self.on_answer = spark, q, layout, on_answer
-        self.work = Workspace(spark)
-        self.points: DataFrame | None = None
-        self.lists: DataFrame | None = None
+        self.spark, self.q, self.layout, self.on_answer = spark, q, layout.snap(q.w, q.h), on_answer
+        self.folder, self.ask, self.peer, self.base, self.together = folder.rstrip("/"), strategies.safe_ask(ask, q), peer, base, together
+        self.state: dict = {"batch": -1, "parts": [], "lists": None, "rows": []}
+        if "state.json" in names(spark, self.folder):
+            self.state = json.loads(read_text(spark, f"{self.folder}/state.json"))
         self.searched = 0
 
     def __call__(self, batch: DataFrame, number: int) -> None:
-        q = self.q
-        fresh = replicate(batch.select("x", "y", "w", "cat"), self.layout, q.w, q.h).select("tile_id", F.lit(workers.POINT).alias("kind"), "x", "y", "w", "cat")
-        grown = fresh if self.points is None else self.points.unionByName(fresh)
-        keys = ["tile_id", "kind", "x", "y", *(["cat"] if q.score.by_category else [])]
-        extra = [] if q.score.by_category else [F.min("cat").alias("cat")]
-        self.points = self.work.keep(grown.groupBy(*keys).agg(F.sum("w").alias("w"), *extra).select("tile_id", "kind", "x", "y", "w", "cat"))
-        dirty = self.work.keep(fresh.select("tile_id").distinct())
-        self.searched += dirty.count()
-        found = self._search(self.points.join(dirty, "tile_id", "left_semi"), [], q.k)
-        idle = None if self.lists is None else self.lists.join(dirty, "tile_id", "left_anti")
-        self.lists = self.work.keep(found if idle is None else found.unionByName(idle.select(*found.columns)))
-        self.on_answer(number, self._answer())
-
-    def _search(self, points: DataFrame, accepted: list[tuple[int, int]], ask: int) -> DataFrame:
-        return workers.ranked_lists(points.repartition("tile_id").sortWithinPartitions("tile_id"), self.layout, self.q, ask, accepted)
-
-    def _answer(self) -> list[tuple[int, int, int]]:
-        """Rounds of ranked lists as in multi_round, the first over the kept lists."""
-        q, rows, lists = self.q, [], self.lists
-        while len(rows) < q.k:
-            new = merge.cut_at_conflict(merge.prefix(lists, merge.global_floor(lists), q.k - len(rows)), q)
-            rows += [(-s, x, y) for s, x, y in new]
-            if not new or len(rows) >= q.k:
-                break
-            lists = self.work.keep(self._search(self.points, [(x, y) for _, x, y in rows], q.k - len(rows)))
-        return rows
+        if number > self.state["batch"]:
+            self._take(batch, number)
+        if number == self.state["batch"]:
+            self.on_answer(number, [tuple(r) for r in self.state["rows"]])
+
+    def _take(self, batch: DataFrame, number: int) -> None:
+        q, lay = self.q, self.layout
+        points = prep.validate(batch)
+        i, j = cell_of(F.col("x"), lay.wp), cell_of(F.col("y"), lay.hp)
+        inside = (i > lay.i0) & (i <= lay.i1) & (j > lay.j0) & (j <= lay.j1)
+        points = points.withColumn("x", F.when(inside, F.col("x")).otherwise(F.raise_error(F.lit("a point lies outside the layout")).cast("long")))
+        fresh = self._collapsed(replicate(points, lay, q.w, q.h, "stats"))
+        part = self._write(fresh, f"points/{number}")
+        dirty = self._read(part, POINTS).select("tile_id").distinct()
+        parts, old = [*self.state["parts"], part], []
+        lists = self._search(parts, self.ask, [], dirty)
+        if self.state["lists"]:
+            lists = lists.unionByName(self._read(self.state["lists"], workers.LIST).join(dirty, "tile_id", "left_anti"))
+        kept = self._write(lists, f"lists/{number}")
+        if len(parts) >= self.together:
+            whole = self._write(self._collapsed(self._all(parts)), f"points/to-{number}")
+            parts, old = [whole], parts
+        run = strategies._Rounds(self.spark, q, lay)
+        search = lambda ask, accepted, only: self._search(parts, ask, accepted, only)
+        rounds = strategies.ask_rounds(run, search, self.ask, self.base, True, lists=self._read(kept, workers.LIST))
+        rows = [r for new in rounds for r in new]
+        run.work.close()
+        if self.state["lists"]:
+            old.append(self.state["lists"])
+        self.state = {"batch": number, "parts": parts, "lists": kept, "rows": rows}
+        write_text(self.spark, f"{self.folder}/state.json", json.dumps(self.state))
+        for name in old:  # nothing reads them any more
+            delete(self.spark, f"{self.folder}/{name}")
+
+    def _collapsed(self, copies: DataFrame) -> DataFrame:
+        keys = ["tile_id", "x", "y", *(["cat"] if self.q.score.by_category else [])]
+        extra = [] if self.q.score.by_category else [F.min("cat").alias("cat")]
+        return copies.groupBy(*keys).agg(F.sum("w").alias("w"), *extra).select("tile_id", "x", "y", "w", "cat")
+
+    def _write(self, df: DataFrame, name: str) -> str:
+        df.write.mode("overwrite").parquet(f"{self.folder}/{name}")
+        return name
+
+    def _read(self, name: str, schema: str) -> DataFrame:
+        return self.spark.read.schema(schema).parquet(f"{self.folder}/{name}")
+
+    def _all(self, parts: list[str]) -> DataFrame:
+        return self.spark.read.schema(POINTS).parquet(*(f"{self.folder}/{p}" for p in parts))
+
+    def _search(self, parts: list[str], ask: int, accepted: list[tuple[int, int]], only: DataFrame | None) -> DataFrame:
+        points = self._all(parts) if only is None else self._all(parts).join(only, "tile_id", "left_semi")
+        tiles = self._collapsed(points).select("tile_id", F.lit(workers.POINT).alias("kind"), "x", "y", "w", "cat")
+        self.searched += 1
+        return workers.safe_lists(tiles.repartition("tile_id").sortWithinPartitions("tile_id"), self.layout, self.q, ask, self.peer, accepted)
+
+
+POINTS = "tile_id long, x long, y long, w long, cat string"

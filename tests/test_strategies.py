@@ -1,6 +1,9 @@
 """Distributed strategies against brute force, on random and edge-case points, and the surfaces around them."""
 
+import shutil
+
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -121,9 +124,8 @@ def test_files_and_sql(spark, tmp_path):
     for form in files.FORMATS:
         files.write_points(df, str(tmp_path / form), form)
         assert files.read_points(spark, str(tmp_path / form), form).agg(F.sum("w"), F.count("*")).first() == df.agg(F.sum("w"), F.count("*")).first()
-    layout = TileLayout(4, 4)
-    files.write_tiled(df, str(tmp_path / "tiled"), layout, 2, 2, 3, coarse=2)
-    assert files.read_tiled(spark, str(tmp_path / "tiled")).where("not is_halo").count() == 400
+    files.write_tiled(df, str(tmp_path / "tiled"), TileLayout(4, 4), 2, 2, 3, coarse=2)
+    assert files.read_tiled(spark, str(tmp_path / "tiled")).owned().count() == 400
     sqlfront.register(spark)
     df.withColumn("tile_id", F.lit(0).cast("long")).createOrReplaceTempView("grid")
     own = spark.sql("select * from hot_tile_regions(2, 2, 3, TABLE(select tile_id, x, y, w from grid) PARTITION BY tile_id)").orderBy("rank").collect()
@@ -131,21 +133,116 @@ def test_files_and_sql(spark, tmp_path):
     assert spark.sql("select rect_overlap_area(0, 0, 1, 1, 2, 2) as a from found limit 1").first().a == 1
 
 
-def test_stream_keeps_the_answer(spark, tmp_path):
+@pytest.fixture(scope="module")
+def event_files(spark, tmp_path_factory):
+    """The events in three files by time, the second with some rows of the first again."""
+    folder = tmp_path_factory.mktemp("events")
+    e = spark.read.parquet(f"{DATA}/events.parquet").orderBy("ts").toPandas()
+    for n, part in enumerate((e[:400], pd.concat([e[390:400], e[400:700]]), e[700:])):
+        spark.createDataFrame(part).withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.parquet(str(folder / f"part{n}"))
+    return folder
+
+
+def run_stream(df, sink=None, name=None, state=None, mode="append"):
+    out = df.writeStream.option("checkpointLocation", str(state)).trigger(availableNow=True)
+    out = out.foreachBatch(sink) if sink else out.format("memory").queryName(name).outputMode(mode)
+    query = out.start()
+    query.awaitTermination()
+    return query
+
+
+def test_stream_keeps_the_answer(spark, event_files, tmp_path):
+    """Batches one after another, over a restart, with rows sent twice and a batch tried again: the answer is that of all events."""
     from hotregion.sources.carriers import CARRIERS
     from hotregion.streaming import events as ev
 
-    spark.read.parquet(f"{DATA}/events.parquet").repartitionByRange(3, "ts").write.parquet(str(tmp_path / "in"))
     q = RegionQuery(21600, 1000, 3)
-    answers = {}
-    keeper = ev.Maintainer(spark, q, TileLayout(21600 * 18, 9000, -1, -1, 1 << 12, 1 << 12), lambda n, rows: answers.update({n: rows}))
-    query = ev.read_events(spark, str(tmp_path / "in")).writeStream.foreachBatch(keeper).option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
-    query.awaitTermination()
+    layout = TileLayout(21600 * 18, 9000, -1, -1, 1 << 6, 1 << 6)
+    answers, batches = {}, []
+    (tmp_path / "in").mkdir()
     want = strategies.central(CARRIERS["ev"].points(spark, DATA), q).rows
-    assert len(answers) == 3 and answers[max(answers)] == want
-    counts = ev.sliding_counts(ev.read_events(spark, str(tmp_path / "in"), 10)).writeStream.format("memory").queryName("counts").outputMode("append").option("checkpointLocation", str(tmp_path / "s2")).trigger(availableNow=True).start()
-    counts.awaitTermination()
-    assert spark.table("counts").count() > 0
+    for n in range(3):
+        for f in (event_files / f"part{n}").glob("*.parquet"):
+            shutil.copy(f, tmp_path / "in" / f"{n}.parquet")
+        keeper = ev.Maintainer(spark, q, layout, lambda n, rows: answers.update({n: rows}), str(tmp_path / "kept"), ask=2, together=2)  # as after a restart
+        take = lambda df, n, keeper=keeper: (batches.append(df.collect()), keeper(df, n), keeper(df, n))
+        run_stream(ev.once(ev.read_events(spark, str(tmp_path / "in"))), take, state=tmp_path / "state")
+    events = spark.read.parquet(f"{DATA}/events.parquet").count()
+    assert sum(map(len, batches)) == events and answers[max(answers)] == want
+    again = ev.Maintainer(spark, q, layout, None, str(tmp_path / "kept"))
+    assert [tuple(r) for r in again.state["rows"]] == want and len(again.state["parts"]) == 1
+    far = spark.createDataFrame([(1 << 40, 0, 1, "a")], SCHEMA)
+    with pytest.raises(Exception, match="outside the layout"):
+        again(far, again.state["batch"] + 1)
+
+
+def test_windows_of_a_stream(spark, event_files, tmp_path):
+    """Tumbling, sliding and session windows and the running state against the same in batch; rows behind the watermark are left out."""
+    from hotregion.streaming import events as ev
+
+    q = RegionQuery(21600, 1000, 3)
+    stream = lambda: ev.read_events(spark, str(event_files / "*"), 10)
+    batch = ev.records(spark.read.schema("event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string").parquet(str(event_files / "*")))
+    forms = {
+        "tumbling": (ev.tumbling_cells(stream(), q), ev.tumbling_cells(batch, q)),
+        "sliding": (ev.sliding_counts(stream()), ev.sliding_counts(batch)),
+        "sessions": (ev.sessions(stream()), ev.sessions(batch)),
+    }
+    for name, (live, whole) in forms.items():
+        run_stream(live, name=name, state=tmp_path / name)
+        got, want = {tuple(r) for r in spark.table(name).collect()}, {tuple(r) for r in whole.collect()}
+        assert got and got <= want and len(got) > 0.8 * len(want), name  # windows still open at the end aren't sent
+    run_stream(ev.running_cells(stream(), q), name="running", state=tmp_path / "running", mode="update")
+    want = {(r.ci, r.cj): r.score for r in prep.with_cells(batch, q.w, q.h).groupBy("ci", "cj").agg(F.sum("w").alias("score")).collect()}
+    assert {(r.ci, r.cj): r.score for r in spark.table("running").groupBy("ci", "cj").agg(F.max("score").alias("score")).collect()} == want
+    late = tmp_path / "late"
+    rows = [[(1, "2024-01-05 12:00:00"), (2, "2024-01-05 12:10:00")], [(3, "2024-01-05 12:20:00")], [(4, "2024-01-03 12:00:00"), (3, "2024-01-05 12:20:00"), (5, "2024-01-05 12:30:00")]]
+    late.mkdir()
+    schema = "event_id long, ts string, user_id long, event_type string, value double, props string"
+    for n, part in enumerate(rows):
+        one = spark.createDataFrame([(i, ts, 1, "a", 1.0, "{}") for i, ts in part], schema).withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+        one.coalesce(1).write.parquet(str(tmp_path / f"l{n}"))
+        for f in (tmp_path / f"l{n}").glob("*.parquet"):
+            shutil.copy(f, late / f"{n}.parquet")
+        query = run_stream(ev.once(ev.read_events(spark, str(late))).select("event_id"), name=f"once{n}", state=tmp_path / "once-state", mode="append") if n == 2 else None
+    assert sorted(r.event_id for r in spark.table("once2").collect()) == [1, 2, 3, 5]
+    dropped = sum(o["numRowsDroppedByWatermark"] for p in query.recentProgress for o in p["stateOperators"])
+    assert dropped == 1
+
+
+def test_stored_tiles_serve_smaller_queries(spark, tmp_path):
+    x, y, w, cat = points(77, 90)
+    df = frame(spark, x, y, w, cat)
+    from hotregion.sources import files
+
+    stored = files.write_tiled(df, str(tmp_path / "tiles"), TileLayout(48, 40), 12, 10, 3)
+    for q in (RegionQuery(12, 10, 6), RegionQuery(6, 5, 9), RegionQuery(4, 2, 4)):
+        want = strategies.central(df, q).rows
+        assert strategies.hybrid(stored, q, per_tile_safe=2).rows == want == strategies.multi_round(files.read_tiled(spark, str(tmp_path / "tiles")), q, per_tile=3).rows
+    for bad in (RegionQuery(13, 10, 1), RegionQuery(7, 5, 1)):
+        with pytest.raises(ValueError):
+            strategies.hybrid(stored, bad)
+
+
+def test_rounds_as_they_come(spark):
+    x, y, w, cat = points(41, 60)
+    df = frame(spark, x, y, w, cat)
+    q, small = RegionQuery(10, 7, 6), TileLayout.for_query(10, 7, 2, 2)
+    want = strategies.central(df, q).rows
+    for name, options in (("hybrid", {"per_tile_safe": 1}), ("multi_round", {"per_tile": 1})):
+        parts = list(strategies.stream_results(df, q, name, layout=small, **options))
+        assert len(parts) > 1 and [r for p in parts for r in p] == want
+    with pytest.raises(ValueError):
+        strategies.stream_results(df, q, "central")
+    run = strategies.hybrid(df, q, layout=small, graph=True)
+    assert run.stats["points"] == df.count() and 1 < run.stats["replication"] <= 9 and run.stats["consumed"] == len(run.rows)
+
+
+@pytest.mark.parametrize("strategy", ["hybrid", "multi_round", "central"])
+def test_negative_weights_are_refused(spark, strategy):
+    df = spark.createDataFrame([(1, 1, -4, "a"), (2, 2, 1, "b")], SCHEMA)
+    with pytest.raises(Exception, match="negative weight"):
+        strategies.find_regions(df, RegionQuery(5, 5, 1), strategy)
 
 
 def test_user_score_as_an_aggregate(spark):
