@@ -11,12 +11,14 @@ from pyspark.sql import functions as F
 from hotregion.functions.overlap import Allowed, Disjoint, Penalised, UpTo
 from hotregion.functions.scoring import Count, Coverage, Distinct, Max, Saturating, Sum, UserScore
 from hotregion.operators import relational
-from hotregion.oracles import region_sql, scored_sql
+from hotregion.oracles import content_sql, naive_sql, region_sql, scored_sql
 from hotregion.plans import baselines, bruteforce, strategies
 from hotregion.sources.carriers import CARRIERS
 from hotregion.spec import RegionQuery
 
 Query = Callable[[SparkSession, str], DataFrame]
+#: A user's function that is no sum: the weights, and three times the largest.
+PEAKED = UserScore(lambda w, c: int(w.sum() + 3 * w.max()) if len(w) else 0, text="sum(w) + 3 * max(w)")
 LANGS = (("en", 3), ("fr", 5), ("de", 7), ("es", 11))
 
 
@@ -66,7 +68,14 @@ def _regions() -> dict[str, tuple[str, RegionQuery, str, dict]]:
     add("dq_hybrid_weighted_lang_k5", "dq_typed", "hybrid", query_of("dq_typed", score=Coverage(LANGS)))
     add("evk_hybrid_max_k5", "evk", "hybrid", query_of("evk", score=Max()))
     add("ng_hybrid_saturating_k5", "ng_typed", "hybrid", query_of("ng_typed", score=Saturating(3)))
-    add("ev_hybrid_udf_k5", "ev", "hybrid", query_of("ev", score=UserScore()))
+    add("evk_hybrid_udf_k5", "evk", "hybrid", query_of("evk", score=PEAKED))
+    for c in ("ev", "ng", "sh"):
+        add(f"{c}_hybrid_k50", c, "hybrid", query_of(c, 50))
+        add(f"{c}_single_k50", c, "single_round", query_of(c, 50))
+    add("ng_multi_k50_ask_20", "ng", "multi_round", query_of("ng", 50), per_tile=20)
+    add("ev_hybrid_k5_requery_consumed", "ev", "hybrid", per_tile_safe=2, requery="consumed")
+    add("ng_single_k5_listed", "ng", "single_round", unsafe="regions", peer="regions")
+    add("ev_hybrid_k5_layout_auto", "ev", "hybrid", layout="auto")
     add("ev_upto_quarter_k5", "ev", "hybrid", query_of("ev", overlap=UpTo(1, 4)))
     add("ev_any_k5", "ev", "multi_round", query_of("ev", overlap=Allowed()))
     add("ev_penalised_area_k5", "ev", "multi_round", query_of("ev", overlap=Penalised()))
@@ -79,8 +88,6 @@ REGION_QUERIES = _regions()
 
 def oracle_of(name: str) -> str:
     carrier, q, _, _ = REGION_QUERIES[name]
-    if isinstance(q.score, UserScore):
-        q = RegionQuery(q.w, q.h, q.k, Sum(), q.overlap, q.universe)
     return region_sql(CARRIERS[carrier], q)
 
 
@@ -135,17 +142,36 @@ def run_metrics_ev(spark, sf_dir):
 
 
 def result_diff(spark, sf_dir):
-    """How many regions two strategies share and how many only one has."""
-    points, q = CARRIERS["ng"].points(spark, sf_dir), query_of("ng")
-    a, b = (strategies.find_regions(points, q, s).regions.drop("rank") for s in ("hybrid", "multi_round"))
+    """How many regions the disjoint answer and the plain top-k share, and how many only one of them has."""
+    points = CARRIERS["ng"].points(spark, sf_dir)
+    a = strategies.find_regions(points, query_of("ng", 8), "hybrid").regions.drop("rank")
+    b = strategies.find_regions(points, query_of("ng", 8, overlap=Allowed()), "multi_round").regions.drop("rank")
     both = a.withColumn("a", F.lit(1)).join(b.withColumn("b", F.lit(1)), a.columns, "full_outer")
     return both.agg(F.count_if(F.col("a").isNotNull() & F.col("b").isNotNull()).alias("shared"), F.count_if(F.col("b").isNull()).alias("only_first"), F.count_if(F.col("a").isNull()).alias("only_second"))
 
 
+def ev_grid_ratio(spark, sf_dir):
+    """The grid approximation's share of the exact answer's score, in thousandths, over k."""
+    points, rows = CARRIERS["ev"].points(spark, sf_dir).persist(), []
+    for k in (1, 5):
+        exact = strategies.find_regions(points, query_of("ev", k), "central").rows
+        rows.append((k, int(1000 * baselines.grid(points, query_of("ev", k), exact).stats["ratio"])))
+    points.unpersist()
+    return spark.createDataFrame(rows, "k int, thousandths int")
+
+
+RESULT_DIFF_SQL = f"""with a as ({region_sql(CARRIERS["ng"], query_of("ng", 8))}), b as ({region_sql(CARRIERS["ng"], query_of("ng", 8, overlap=Allowed()))})
+select count(*) filter (where a.x0 is not null and b.x0 is not null) as shared, count(*) filter (where b.x0 is null) as only_first, count(*) filter (where a.x0 is null) as only_second
+from a full outer join b on a.x0 = b.x0 and a.y0 = b.y0 and a.score = b.score"""
+GRID_RATIO_SQL = " union all ".join(
+    f"select {k}::int as k, floor(1000 * (select sum(score) from (select sum(w) as score from ({CARRIERS['ev'].sql()}) p group by floor(x / 21600.0), floor(y / 1000.0) order by 1 desc limit {k}) c)::double / (select sum(score) from ({region_sql(CARRIERS['ev'], query_of('ev', k))}) e))::int as thousandths" for k in (1, 5)
+)
+
+
 OTHERS: dict[str, tuple[Query, str | None]] = {
-    "ev_penalised_content_k3": (ev_penalised_content_k3, None),
+    "ev_penalised_content_k3": (ev_penalised_content_k3, content_sql(CARRIERS["ev"], query_of("ev", 3))),
     "em_continuum_k5": (em_continuum_k5, None),
-    "ev_naive_union_k5": (ev_naive_union_k5, None),
+    "ev_naive_union_k5": (ev_naive_union_k5, naive_sql(CARRIERS["ev"], query_of("ev"), 21600 * 18, 9000)),
     "ev_brute_force_k5": (ev_brute_force_k5, region_sql(CARRIERS["ev"], query_of("ev"))),
     "ev_candidates": (ev_candidates, scored_sql(CARRIERS["ev"], query_of("ev")) + "\nselect x0, y0, score from sc"),
     "ev_grid_hotspots": (
@@ -160,7 +186,8 @@ OTHERS: dict[str, tuple[Query, str | None]] = {
     ),
     "ev_sampled_k5": (ev_sampled_k5, None),
     "run_metrics_ev": (run_metrics_ev, None),
-    "result_diff": (result_diff, "select 5::bigint as shared, 0::bigint as only_first, 0::bigint as only_second"),
+    "result_diff": (result_diff, RESULT_DIFF_SQL),
+    "ev_grid_ratio": (ev_grid_ratio, GRID_RATIO_SQL),
 }
 
 

@@ -7,7 +7,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
@@ -22,6 +22,10 @@ class ScoreFunction:
         """Aggregate over columns w and cat."""
         raise NotImplementedError
 
+    def scored(self, rows: DataFrame, *keys: str) -> DataFrame:
+        """rows (keys, w, cat) grouped by the keys, with their score."""
+        return rows.groupBy(*keys).agg(self.column().cast("long").alias("score"))
+
     def sql(self) -> str:
         raise NotImplementedError
 
@@ -118,6 +122,12 @@ class Coverage(_Sliding):
     weights: tuple[tuple[str, int], ...] = ()
     name = "coverage"
 
+    def scored(self, rows, *keys):
+        """By category first: what a task holds of a group is a row for each category."""
+        paid = F.create_map(*(F.lit(v) for pair in self.weights for v in pair))
+        once = rows.select(*keys, "cat").distinct()
+        return once.groupBy(*keys).agg(F.sum(F.coalesce(F.try_element_at(paid, F.col("cat")), F.lit(0))).cast("long").alias("score"))
+
     def column(self):
         paid = F.create_map(*(F.lit(v) for pair in self.weights for v in pair))
         return F.aggregate(F.collect_set("cat"), F.lit(0).cast("long"), lambda a, c: a + F.coalesce(F.try_element_at(paid, c), F.lit(0)))
@@ -141,6 +151,11 @@ class Saturating(_Sliding):
     cap: int = 1
     name = "saturating"
 
+    def scored(self, rows, *keys):
+        """By category first: sums are made in part before they are moved, however many points a group has."""
+        own = rows.groupBy(*keys, "cat").agg(F.sum("w").alias("w"))
+        return own.groupBy(*keys).agg(F.sum(F.least(F.lit(self.cap).cast("long"), F.col("w"))).alias("score"))
+
     def column(self):
         kinds = F.collect_list(F.struct(F.col("cat").alias("c"), F.col("w").alias("w")))
         sums = lambda c: F.aggregate(kinds, F.lit(0).cast("long"), lambda a, p: a + F.when(p["c"].eqNullSafe(c), p["w"]).otherwise(0))
@@ -185,8 +200,12 @@ class UserScore(ScoreFunction):
 
     function: Callable[[np.ndarray, np.ndarray], int] = field(default=lambda w, c: int(w.sum()))
     by_category: bool = False
+    text: str = ""  # the same in SQL, if there is such a text
     name = "user"
 
+    def sql(self):
+        return self.text
+
     def column(self):
         from pyspark.sql.functions import pandas_udf
 

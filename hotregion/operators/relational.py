@@ -9,7 +9,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from hotregion.functions.geometry import cell_of, wkt, z_order
-from hotregion.plans import prep
+from hotregion.oracles import scored_sql
+from hotregion.plans import bruteforce, prep
 from hotregion.plans.tiling import TileLayout, assign, replicate
 from hotregion.sources.carriers import CARRIERS, EPOCH, EVENT_SQL, RECORDS, event_records, table
 from hotregion.spec import RegionQuery
@@ -210,7 +211,8 @@ def uncovered_points(spark, sf_dir):
 
 def _affected(how: str):
     def own(spark, sf_dir):
-        hit = rects(spark).select(cell_of(F.col("x0"), TILES.wp).alias("ti"), cell_of(F.col("y0"), TILES.hp).alias("tj"))
+        side = lambda c, own, size: F.explode(F.sequence(cell_of(F.col(c), size), cell_of(F.col(c) + own - 1, size)))
+        hit = rects(spark).select("y0", side("x0", EV.w, TILES.wp).alias("ti")).select("ti", side("y0", EV.h, TILES.hp).alias("tj")).distinct()  # at most four tiles a rectangle
         tiles = assign(ev(spark, sf_dir), TILES).select("ti", "tj").distinct()
         return tiles.join(F.broadcast(hit), ["ti", "tj"], how)
 
@@ -220,19 +222,21 @@ def _affected(how: str):
 for _n, _how, _not in (("tiles_affected", "left_semi", ""), ("tiles_untouched", "left_anti", "not ")):
     _f = _affected(_how)
     _f.__name__ = _n
-    entry(f"select distinct ti, tj from (select {TILE} from ({EV_SQL}) p) t where {_not}exists (select 1 from {RECTS_SQL} where floor(x0 / 388800.0) = ti and floor(y0 / 9000.0) = tj)")(_f)
+    entry(f"select distinct ti, tj from (select {TILE} from ({EV_SQL}) p) t where {_not}exists (select 1 from {RECTS_SQL} where ti between floor(x0 / 388800.0) and floor((x0 + 21599) / 388800.0) and tj between floor(y0 / 9000.0) and floor((y0 + 999) / 9000.0))")(_f)
 
 
-EM_ANCHORS = f"select x, y, row_number() over (order by w desc, x, y) as n from ({CARRIERS['em'].sql()}) p"
+EM = RegionQuery(CARRIERS["em"].w, CARRIERS["em"].h, 5)
 
 
-@entry(f"with a as ({EM_ANCHORS}) select p.n as better, q.n as worse from a p join a q on p.n < q.n and abs(p.x - q.x) < 4000 and abs(p.y - q.y) < 4000")
+@entry(f"""{scored_sql(CARRIERS["em"], EM)}
+select a.x0 as x, a.y0 as y, b.x0 as worse_x, b.y0 as worse_y from sc a join sc b on abs(a.x0 - b.x0) < {EM.w} and abs(a.y0 - b.y0) < {EM.h} and (a.score > b.score or (a.score = b.score and (a.x0 < b.x0 or (a.x0 = b.x0 and a.y0 < b.y0))))""")
 def overlap_edges_em(spark, sf_dir):
-    """Conflict edges from better to worse among candidate rectangles: an equi-join on nine neighbouring cells, the overlap as residue."""
-    a = CARRIERS["em"].points(spark, sf_dir).withColumn("n", F.row_number().over(W.orderBy(F.desc("w"), "x", "y")).cast("long"))
-    a = prep.with_cells(a, 4000, 4000).select("x", "y", "n", "ci", "cj")
-    wide = a.select(F.col("x").alias("qx"), F.col("y").alias("qy"), F.col("n").alias("worse"), F.explode(F.array(*(F.struct((F.col("ci") + i).alias("ci"), (F.col("cj") + j).alias("cj")) for i in (-1, 0, 1) for j in (-1, 0, 1)))).alias("c")).select("qx", "qy", "worse", "c.ci", "c.cj")
-    return a.join(wide, ["ci", "cj"]).where("n < worse and abs(x - qx) < 4000 and abs(y - qy) < 4000").select(F.col("n").alias("better"), "worse")
+    """The dependency graph's edges, from better to worse, among all candidate rectangles: an equi-join on nine neighbouring cells, the overlap as residue."""
+    sc = bruteforce.score_all(CARRIERS["em"].points(spark, sf_dir), EM)
+    a = sc.select(F.col("x0").alias("x"), F.col("y0").alias("y"), prep.rank_key("score", "x0", "y0").alias("key"), cell_of(F.col("x0"), EM.w).alias("ci"), cell_of(F.col("y0"), EM.h).alias("cj"))
+    near = F.explode(F.array(*(F.struct((F.col("ci") + i).alias("ci"), (F.col("cj") + j).alias("cj")) for i in (-1, 0, 1) for j in (-1, 0, 1)))).alias("c")
+    wide = a.select(F.col("x").alias("worse_x"), F.col("y").alias("worse_y"), F.col("key").alias("worse"), near).select("worse_x", "worse_y", "worse", "c.ci", "c.cj")
+    return a.join(wide, ["ci", "cj"]).where(f"key < worse and abs(x - worse_x) < {EM.w} and abs(y - worse_y) < {EM.h}").select("x", "y", "worse_x", "worse_y")
 
 
 @entry(f"""with c as (select distinct {CELL} from ({EV_SQL}) p)

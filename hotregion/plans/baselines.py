@@ -24,7 +24,7 @@ def range_aggregate(points: DataFrame, rects: DataFrame, q: RegionQuery) -> Data
     """Score and number of points of given rectangles (id, x0, y0, x1, y1; any size): an equi-join on the cells they touch, the range as residue."""
     cells = rects.select("*", F.explode(F.sequence(cell_of(F.col("x0"), q.w), cell_of(F.col("x1") - 1, q.w))).alias("ci")).select("*", F.explode(F.sequence(cell_of(F.col("y0"), q.h), cell_of(F.col("y1") - 1, q.h))).alias("cj"))
     hit = prep.with_cells(points, q.w, q.h).join(cells, ["ci", "cj"]).where((F.col("x") >= F.col("x0")) & (F.col("x") < F.col("x1")) & (F.col("y") >= F.col("y0")) & (F.col("y") < F.col("y1")))
-    found = hit.groupBy("id").agg(q.score.column().cast("long").alias("score"), F.count(F.lit(1)).alias("n_points"))
+    found = q.score.scored(hit, "id").join(hit.groupBy("id").agg(F.count(F.lit(1)).alias("n_points")), "id")
     return rects.join(found, "id", "left").select("id", "x0", "y0", "x1", "y1", F.coalesce("score", F.lit(0)).cast("long").alias("score"), F.coalesce("n_points", F.lit(0)).alias("n_points"))
 
 
@@ -40,6 +40,14 @@ def sampled(points: DataFrame, q: RegionQuery, fraction: float, seed: int = 0, *
     return run
 
 
+def grid(points: DataFrame, q: RegionQuery, exact: list[tuple[int, int, int]] | None = None) -> RegionRun:
+    """The k best cells as an answer: disjoint, one aggregate, no search. A rectangle touches at most four cells, so under
+    a subadditive score the best cell has at least a quarter of the best rectangle's score. exact: an answer to report the ratio to."""
+    regions = grid_hotspots(points, q)
+    rows = [(r["score"], r["x0"], r["y0"]) for r in regions.orderBy("rank").collect()]
+    return RegionRun(regions, rows, {"rounds": 1} | ({"ratio": best_ratio(rows, exact)} if exact is not None else {}))
+
+
 def best_ratio(found: list[tuple[int, int, int]], exact: list[tuple[int, int, int]]) -> float:
     """Total score of an answer over that of the exact one."""
     return sum(r[0] for r in found) / max(1, sum(r[0] for r in exact))

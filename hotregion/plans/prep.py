@@ -31,7 +31,7 @@ def with_cells(points: DataFrame, w: int, h: int) -> DataFrame:
 
 def cell_stats(points: DataFrame, q: RegionQuery) -> DataFrame:
     """(ci, cj, score) of every cell that has a point."""
-    return with_cells(points, q.w, q.h).groupBy("ci", "cj").agg(q.score.column().cast("long").alias("score"))
+    return q.score.scored(with_cells(points, q.w, q.h), "ci", "cj")
 
 
 def cell_bounds(stats: DataFrame, block: str = "2x2", anchors: bool = False) -> DataFrame:
