@@ -1,11 +1,13 @@
 """The experiments, re-expressed on the given tables: sweeps over k, size, list length, data, and the tuning of tiles and trees.
 
-Each returns rows (workload, method, param, value, rounds, seconds, seconds_per_round, local_rows, vertices_avg, edges_avg, matches).
-matches: whether the answer equals that of the first method run with the same query.
+Each returns rows (workload, carrier, method, param, value, rounds, seconds, seconds_per_round, ratio, local_rows, shipped_rows,
+vertices_avg, edges_avg, offered_avg, safe, unsafe, consumed, replication, matches). ratio: seconds over those of the first method
+run with the same query; matches: whether the answer equals that method's.
 """
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable, Iterable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -19,7 +21,9 @@ from hotregion.plans.tiling import TileLayout
 from hotregion.sources.carriers import CARRIERS
 from hotregion.spec import RegionQuery
 
-SCHEMA = "workload string, method string, param string, value string, rounds int, seconds double, seconds_per_round double, local_rows long, vertices_avg double, edges_avg double, matches boolean"
+SCHEMA = """workload string, carrier string, method string, param string, value string, rounds int, seconds double, seconds_per_round double, ratio double, local_rows long,
+shipped_rows long, vertices_avg double, edges_avg double, offered_avg double, safe long, unsafe long, consumed long, replication double, matches boolean"""
+TOLD = ("shipped_rows", "vertices_avg", "edges_avg", "offered_avg", "safe", "unsafe", "consumed", "replication")
 #: Values of the sweeps.
 K_SWEEP = (50, 100, 200, 300, 400, 500)
 SIZE_SWEEP = (0.25, 0.5, 0.75, 1.0, 1.25, 1.5)
@@ -38,6 +42,7 @@ class Lab:
     def __init__(self, spark: SparkSession, sf_dir: str, carrier: str = "ev"):
         self.spark, self.carrier = spark, CARRIERS[carrier]
         self.points = self.carrier.points(spark, sf_dir).persist()
+        self.points.count()
         self.rows: list[tuple] = []
 
     def query(self, k: int, scale: float = 1.0, **more) -> RegionQuery:
@@ -46,10 +51,11 @@ class Lab:
     def compare(self, workload: str, q: RegionQuery, methods: Iterable[Method], param: str, value, points: DataFrame | None = None) -> None:
         first = None
         for label, strategy, options in methods:
+            began = time.perf_counter()
             run = find_regions(self.points if points is None else points, q, strategy, **options)
-            s = run.stats
-            first = first if first is not None else run.rows
-            self.rows.append((workload, label, param, str(value), s["rounds"], s["seconds"], s["seconds_per_round"], s["local_rows"], s.get("vertices_avg"), s.get("edges_avg"), run.rows == first))
+            s, seconds = run.stats, time.perf_counter() - began  # with the tiling, which the strategy's own clock leaves out
+            first = first or (run.rows, seconds)
+            self.rows.append((workload, self.carrier.name, label, param, str(value), s["rounds"], seconds, seconds / max(1, s["rounds"]), seconds / first[1], s["local_rows"], *(s.get(t) for t in TOLD), run.rows == first[0]))
 
     def table(self) -> DataFrame:
         self.points.unpersist()
@@ -116,7 +122,7 @@ def w8_data_growth(spark, sf_dir, k=300, fractions=FRACTIONS, carrier="sh"):
     return lab.table()
 
 
-def w9_cores(sf_dir, session: Callable[[int], SparkSession], cores=(1, 2, 4, 8), k=100, carrier="ev"):
+def w9_cores(sf_dir, session: Callable[[int], SparkSession], cores=(1, 2, 4, 8), k=100, carrier="ev") -> list[tuple]:
     """Single-round and hybrid on a fifth of the data over the number of cores; session(n) opens one with n."""
     rows = []
     for n in cores:
@@ -128,6 +134,10 @@ def w9_cores(sf_dir, session: Callable[[int], SparkSession], cores=(1, 2, 4, 8),
     return rows
 
 
+def rows_of_w9(rows: list[tuple], spark: SparkSession) -> DataFrame:
+    return spark.createDataFrame(rows, SCHEMA)
+
+
 def w10_central(spark, sf_dir, k=10, carrier="ev"):
     """The one-task search beside the others on all events."""
     lab = Lab(spark, sf_dir, carrier)
