@@ -15,11 +15,11 @@ an empty table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import Broadcast, StorageLevel
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -32,7 +32,7 @@ SHINGLE = 5
 BANDS, ROWS = 24, 4
 #: Cells of the sketch that orders shingles from rare to common (any order is right; this one prunes well).
 ORDER_BITS = 20
-#: Rows of one prefix shingle above which they are dealt by salt as well, over how many salts at most, and rows of a block of them that meets another.
+#: Rows of one prefix shingle or class above which they are dealt by salt as well, over how many salts at most, and rows of a block that meets another.
 HOT, SALTS, BLOCK = 512, 64, 256
 
 SIGNED = "doc_id long, n_shingles long, c1 long, c2 long, bands array<long>"
@@ -162,49 +162,68 @@ def _rarity(rest: DataFrame, tasks: int) -> np.ndarray:
     return out
 
 
+class Frequent:
+    """Join keys that may be frequent, by a bitmap (at most 32 MB) that says the same of both sides: one side's rows are dealt
+    by salt, the other's (few, one for a key) go to every salt. Other keys have salt 0."""
+
+    def __init__(self, keys: DataFrame, column: str, tasks: int):
+        self.column, self.salts = column, min(SALTS, tasks)
+        self.bits = sketch.width_for(keys.count())
+        self.sent = keys.sparkSession.sparkContext.broadcast(sketch.id_filter(keys, column, self.bits, tasks))
+
+    def _marked(self, rows: DataFrame, name: str, kind: str, value: Callable[[pa.RecordBatch, np.ndarray], np.ndarray]) -> DataFrame:
+        sent, bits, place = self.sent, self.bits, rows.columns.index(self.column)
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            bitmap = np.frombuffer(sent.value, np.uint8)
+            for b in batches:
+                often = sketch.maybe_in(b.column(place).to_numpy(zero_copy_only=False), bitmap, bits)
+                yield b.append_column(name, pa.array(value(b, often)))
+
+        return rows.mapInArrow(run, ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in rows.schema) + f", {name} {kind}")
+
+    def dealt(self, rows: DataFrame, by: str) -> DataFrame:
+        """rows with a salt, by a hash of a column (null: 0)."""
+        place, salts = rows.columns.index(by), np.uint64(self.salts)
+
+        def salt(b: pa.RecordBatch, often: np.ndarray) -> np.ndarray:
+            own = b.column(place).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
+            return np.where(often, (mix(own) % salts).astype(np.int64), 0)
+
+        return self._marked(rows, "salt", "long", salt)
+
+    def everywhere(self, rows: DataFrame) -> DataFrame:
+        flagged = self._marked(rows, "often", "boolean", lambda b, often: often)
+        upto = F.when(F.col("often"), F.lit(self.salts - 1)).otherwise(F.lit(0)).cast("long")
+        return flagged.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), upto))).drop("often")
+
+
 def remaining_pairs(rest: DataFrame, threshold: int, tasks: int, staged: Staged) -> DataFrame:
     """Every pair (a, b) of different components among sets (doc_id, component, shingles) that may reach the threshold.
 
     Prefix and positional filters: both are exact for any one order of shingles. Cells counted once hold no shared shingle.
     Rows of a frequent shingle are dealt by salt, then in blocks of which two meet in a task, so that no task has them all.
-    A bitmap (at most 32 MB) tells which shingles may be frequent, the same for both sides of the join.
     """
-    context = rest.sparkSession.sparkContext
-    sent = context.broadcast(_rarity(rest, tasks).tobytes())
-    salts = min(SALTS, tasks)
+    sent = rest.sparkSession.sparkContext.broadcast(_rarity(rest, tasks).tobytes())
 
-    def prefixes(frequent: Broadcast | None = None, bits: int = 0):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            common = np.frombuffer(sent.value, np.uint8)
-            for b in batches:
-                out = [[np.zeros(0, np.int64)] for _ in range(5)]
-                for doc, comp, shingles in zip(b.column("doc_id").to_pylist(), b.column("component").to_pylist(), b.column("shingles")):
-                    h = shingles.values.to_numpy(zero_copy_only=False)
-                    seen = common[(h.view(np.uint64) >> np.uint64(64 - ORDER_BITS)).astype(np.int64)]
-                    n = len(h)
-                    order = np.lexsort((h, seen))[: n - -(-threshold * n // 100) + 1]
-                    at = np.flatnonzero(seen[order] > 1)
-                    for o, v in zip(out, (h[order[at]], np.full(len(at), doc), np.full(len(at), comp), np.full(len(at), n), at)):
-                        o.append(v)
-                h, doc, *others = (np.concatenate(o).astype(np.int64) for o in out)
-                salt = np.zeros(len(h), np.int64)
-                if frequent is not None:
-                    salt = np.where(sketch.maybe_in(h, np.frombuffer(frequent.value, np.uint8), bits), (mix(doc.view(np.uint64)) % np.uint64(salts)).astype(np.int64), 0)
-                yield pa.RecordBatch.from_arrays([pa.array(o) for o in (h, doc, *others, salt)], names=["h", "doc", "component", "n", "pos", "salt"])
-
-        return rest.mapInArrow(run, "h long, doc long, component long, n long, pos long, salt long")
-
-    counts = staged.write(prefixes().groupBy("h").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("c")).where("lo < hi").select("h", "c"))
-    hot = counts.where(F.col("c") > HOT)
-    bits = sketch.width_for(hot.count())
-    frequent = context.broadcast(sketch.id_filter(hot, "h", bits, tasks))
-
-    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common = np.frombuffer(sent.value, np.uint8)
         for b in batches:
-            yield b.append_column("spread", pa.array(sketch.maybe_in(b.column("h").to_numpy(zero_copy_only=False), np.frombuffer(frequent.value, np.uint8), bits)))
-
-    everywhere = F.explode(F.sequence(F.lit(0).cast("long"), F.when(F.col("spread"), F.lit(salts - 1)).otherwise(F.lit(0)).cast("long")))
-    rows = prefixes(frequent, bits).join(counts.mapInArrow(spread, "h long, c long, spread boolean").select("h", "c", everywhere.alias("salt")), ["h", "salt"])
+            out = [[np.zeros(0, np.int64)] for _ in range(5)]
+            for doc, comp, shingles in zip(b.column("doc_id").to_pylist(), b.column("component").to_pylist(), b.column("shingles")):
+                h = shingles.values.to_numpy(zero_copy_only=False)
+                seen = common[(h.view(np.uint64) >> np.uint64(64 - ORDER_BITS)).astype(np.int64)]
+                n = len(h)
+                order = np.lexsort((h, seen))[: n - -(-threshold * n // 100) + 1]
+                at = np.flatnonzero(seen[order] > 1)
+                for o, v in zip(out, (h[order[at]], np.full(len(at), doc), np.full(len(at), comp), np.full(len(at), n), at)):
+                    o.append(v)
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(o).astype(np.int64)) for o in out], names=["h", "doc", "component", "n", "pos"])
+
+    rows = rest.mapInArrow(prefixes, "h long, doc long, component long, n long, pos long")
+    counts = staged.write(rows.groupBy("h").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("c")).where("lo < hi").select("h", "c"))
+    hot = Frequent(counts.where(F.col("c") > HOT), "h", tasks)
+    rows = hot.dealt(rows, "doc").join(hot.everywhere(counts), ["h", "salt"])
     blocks = F.ceil(F.col("c") / BLOCK).cast("long")
     rows = rows.withColumn("block", F.pmod(F.xxhash64("doc"), blocks)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)))
     rows = rows.select("h", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "block", "doc", "component", "n", "pos")
@@ -227,8 +246,8 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     staged = Staged(spark, "near")
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
     signed = staged.write(sign(docs))
-    classes = signed.where("n_shingles > 0 and doc_id is not null").groupBy("c1", "c2").agg(F.min("doc_id").alias("rep"))
-    classes = classes.groupBy("rep").agg(F.min(F.struct("c1", "c2")).alias("c")).select("c.c1", "c.c2", "rep")  # one for a doc_id
+    classes = signed.where("n_shingles > 0 and doc_id is not null").groupBy("c1", "c2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"))
+    classes = classes.groupBy("rep").agg(F.min(F.struct("c1", "c2", "rows")).alias("c")).select("c.c1", "c.c2", "rep", "c.rows")  # one for a doc_id
     reps = signed.join(classes.select(F.col("rep").alias("doc_id"), "c1", "c2"), ["doc_id", "c1", "c2"], "left_semi")
     banded = reps.select(F.col("doc_id").alias("doc"), F.col("n_shingles").alias("n"), F.explode("bands").alias("key"))
     # two rows of one doc_id are one member
@@ -251,7 +270,9 @@ def near_duplicates(docs: DataFrame, threshold: int = 85) -> DataFrame:
     for kept in (members, sets):
         kept.unpersist()
     of_class = classes.join(component, F.col("rep") == F.col("node"), "left").select("c1", "c2", F.coalesce("component", "rep").alias("found"))
-    out = signed.select("doc_id", "n_shingles", "c1", "c2").join(of_class, ["c1", "c2"], "left")
+    # a class of many copies is dealt over several tasks
+    large = Frequent(classes.where(F.col("rows") > HOT), "c1", tasks)
+    out = large.dealt(signed.select("doc_id", "n_shingles", "c1", "c2"), "doc_id").join(large.everywhere(of_class), ["c1", "c2", "salt"], "left")
     own = F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.coalesce("found", "doc_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", "n_shingles", own.alias("component_id"), F.coalesce(own == F.col("doc_id"), F.lit(True)).alias("kept"))
 
