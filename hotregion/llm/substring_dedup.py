@@ -8,6 +8,7 @@ passage sends one row from each task, however many documents share it), then ove
 
 Defined results: null, empty or short texts lose nothing; rows with a null doc_id neither remove nor lose words; rows
 repeating a doc_id stand at the same place, so neither is earlier than the other; an empty table gives an empty result.
+dedupe with texts raises ValueError where a column has the name of a result's; cut_texts takes columns of any names.
 """
 
 from __future__ import annotations
@@ -216,3 +217,18 @@ def dedupe(docs: DataFrame, size: int = WINDOW, texts: bool = False) -> DataFram
 
     cut = raw.where("doc_id is not null").mapInArrow(affected, raw.schema).join(starts, "doc_id", "left").select("doc_id", "text", *more, "starts")
     return raw.mapInArrow(whole, schema).unionByName(cut.mapInArrow(run, schema))
+
+
+def cut_texts(docs: DataFrame, length: str | None = None, size: int = WINDOW) -> DataFrame:
+    """docs with their texts cut as by dedupe, all columns as they were; length names a column that holds the text's length, which follows."""
+    others = {c: f"c{n}" for n, c in enumerate(docs.columns) if c not in ("doc_id", "text")}
+    cut = dedupe(docs.select("doc_id", "text", *(F.col(f"`{c}`").alias(n) for c, n in others.items())), size, texts=True)
+    kinds = {f.name: f.dataType for f in docs.schema}
+
+    def back(c: str) -> F.Column:
+        own = F.col(others.get(c, c))
+        if c == length:
+            own = F.when(F.col("n_removed") > 0, F.length("text")).otherwise(own)
+        return own.cast(kinds[c]).alias(c)
+
+    return cut.select(*(back(c) for c in docs.columns))

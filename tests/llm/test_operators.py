@@ -143,6 +143,17 @@ def test_substring_dedup(docs, empty):
     assert set(whole.columns) == {"doc_id", "n_words", "n_removed", "kept_sha256", "text", "lang"} and whole.count() == len(corpus())
 
 
+def test_cut_texts_keeps_columns(spark):
+    passage = " ".join(f"p{i}" for i in range(60))
+    rows = [(1, f"a {passage} b", 9, "x"), (2, f"c  {passage}", 8, None), (3, None, None, "y"), (None, passage, 7, "z")]
+    table = spark.createDataFrame(rows, "doc_id int, text string, n_chars int, starts string").withColumns({"n_words": F.lit(5), "n_removed": F.lit("own"), "a b": F.array("starts")})
+    got = {r.doc_id: r for r in substring_dedup.cut_texts(table, "n_chars").collect()}
+    assert substring_dedup.cut_texts(table).schema.simpleString() == table.schema.simpleString()
+    assert (got[1].text, got[1].n_chars, got[1].starts) == (rows[0][1], 9, "x") and (got[2].text, got[2].n_chars, got[2].n_removed) == ("c", 1, "own")
+    assert (got[3].text, got[3].n_chars, got[None].text) == (None, None, passage)
+    assert substring_dedup.cut_texts(table.limit(0)).count() == 0
+
+
 def encoded(name, texts):
     from hotregion import _tokenizer_assets
     from tokenizers import Tokenizer
@@ -462,18 +473,91 @@ def test_long_chains_have_levels(spark):
     assert {r.call_id: r.level for r in got} == {f"c{i}": i for i in range(n)}
 
 
-def test_pipeline(spark):
+def hard_documents(spark):
+    """The documents of the small table with nulls, empty and long texts, repeated rows and columns of clashing names."""
+    table = spark.read.parquet(f"{DATA}/documents.parquet")
+    long = " ".join(f"long{i}" for i in range(30_000))
+    more = [(10**6 + n, t, None, "s", 3) for n, t in enumerate([None, "", "  ", "one", long, long, long + " end", "a <|endoftext|> b"])] + [(None, "nobody's", "en", None, None), (10**6, None, None, "s", 3)]
+    extra = spark.createDataFrame(more, "doc_id long, text string, lang string, source string, n_chars long").select(*(F.col(f.name).cast(f.dataType) for f in table.schema))
+    return table.unionByName(extra).withColumns({c: F.lit(c) for c in ("starts", "words", "copies", "row", "at", "n_removed", "score", "kept")})
+
+
+@pytest.mark.parametrize("kind", ["given", "hard"])
+def test_pipeline(spark, kind):
     import corpus_pipeline
 
-    table = spark.read.parquet(f"{DATA}/documents.parquet")
+    table = hard_documents(spark) if kind == "hard" else spark.read.parquet(f"{DATA}/documents.parquet")
     docs, counts = table, []
     staged = Staged(spark, "test")
     for name, stage in corpus_pipeline.STAGES:
-        docs = staged.write(stage(spark, docs, DATA))
+        before, docs = docs, staged.write(stage(spark, docs, DATA))
         counts.append(docs.count())
-        assert name == "packing" or docs.schema.simpleString() == table.schema.simpleString()
+        if name != "packing":
+            assert docs.schema.simpleString() == table.schema.simpleString(), name
+            assert docs.join(before, "doc_id", "left_anti").where("doc_id is not null").isEmpty()
+            assert kind == "given" or docs.where("starts <> 'starts' or kept <> 'kept' or row <> 'row'").isEmpty()
+        last = before
     assert counts[0] >= counts[1] >= counts[2] >= counts[3] > 0
-    assert docs.agg(F.count_distinct("doc_id")).first()[0] == counts[3]
+    assert docs.agg(F.count_distinct("doc_id")).first()[0] == last.agg(F.count_distinct("doc_id")).first()[0]
+
+
+def test_pipeline_on_an_empty_table(spark):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{DATA}/documents.parquet").limit(0)
+    for _, stage in corpus_pipeline.STAGES:
+        docs = stage(spark, docs, DATA)
+        assert docs.count() == 0
+        docs = spark.createDataFrame([], docs.schema)
+
+
+def test_pipeline_stages_by_brute_force(spark):
+    """run() against its stages done one after another in plain Python, where they can be: what is rejected, linked and cut."""
+    import corpus_pipeline
+
+    table = spark.read.parquet(f"{DATA}/documents.parquet")
+    labels = spark.read.parquet(f"{DATA}/labels.parquet")
+    machine = toxicity.train_split(table, labels)
+    scores = {r.doc_id: r.score for r in toxicity.score(table, machine).collect()}
+    texts = {r.doc_id: r.text or "" for r in table.collect() if scores[r.doc_id] < 0.7}
+    sets = {i: shingles(t) for i, t in texts.items()}
+    up = {i: i for i in sets}
+    find = lambda i: i if up[i] == i else find(up[i])
+    for a, b in itertools.combinations(sorted(sets), 2):
+        if sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+            x, y = find(a), find(b)
+            up[max(x, y)] = min(x, y)
+    seen, cut = set(), {}
+    for i in sorted(i for i in texts if find(i) == i):
+        w, gone = WORD.findall(texts[i]), set()
+        for a in range(len(w) - 19):
+            key = tuple(w[a : a + 20])
+            gone |= set(range(a, a + 20)) if key in seen else set()
+            seen.add(key)
+        cut[i] = " ".join(x for n, x in enumerate(w) if n not in gone) if gone else texts[i]
+    got = corpus_pipeline.run(spark, DATA).collect()
+    ids = dict(zip(cut, encoded(tokens.BYTE_BPE, list(cut.values()))))
+    per = {}
+    for r in got:
+        per.setdefault(r.doc_id, []).append(r)
+    assert set(per) <= set(cut) and len(per) > 0.8 * len(cut)  # mixing thins the low domain
+    for i, own in per.items():
+        assert [t for r in sorted(own, key=lambda r: r.start) for t in r.ids] == [*ids[i], 0], i
+
+
+def test_toxicity_scores_pair_by_pair(spark):
+    """Scores as the definition has them: intercept, weights and a product for every pair of terms."""
+    table = spark.read.parquet(f"{DATA}/documents.parquet").limit(60)
+    machine = toxicity.train_split(spark.read.parquet(f"{DATA}/documents.parquet"), spark.read.parquet(f"{DATA}/labels.parquet"))
+    got = {r.doc_id: r.score for r in toxicity.score(table, machine).collect()}
+    for r in table.collect():
+        data = np.frombuffer((r.text or "").encode(), np.uint8)
+        if len(data) > 1500:
+            continue
+        columns, _ = toxicity.terms(data, np.array([0, len(data)]))
+        v = machine.vector[:, columns].astype(float)
+        margin = machine.bias + machine.weight[columns].astype(float).sum() + sum(float(v[:, i] @ v[:, j]) for i in range(len(columns)) for j in range(i))
+        assert math.isclose(got[r.doc_id], 1 / (1 + math.exp(-margin)), rel_tol=1e-4, abs_tol=1e-6)
 
 
 def test_pipeline_near_copies(spark):
