@@ -10,9 +10,11 @@ from hotregion.functions.geometry import interleave, overlap_area
 from hotregion.functions.overlap import Allowed, Disjoint, Penalised, UpTo
 from hotregion.functions.scoring import Count, Coverage, Distinct, Max, Saturating, Sum, UserScore, check_monotone
 from hotregion.plans.cell_ledger import UNKNOWN, CellLedger
+from hotregion.plans.graph_merge import build_graph, merge_graphs
 from hotregion.plans.ledger import DROPPED, SAFE, UNSAFE, Ledger, merged
 from hotregion.plans.local_search import Accepted, TileSearch
 from hotregion.plans.merge import Ranked, merge_ranked, settled
+from hotregion.plans.strategies import _continuum
 from hotregion.plans.workers import LIST, foreign_cells, listed
 from hotregion.spec import RegionQuery
 
@@ -150,6 +152,56 @@ def test_cell_ledgers(seed, around, score):
     assert all(e.state == SAFE for e in root.entries) and got == [k for k in answer if floor is None or k <= floor]
 
 
+@pytest.mark.parametrize("seed", range(25))
+def test_graph_merge_is_the_ledgers(seed):
+    """Explicit graphs of four tiles, merged two by two, hold the same regions safe as ledgers that are offered the union again, and as greedy."""
+    x, y, w, cat = points(seed + 500, 60)
+    at = sorted({(a, b): n for n, (a, b) in enumerate(zip(x.tolist(), y.tolist()))}.values())
+    x, y, w, cat = x[at], y[at], w[at], cat[at]
+    q = RegionQuery(10, 7, 1000)
+    answer = [(-s, a, b) for s, a, b in brute(x, y, w, cat, q)]
+    lists, graphs = [], []
+    for i, j in ((0, 0), (0, 1), (1, 0), (1, 1)):
+        box = (-1000 + 1000 * i, -1050 + 1050 * j, 1000 * i, 1050 * j)
+        ledger = Ledger(q, lambda a, b, box=box: box[0] <= a * 10 < box[2] and box[1] <= b * 7 < box[3])
+        for s, a, b in TileSearch(x, y, w, cat, q, box).ranked(ledger.safe):
+            ledger.offer(s, a, b)
+        own = [(e.score, e.x, e.y, e.cells) for e in ledger.entries]
+        lists.append(own)
+        graphs.append(build_graph(own, q))
+        assert {(-e.score, e.x, e.y) for e in ledger.entries if e.state == SAFE} <= graphs[-1].safe <= set(answer)
+    left = lambda a, b: a < 0
+    halves = [merge_graphs(graphs[0], graphs[1], q, left, 1000), merge_graphs(graphs[2], graphs[3], q, lambda a, b: a >= 0, 1000)]
+    assert all(h.edges() >= len(h.waits) for h in halves)
+    ask = 1 + seed % 6
+    root = merge_graphs(*halves, q, lambda a, b: True, ask)
+    again, _ = merged(lists, q, lambda a, b: True, ask, None)
+    assert not root.waits and sorted(root.safe) == [(-e.score, e.x, e.y) for e in again.entries] == answer[:ask]
+
+
+@pytest.mark.parametrize("seed", range(10))
+def test_continuum_is_greedy_over_all_positions(seed):
+    """Against candidates at every position where a rectangle's edge meets a point or an accepted rectangle."""
+    x, y, w, cat = points(seed + 300, 14)
+    q = RegionQuery(10, 7, 4, universe="continuum")
+    accepted, want = [], []
+    for _ in range(q.k):
+        xs = {*x.tolist(), *(a - q.w for _, a, _ in accepted), *(a + q.w for _, a, _ in accepted)}
+        ys = {*y.tolist(), *(b - q.h for _, _, b in accepted), *(b + q.h for _, _, b in accepted)}
+        found = []
+        for a in xs:
+            for b in ys:
+                inside = (x >= a) & (x < a + q.w) & (y >= b) & (y < b + q.h)
+                if inside.any() and not any(abs(a - c) < q.w and abs(b - d) < q.h for _, c, d in accepted):
+                    found.append((-int(w[inside].sum()), a, b))
+        if not found or min(found)[0] == 0:
+            break
+        accepted.append(min(found))
+        want.append(-min(found)[0])
+    got = [s for s, _, _ in islice(_continuum(TileSearch(x, y, w, cat, q), q), q.k)]
+    assert got[: len(want)] == want
+
+
 @pytest.mark.parametrize("seed", range(40))
 def test_ranked_lists_merge_in_any_order(seed):
     rng = np.random.default_rng(seed)
