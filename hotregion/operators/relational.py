@@ -370,6 +370,46 @@ def dq_conditionals(spark, sf_dir):
     return d.join(label, "doc_id", "left").select("doc_id", kind.alias("label"), F.coalesce(F.nullif(F.col("toxic"), F.lit(0)), F.lit(-1)).alias("toxic"), F.col("n_chars").bitwiseAND(F.lit(255).cast("long")).alias("low"), F.abs(F.col("n_chars") - 1000).alias("off"))
 
 
+TYPE_MAPS = f"(select floor(x / 21600.0)::bigint as ci, cat, count(*) as n, sum(w)::bigint as w from ({EVENT_SQL}) e group by 1, 2)"
+
+
+@entry(f"select ci, array_to_string(list_sort(list(cat || '=' || (n * 1000 + w))), ' ') as kinds from {TYPE_MAPS} t where n >= 3 group by ci")
+def type_map_functions(spark, sf_dir):
+    """Per time slot, maps of counts and of weights by type, joined key by key and filtered."""
+    own = event_records(spark, sf_dir).groupBy(cell_of(F.col("x"), 21600).alias("ci"), "cat").agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("w"))
+    pairs = lambda c: F.map_from_entries(F.collect_list(F.struct("cat", c)))
+    maps = own.groupBy("ci").agg(pairs("n").alias("counts"), pairs("w").alias("weights"))  # a handful of types a slot
+    both = F.map_zip_with(F.map_filter("counts", lambda k, v: v >= 3), "weights", lambda k, n, w: n * 1000 + w)
+    kept = F.map_filter(both, lambda k, v: v.isNotNull())
+    text = F.array_join(F.array_sort(F.transform(F.map_entries(kept), lambda e: F.concat_ws("=", e["key"], e["value"].cast("string")))), " ")
+    return maps.select("ci", text.alias("kinds")).where("kinds <> ''")
+
+
+@entry(f"""with a as (select {CELL}, count(*) as n from ({EVENT_SQL}) e where cat = 'click' group by 1, 2), b as (select {CELL}, count(*) as n from ({EVENT_SQL}) e where cat = 'view' group by 1, 2)
+select coalesce(a.ci, b.ci) as ci, coalesce(a.cj, b.cj) as cj, coalesce(a.n, 0) - coalesce(b.n, 0) as lead from a full outer join b on a.ci = b.ci and a.cj = b.cj""")
+def cogrouped_types(spark, sf_dir):
+    """Clicks less views of each cell, both sides of a cell in one grouped call."""
+    import pandas as pd
+
+    e = prep.with_cells(event_records(spark, sf_dir), EV.w, EV.h)
+    count = lambda kind: e.where(F.col("cat") == kind).groupBy("ci", "cj").agg(F.count(F.lit(1)).alias("n"))
+
+    def lead(key, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"ci": [key[0]], "cj": [key[1]], "lead": [int(a.n.sum()) - int(b.n.sum())]})
+
+    return count("click").groupBy("ci", "cj").cogroup(count("view").groupBy("ci", "cj")).applyInPandas(lead, "ci long, cj long, lead long")
+
+
+@entry(None)
+def approximate_users(spark, sf_dir):
+    """Users of each time slot within five per cent, and a stratified sample's size by type, for planning."""
+    e = event_records(spark, sf_dir)
+    kinds = [r[0] for r in e.select("cat").distinct().limit(50).collect()]
+    slots = e.groupBy(cell_of(F.col("x"), 21600).alias("ci")).agg(F.approx_count_distinct("user_id", 0.05).alias("users"))
+    sample = e.sampleBy("cat", {k: 0.1 for k in kinds if k is not None}, seed=1).agg(F.count(F.lit(1)).alias("sampled"))
+    return slots.withColumn("sampled", F.lit(sample.first()[0]))
+
+
 # --- event-time windows in batch (their streaming forms are in hotregion.streaming)
 
 

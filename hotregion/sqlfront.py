@@ -42,6 +42,17 @@ class TileRegions:
             yield self.tile, n, a, b, s
 
 
+@udtf(returnType="tile_x long, tile_y long, is_halo boolean")
+class HaloCopies:
+    """The tiles (of wp x hp, from the origin) that need a point for rectangles of w x h: halo_copies(x, y, wp, hp, w, h), by LATERAL."""
+
+    def eval(self, x: int, y: int, wp: int, hp: int, w: int, h: int):
+        i, j = x // wp, y // hp
+        for a in (0, 1) if x - i * wp < w else (0,):
+            for b in (0, 1) if y - j * hp < h else (0,):
+                yield i - a, j - b, bool(a or b)
+
+
 @pandas_udf("long")
 def rect_overlap_area(ax: pd.Series, ay: pd.Series, bx: pd.Series, by: pd.Series, w: pd.Series, h: pd.Series) -> pd.Series:
     """Area that two w x h rectangles share."""
@@ -52,6 +63,7 @@ def register(spark: SparkSession, sf_dir: str | None = None) -> None:
     """Register the functions, and with a data folder the point views (ev_points and so on)."""
     ship(spark)
     spark.udtf.register("hot_tile_regions", TileRegions)
+    spark.udtf.register("halo_copies", HaloCopies)
     spark.udf.register("rect_overlap_area", rect_overlap_area)
     for name, carrier in CARRIERS.items() if sf_dir else ():
         carrier.points(spark, sf_dir).createOrReplaceTempView(f"{name}_points")

@@ -133,6 +133,25 @@ def test_files_and_sql(spark, tmp_path):
     assert spark.sql("select rect_overlap_area(0, 0, 1, 1, 2, 2) as a from found limit 1").first().a == 1
 
 
+def test_bucketed_tables_and_halo_function(spark, tmp_path):
+    """A table bucketed by tile is grouped by tile without a shuffle; the SQL function's copies are those of replicate."""
+    from hotregion import sqlfront
+    from hotregion.plans.tiling import replicate
+    from hotregion.sources import files
+
+    df, layout = files.grid_points(spark, 400, 20), TileLayout(4, 4).over(files.grid_points(spark, 400, 20))
+    spark.sql(f"create database if not exists stored location 'file://{tmp_path}/warehouse'")
+    files.save_bucketed(df, "stored.tiles", layout, 4)
+    plan = spark.table("stored.tiles").groupBy("tile_id").agg(F.sum("w").alias("w"))
+    assert "Exchange" not in plan._jdf.queryExecution().executedPlan().toString() and plan.agg(F.sum("w")).first() == df.agg(F.sum("w")).first()
+    spark.sql("drop database stored cascade")
+    sqlfront.register(spark)
+    df.createOrReplaceTempView("lattice")
+    own = spark.sql("select tile_x, tile_y, is_halo, x, y from lattice, lateral halo_copies(x, y, 4L, 4L, 2L, 1L)")
+    want = replicate(df, layout, 2, 1).select("ti", "tj", "is_halo", "x", "y")
+    assert sorted(map(tuple, own.collect())) == sorted(map(tuple, want.collect()))
+
+
 @pytest.fixture(scope="module")
 def event_files(spark, tmp_path_factory):
     """The events in three files by time, the second with some rows of the first again."""
