@@ -13,6 +13,7 @@ gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -20,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hotregion.llm.shared import as_bytes, ship
+from hotregion.llm.shared import Staged, as_bytes, ship
 from hotregion.llm.words import BYTE_BASE, Words, buffers, chunks, mix, rolling
 
 BITS = 18
@@ -29,7 +30,7 @@ HEADS = (3, 4, 5, 6, 7, 8)
 CLOSING = np.zeros(256, bool)
 CLOSING[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
 #: Bound on the labelled rows that the machine is fitted on: this many of each class.
-MOST = 3000
+MOST = 4000
 EPOCHS, BATCH, RATE, RIDGE = 60, 512, 0.1, 1e-4
 #: A term is used if the likelihood-ratio statistic of its presence against the label is at least this.
 TELLING = 16.0
@@ -95,19 +96,25 @@ def blocks(bounds: np.ndarray, size: int = 250) -> Iterator[tuple[int, int]]:
         yield a, min(a + size, len(bounds) - 1)
 
 
-def telling(columns: np.ndarray, bounds: np.ndarray, label: np.ndarray) -> np.ndarray:
-    """Likelihood-ratio statistic of each column's presence in a document against the document's label."""
-    seen = np.zeros((2, 1 << BITS))
+def presence(columns: np.ndarray, bounds: np.ndarray, label: np.ndarray) -> np.ndarray:
+    """In how many documents of label 0 and 1 each column stands."""
+    seen = np.zeros((2, 1 << BITS), np.int64)
     for a, b in blocks(bounds):
         doc = np.repeat(np.arange(a, b), np.diff(bounds[a : b + 1]))
         once = np.unique(doc << BITS | columns[bounds[a] : bounds[b]])
         doc, column = once >> BITS, once & (1 << BITS) - 1
         for t in (0, 1):
             seen[t] += np.bincount(column[label[doc] == t], minlength=1 << BITS)
-    size = np.array([[(1 - label).sum()], [label.sum()]])
-    total, share = seen.sum(axis=0), size / len(label)
-    out = np.zeros(1 << BITS)
-    for part, whole in ((seen, total), (size - seen, len(label) - total)):
+    return seen
+
+
+def telling(seen: np.ndarray, documents: np.ndarray) -> np.ndarray:
+    """Likelihood-ratio statistic of each column's presence in a document against the document's label, from counts of each label's documents."""
+    size = documents[:, None].astype(float)
+    every = documents.sum()
+    total, share = seen.sum(axis=0), size / every
+    out = np.zeros(seen.shape[1])
+    for part, whole in ((seen, total), (size - seen, every - total)):
         with np.errstate(divide="ignore", invalid="ignore"):
             out += 2 * np.nan_to_num(part * np.log(part / (share * whole)), nan=0, posinf=0, neginf=0).sum(axis=0)
     return out
@@ -116,7 +123,7 @@ def telling(columns: np.ndarray, bounds: np.ndarray, label: np.ndarray) -> np.nd
 def fit(columns: np.ndarray, bounds: np.ndarray, label: np.ndarray, prior: float, seed: int = 7) -> Machine:
     """AdaGrad on logistic loss over sampled rows; prior is the share of label 1 among all labelled rows."""
     rng = np.random.default_rng(seed)
-    good = telling(columns, bounds, label) >= TELLING
+    good = telling(presence(columns, bounds, label), np.array([(1 - label).sum(), label.sum()])) >= TELLING
     parts, sizes = [], [0]
     for a, b in blocks(bounds):
         own = columns[bounds[a] : bounds[b]]
@@ -176,9 +183,35 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST) -> Machine | Non
                 columns, bounds = terms(data, offsets)
                 yield pa.RecordBatch.from_arrays([rows.column("toxic"), rows.column("doc_id"), pa.array([columns[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:])], pa.binary())], names=["toxic", "doc_id", "terms"])
 
-    got = texts.mapInArrow(run, "toxic int, doc_id long, terms binary").toArrow().combine_chunks()
-    if not got.num_rows:
+    schema = "toxic int, doc_id long, terms binary"
+    staged = Staged(docs.sparkSession, "toxic").write(texts.mapInArrow(run, schema))
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen, documents = np.zeros((2, 1 << BITS), np.int64), np.zeros(2, np.int64)
+        for batch in batches:
+            label = batch.column("toxic").to_numpy(zero_copy_only=False).astype(np.int64)
+            data, offsets = buffers(batch.column("terms"))
+            seen += presence(data[offsets[0] : offsets[-1]].view(np.int32), (offsets - offsets[0]).astype(np.int64) // 4, label)
+            documents += np.bincount(label, minlength=2)
+        if documents.any():
+            yield pa.RecordBatch.from_arrays([pa.array([zlib.compress(seen.tobytes(), 1)], pa.binary()), pa.array([documents.tobytes()], pa.binary())], names=["seen", "documents"])
+
+    seen, documents = np.zeros((2, 1 << BITS), np.int64), np.zeros(2, np.int64)
+    for packed, n in staged.mapInArrow(counted, "seen binary, documents binary").toLocalIterator():  # a row from each task, one at a time
+        seen += np.frombuffer(zlib.decompress(packed), np.int64).reshape(2, -1)
+        documents += np.frombuffer(n, np.int64)
+    if not documents.any():
         return None
+    # only telling terms reach the driver, so long texts send little
+    sent = docs.sparkSession.sparkContext.broadcast(np.packbits(telling(seen, documents) >= TELLING))
+
+    def told(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        good = np.unpackbits(sent.value).astype(bool)
+        for batch in batches:
+            kept = [t[good[t]].tobytes() for t in (np.frombuffer(x, np.int32) for x in batch.column("terms").to_pylist())]
+            yield batch.set_column(2, "terms", pa.array(kept, pa.binary()))
+
+    got = staged.mapInArrow(told, schema).toArrow().combine_chunks()
     got = got.sort_by([("doc_id", "ascending"), ("toxic", "ascending")])
     data, offsets = buffers(got["terms"].combine_chunks())
     bounds = (offsets - offsets[0]).astype(np.int64) // 4
