@@ -27,8 +27,8 @@ from hotregion.llm.native_text import let, occurrences, word_array
 from hotregion.llm.shared import Staged
 
 LEVELS = 24
-#: Steps at most (a safeguard), the relative error that ends them, and after how many steps without a gain they end as well.
-STEPS, CLOSE, PATIENCE = 400, 1e-4, 20
+#: Steps at most (a safeguard), the relative error that ends them, and after how many steps that gain less than a share they end as well.
+STEPS, CLOSE, PATIENCE, GAIN = 400, 1e-4, 10, 1e-4
 #: Steps between two tables of rates; none is replayed more often in the fit.
 REPLAYED = 16
 
@@ -159,9 +159,11 @@ def fit_rates(mass: DataFrame, domains: list[str], weights: list[float], budget:
         got = [float(x or 0) for x in now.agg(*(F.sum(F.col("tokens") * F.col("p")[i] * r) for r in (F.col("s.r"), ahead) for i in range(k))).first()]
         fitted.reached = got[:k]
         squares = sum(e * e for e in errors(got[:k]))
-        since = 0 if squares < best * (1 - 1e-6) else since + 1
-        best = min(best, squares)
-        if fitted.off() < CLOSE or since > PATIENCE:
+        if squares < best * (1 - GAIN):
+            best, since = squares, 0
+        else:
+            since += 1
+        if fitted.off() < CLOSE or since >= PATIENCE:
             break
         if squares > last:  # no momentum from here
             after, beta, got[k:] = 1.0, 0.0, got[:k]
