@@ -171,29 +171,29 @@ class Frequent:
         self.bits = sketch.width_for(keys.count())
         self.sent = keys.sparkSession.sparkContext.broadcast(sketch.id_filter(keys, column, self.bits, tasks))
 
-    def _marked(self, rows: DataFrame, name: str, kind: str, value: Callable[[pa.RecordBatch, np.ndarray], np.ndarray]) -> DataFrame:
-        sent, bits, place = self.sent, self.bits, rows.columns.index(self.column)
+    def often(self, keys: np.ndarray) -> np.ndarray:
+        return sketch.maybe_in(keys, np.frombuffer(self.sent.value, np.uint8), self.bits)
 
+    def salt(self, keys: np.ndarray, by: np.ndarray) -> np.ndarray:
+        """Salts of rows with these keys, by a hash of other numbers; for use in a task that makes the rows, so that it needs no second worker."""
+        return np.where(self.often(keys), (mix(by.astype(np.int64).view(np.uint64)) % np.uint64(self.salts)).astype(np.int64), 0)
+
+    def _marked(self, rows: DataFrame, name: str, kind: str, value: Callable[[pa.RecordBatch], np.ndarray]) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            bitmap = np.frombuffer(sent.value, np.uint8)
             for b in batches:
-                often = sketch.maybe_in(b.column(place).to_numpy(zero_copy_only=False), bitmap, bits)
-                yield b.append_column(name, pa.array(value(b, often)))
+                yield b.append_column(name, pa.array(value(b)))
 
         return rows.mapInArrow(run, ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in rows.schema) + f", {name} {kind}")
 
     def dealt(self, rows: DataFrame, by: str) -> DataFrame:
         """rows with a salt, by a hash of a column (null: 0)."""
-        place, salts = rows.columns.index(by), np.uint64(self.salts)
-
-        def salt(b: pa.RecordBatch, often: np.ndarray) -> np.ndarray:
-            own = b.column(place).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
-            return np.where(often, (mix(own) % salts).astype(np.int64), 0)
-
-        return self._marked(rows, "salt", "long", salt)
+        key, place = rows.columns.index(self.column), rows.columns.index(by)
+        numbers = lambda b, n: b.column(n).fill_null(0).to_numpy(zero_copy_only=False)
+        return self._marked(rows, "salt", "long", lambda b: self.salt(numbers(b, key), numbers(b, place)))
 
     def everywhere(self, rows: DataFrame) -> DataFrame:
-        flagged = self._marked(rows, "often", "boolean", lambda b, often: often)
+        key = rows.columns.index(self.column)
+        flagged = self._marked(rows, "often", "boolean", lambda b: self.often(b.column(key).to_numpy(zero_copy_only=False)))
         upto = F.when(F.col("often"), F.lit(self.salts - 1)).otherwise(F.lit(0)).cast("long")
         return flagged.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), upto))).drop("often")
 
@@ -206,24 +206,28 @@ def remaining_pairs(rest: DataFrame, threshold: int, tasks: int, staged: Staged)
     """
     sent = rest.sparkSession.sparkContext.broadcast(_rarity(rest, tasks).tobytes())
 
-    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        common = np.frombuffer(sent.value, np.uint8)
-        for b in batches:
-            out = [[np.zeros(0, np.int64)] for _ in range(5)]
-            for doc, comp, shingles in zip(b.column("doc_id").to_pylist(), b.column("component").to_pylist(), b.column("shingles")):
-                h = shingles.values.to_numpy(zero_copy_only=False)
-                seen = common[(h.view(np.uint64) >> np.uint64(64 - ORDER_BITS)).astype(np.int64)]
-                n = len(h)
-                order = np.lexsort((h, seen))[: n - -(-threshold * n // 100) + 1]
-                at = np.flatnonzero(seen[order] > 1)
-                for o, v in zip(out, (h[order[at]], np.full(len(at), doc), np.full(len(at), comp), np.full(len(at), n), at)):
-                    o.append(v)
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(o).astype(np.int64)) for o in out], names=["h", "doc", "component", "n", "pos"])
-
-    rows = rest.mapInArrow(prefixes, "h long, doc long, component long, n long, pos long")
-    counts = staged.write(rows.groupBy("h").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("c")).where("lo < hi").select("h", "c"))
+    def prefixes(hot: Frequent | None = None) -> DataFrame:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            common = np.frombuffer(sent.value, np.uint8)
+            for b in batches:
+                out = [[np.zeros(0, np.int64)] for _ in range(5)]
+                for doc, comp, shingles in zip(b.column("doc_id").to_pylist(), b.column("component").to_pylist(), b.column("shingles")):
+                    h = shingles.values.to_numpy(zero_copy_only=False)
+                    seen = common[(h.view(np.uint64) >> np.uint64(64 - ORDER_BITS)).astype(np.int64)]
+                    n = len(h)
+                    order = np.lexsort((h, seen))[: n - -(-threshold * n // 100) + 1]
+                    at = np.flatnonzero(seen[order] > 1)
+                    for o, v in zip(out, (h[order[at]], np.full(len(at), doc), np.full(len(at), comp), np.full(len(at), n), at)):
+                        o.append(v)
+                h, doc, *others = (np.concatenate(o).astype(np.int64) for o in out)
+                salt = np.zeros(len(h), np.int64) if hot is None else hot.salt(h, doc)
+                yield pa.RecordBatch.from_arrays([pa.array(o) for o in (h, doc, *others, salt)], names=["h", "doc", "component", "n", "pos", "salt"])
+
+        return rest.mapInArrow(run, "h long, doc long, component long, n long, pos long, salt long")
+
+    counts = staged.write(prefixes().groupBy("h").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("c")).where("lo < hi").select("h", "c"))
     hot = Frequent(counts.where(F.col("c") > HOT), "h", tasks)
-    rows = hot.dealt(rows, "doc").join(hot.everywhere(counts), ["h", "salt"])
+    rows = prefixes(hot).join(hot.everywhere(counts), ["h", "salt"])
     blocks = F.ceil(F.col("c") / BLOCK).cast("long")
     rows = rows.withColumn("block", F.pmod(F.xxhash64("doc"), blocks)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)))
     rows = rows.select("h", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "block", "doc", "component", "n", "pos")
