@@ -313,6 +313,61 @@ def test_lm_scores(docs, empty):
     assert lm_score.score(empty).count() == 0
 
 
+def sharing(n):
+    """Tokens that share a bucket."""
+    return [w for w in (f"ctx{i}" for i in range(400)) if lm_score.bucket_of(w.encode()) == lm_score.OWN][:n]
+
+
+def test_lm_contexts_of_every_token(spark):
+    """Tokens that share a bucket are told apart as last token and as the one before it."""
+    rng = np.random.default_rng(4)
+    a, b, c, d = sharing(4)
+    texts = [" ".join(rng.choice([f"top{i}" for i in range(120)], 60)) for _ in range(300)] + [f"{a} left", f"{b} right", f"{c} top1 left", f"{d} top1 top2"] * 30
+    asked = [f"{a} left", f"{b} right", f"{a} right", f"{b} left", f"{c} top1 left", f"{d} top1 top2", f"{c} top1 top2", f"{d} top1 left"]
+    held = [i for i in range(3000) if zlib.crc32(str(i).encode()) % 7 == 2]
+    rows = list(zip((i for i in range(3000) if i not in held), texts)) + list(zip(held, asked))
+    got = {r.doc_id: r.score for r in lm_score.score(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()}
+    s = [got[i] for i in held[: len(asked)]]
+    assert s[0] + s[1] > s[2] + s[3] + 0.5
+    assert s[4] + s[5] > s[6] + s[7] + 0.3
+
+
+def test_lm_chances_add_up(monkeypatch):
+    """After pairs of own, shared, unknown and no tokens the chances of all that may follow add up to one, with every feature there is."""
+    monkeypatch.setattr(lm_score, "PAIRED", 150)
+    rng = np.random.default_rng(5)
+    shared = sharing(20)
+    words = [b"", *(w.encode() for w in [f"top{i}" for i in range(180)] + shared)]
+    v = lm_score.Vocabulary(words, np.arange(len(words), 0, -1) * 7 + 1, 40000, 500)
+    training = [" ".join(rng.choice([w.decode() for w in words[1:]] + ["cold1", "cold2"], 40)) for _ in range(60)] + [f"top1 {shared[0]} top3", f"top1 top2 {shared[1]}", f"{shared[2]} cold1 top170"] * 50
+    pairs = [("top1", shared[0]), (shared[2], "cold1"), ("top1", "top2"), (shared[0], "top5"), ("never", "cold2"), ("cold2", "never")]
+    follow = [w.decode() for w in words] + ["never"]
+    data = [f"{a} {b} {w}".strip().encode() for a, b in pairs for w in follow]
+
+    def seen(texts):
+        return lm_score.contexts(v, np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)]))
+
+    bounds, rank, before, skip, _, _, token = seen([t.encode() for t in training])
+    kind = np.where(rank >= 0, v.classes[rank], lm_score.TAIL)
+    counts = np.bincount((before * lm_score.BUCKETS + skip) * lm_score.CLASSES + kind, minlength=lm_score.BUCKETS**2 * lm_score.CLASSES).reshape(-1, lm_score.CLASSES)
+    classes = lm_score.ClassModel(counts)
+    often = np.flatnonzero((rank >= 0) & (rank < lm_score.PAIRED))
+    after = np.bincount(before[often] * lm_score.PAIRED + rank[often], minlength=lm_score.BUCKETS * lm_score.PAIRED).reshape(lm_score.BUCKETS, -1)
+    model = lm_score.Model(v, classes, counts, *lm_score.fit_pairs(after, counts.reshape(lm_score.BUCKETS, lm_score.BUCKETS, -1).sum(axis=1), v))
+    learned, _ = model.occurrences(rank, before, skip, token, np.full(len(rank), lm_score.TRAINED))
+    bounds, rank, before, skip, _, _, token = seen(data)
+    third = bounds[:-1] + 2
+    x, _ = model.occurrences(rank, before, skip, token, np.arange(len(rank)))
+    both = np.concatenate([learned, x])
+    lift = np.bincount(x["row"], lm_score.lifts(model, both)[len(learned):], len(rank)) / np.log(10)
+    assert (np.diff(bounds) >= 3).all()
+    chance = (10 ** (model.hot(rank, before, skip) + lift))[third].reshape(len(pairs), len(follow))
+    assert np.allclose(chance.sum(axis=1), 1, atol=1e-4)
+    assert (np.abs(lift[third].reshape(len(pairs), -1)).max(axis=1)[:5] > 0.01).all()
+    packed = lm_score.unpack(lm_score.pack(both), len(both))
+    assert (packed == both).all()
+
+
 def test_lm_keeps_frequent_tokens(spark, monkeypatch):
     """All of 200,000 distinct tokens have classes and buckets; hashes find each of them and nothing else."""
     made, whole = [], lm_score.Vocabulary
