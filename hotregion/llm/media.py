@@ -26,8 +26,10 @@ from hotregion.llm.words import chunks
 PCM, A_LAW, MU_LAW, IMA = 1, 6, 7, 0x11
 RATE = 8000
 UNIT = 64
-#: Rate of the PCM that round_trip stores beside the media: half the telephone's, as many bytes as the mu-law samples have.
-STORED_RATE = 4000
+#: Stored rows that Spark decodes at once, as each has about five bytes for one of the text's.
+READ_ROWS = 512
+#: Rate of resampled PCM, twice the telephone's, and the lower one that round_trip takes where none is named.
+WIDE_RATE, STORED_RATE = 16000, 4000
 #: Bytes of one IMA block: four of header, then two samples a byte.
 IMA_BLOCK = 64
 #: Fixed values of the IMA ADPCM standard: quantiser steps, and the change of step index by a code's low three bits.
@@ -132,7 +134,37 @@ def resample(x: np.ndarray, rate: int, target: int) -> np.ndarray:
     return ((x[left].astype(np.int64) * (target - part) + x[right].astype(np.int64) * part) // target).astype(np.int16)
 
 
-def to_pcm(table: DataFrame, column: str = "media", target: int = 16000, out: str = "pcm") -> DataFrame:
+def between(even: np.ndarray, n: int) -> np.ndarray:
+    """What odd samples of n would be if they lay midway between their neighbours (the last even one is held)."""
+    wide = even.astype(np.int32)
+    return ((wide[: n // 2] + np.append(wide[1:], wide[-1:])[: n // 2]) >> 1).astype("<i2")
+
+
+def shrink(x: np.ndarray) -> bytes:
+    """16-bit samples without loss, in as many bytes that pack better: even samples, then by how much odd ones differ from between."""
+    even = x[::2].astype("<i2")
+    return even.tobytes() + (x[1::2] - between(even, len(x))).astype("<i2").tobytes()
+
+
+def unshrink(data: bytes) -> bytes:
+    """The PCM that shrink was given."""
+    n = len(data) // 2
+    stored, out = np.frombuffer(data, "<i2"), np.empty(n, "<i2")
+    out[::2] = even = stored[: n - n // 2]
+    out[1::2] = stored[n - n // 2 :] + between(even, n)
+    return out.tobytes()
+
+
+def pcm_of(media: bytes, target: int, shrunk: bool = False) -> bytes | None:
+    """PCM of a WAVE file's samples at the target rate."""
+    got = samples_of(media)
+    if got is None:
+        return None
+    x = resample(got[1], got[0], target).astype("<i2")
+    return shrink(x) if shrunk else x.tobytes()
+
+
+def to_pcm(table: DataFrame, column: str = "media", target: int = WIDE_RATE, out: str = "pcm") -> DataFrame:
     """table with a column of 16-bit little-endian PCM at the target rate, decoded from the WAVE bytes of another."""
     ship(table.sparkSession)
     if out in table.columns:
@@ -140,18 +172,19 @@ def to_pcm(table: DataFrame, column: str = "media", target: int = 16000, out: st
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            pcm = []
-            for media in batch.column(column).to_pylist():
-                got = samples_of(media)
-                pcm.append(None if got is None else resample(got[1], got[0], target).astype("<i2").tobytes())
-            yield batch.append_column(out, pa.array(pcm, pa.binary()))
+            for rows, _, _ in chunks(batch, column):
+                pcm = [pcm_of(media, target) for media in rows.column(column).to_pylist()]
+                yield rows.append_column(out, pa.array(pcm, pa.binary()))
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in table.schema)
     return table.mapInArrow(run, f"{kinds}, `{out}` binary")
 
 
-def store(docs: DataFrame) -> DataFrame:
-    """doc_id and media: the bytes of each text, zero-padded to a positive multiple of UNIT, as mu-law samples of a WAVE file."""
+def store(docs: DataFrame, rate: int | None = None) -> DataFrame:
+    """doc_id and media: the bytes of each text, zero-padded to a positive multiple of UNIT, as mu-law samples of a WAVE file.
+
+    With a rate there is also pcm, its samples decoded, resampled to that rate and shrunk, made in the same pass.
+    """
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -161,18 +194,21 @@ def store(docs: DataFrame) -> DataFrame:
                 for text in rows.column("text").to_pylist():
                     raw = text or b""
                     media.append(wave(MU_LAW, raw + bytes(-len(raw) % UNIT if raw else UNIT), len(raw)))
-                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(media, pa.binary())], names=["doc_id", "media"])
+                columns = {"doc_id": rows.column("doc_id"), "media": pa.array(media, pa.binary())}
+                if rate is not None:
+                    columns["pcm"] = pa.array([pcm_of(m, rate, shrunk=True) for m in media], pa.binary())
+                yield pa.RecordBatch.from_pydict(columns)
 
-    return as_bytes(docs).mapInArrow(run, "doc_id long, media binary")
+    return as_bytes(docs).mapInArrow(run, "doc_id long, media binary" + ("" if rate is None else ", pcm binary"))
 
 
 FEATURES = "n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
-def features(stored: DataFrame) -> DataFrame:
+def features(stored: DataFrame, shrunk: bool = False) -> DataFrame:
     """Digests of stored media and its payload, and what its sound is like under each decoder (integers, so that equal media give equal text).
 
-    stored has doc_id, media and pcm, the stored samples, whose digest is part of the feature.
+    stored has doc_id, media and pcm, the stored samples (shrunk or not), whose digest is part of the feature.
     """
     ship(stored.sparkSession)
     squares = [t.astype(np.int64) ** 2 for t in (MU_TABLE, A_TABLE)]
@@ -200,7 +236,7 @@ def features(stored: DataFrame) -> DataFrame:
             for rows, _, _ in chunks(batch, "media"):
                 media = rows.column("media").to_pylist()
                 parsed = [parse(m) for m in media]
-                pcm = rows.column("pcm").to_pylist()
+                pcm = [x if x is None or not shrunk else unshrink(x) for x in rows.column("pcm").to_pylist()]
                 own = [i for i, p in enumerate(parsed) if p is not None and p[0] == MU_LAW and p[4] and not len(p[4]) % UNIT and pcm[i] is not None]
                 bounds = np.concatenate([[0], np.cumsum([len(parsed[i][4]) for i in own])]).astype(np.int64)
                 text = dict(zip(own, described(np.frombuffer(b"".join(parsed[i][4] for i in own), np.uint8), bounds, [pcm[i] for i in own])))
@@ -221,5 +257,8 @@ def features(stored: DataFrame) -> DataFrame:
 
 
 def round_trip(docs: DataFrame, rate: int = STORED_RATE) -> DataFrame:
-    """Every text stored as sound in the shared folder, with its samples decoded, resampled and stored as PCM; both read back and described."""
-    return features(Staged(docs.sparkSession, "media").write(to_pcm(store(docs), target=rate)))
+    """Every text stored as sound in the shared folder, with its samples decoded, resampled and stored as PCM without loss; both read back and described."""
+    spark = docs.sparkSession
+    if int(spark.conf.get("spark.sql.parquet.columnarReaderBatchSize")) > READ_ROWS:
+        spark.conf.set("spark.sql.parquet.columnarReaderBatchSize", str(READ_ROWS))
+    return features(Staged(spark, "media").write(store(docs, rate), level=6), shrunk=True)

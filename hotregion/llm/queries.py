@@ -44,7 +44,7 @@ def op7_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return media.round_trip(documents(spark, sf_dir))
+    return media.round_trip(documents(spark, sf_dir), rate=media.WIDE_RATE)
 
 
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

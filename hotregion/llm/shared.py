@@ -43,11 +43,11 @@ class Staged:
         self.root = f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
         self.n = 0
 
-    def write(self, df: DataFrame, codec: str = "zstd") -> DataFrame:
-        """Write df as Parquet and return the table read back (with its schema, so no inference job runs)."""
+    def write(self, df: DataFrame, codec: str = "zstd", level: int = 3) -> DataFrame:
+        """Write df as Parquet (level: of zstd) and return the table read back (with its schema, so no inference job runs)."""
         self.n += 1
         path = f"{self.root}/{self.n}"
-        df.write.option("compression", codec).parquet(path)
+        df.write.option("compression", codec).option("parquet.compression.codec.zstd.level", level).parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
     def drop(self, n: int) -> None:

@@ -11,8 +11,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from hotregion.llm import components, lm_score, media, mixing, near_dedup, packing, quality_rules, substring_dedup, token_file, tokens, tool_links, toxicity
-from hotregion.llm.shared import Staged
+from hotregion.llm import components, lm_score, media, mixing, near_dedup, packing, quality_rules, queries, substring_dedup, token_file, tokens, tool_links, toxicity
+from hotregion.llm.shared import Staged, documents
 from tests.conftest import DATA
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -245,6 +245,20 @@ def test_media(docs, empty):
     assert media.to_pcm(bad).where("pcm is not null").count() == 0
 
 
+def test_media_query_keeps_every_sample(spark):
+    """The query's PCM has all telephone samples and one between each two, and shrinking loses nothing."""
+    texts = {r.doc_id: (r.text or "").encode() for r in documents(spark, DATA).collect()}
+    for r in queries.QUERIES["op8_telephony_audio"](spark, DATA).collect():
+        padded = texts[r.doc_id] + bytes(-len(texts[r.doc_id]) % 64 if texts[r.doc_id] else 64)
+        x = [int(media.MU_TABLE[b]) for b in padded]
+        pcm = np.array([v for a, b in zip(x, x[1:] + x[-1:]) for v in (a, (a + b) // 2)], "<i2").tobytes()
+        assert r.feature.endswith(f";pcm_bytes={4 * len(padded)};pcm_crc32={zlib.crc32(pcm)}")
+    rng = np.random.default_rng(7)
+    for n in (0, 1, 2, 3, 100, 101):
+        x = rng.integers(-32768, 32768, n).astype("<i2")
+        assert len(media.shrink(x)) == 2 * n and media.unshrink(media.shrink(x)) == x.tobytes()
+
+
 def test_pcm_of_every_format(spark):
     """WAVE files of all four formats decode to the samples written into them, are resampled, stored and read back."""
     rng = np.random.default_rng(6)
