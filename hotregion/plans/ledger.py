@@ -27,16 +27,31 @@ class Entry:
     y: int
     state: str
     cells: tuple[tuple[int, int], ...]  # foreign cells it depends on
-    regions: int  # how many listed regions it depends on
+    regions: int  # how many listed regions it depends on (under the disjoint policy a ledger counts them together, in graph)
     counted: bool
 
 
+def dominated(ax: np.ndarray, ay: np.ndarray, bx: np.ndarray, by: np.ndarray) -> int:
+    """Pairs (a, b) with bx < ax and by < ay: the places by x are halved again and again, and each half's b counted below the other's a by y."""
+    is_b = np.arange(len(ax) + len(bx)) >= len(ax)
+    order = np.lexsort((is_b, np.concatenate([ax, bx])))
+    y, is_b = np.unique(np.concatenate([ay, by]), return_inverse=True)[1][order], is_b[order]
+    place, most, total, size = np.arange(len(y)), len(y) + 1, 0, 1
+    while size < len(y):
+        start, late = place // (2 * size) * most, place // size % 2 == 1
+        low, high = np.sort((start + y)[~late & is_b]), late & ~is_b
+        total += int((np.searchsorted(low, (start + y)[high]) - np.searchsorted(low, start[high])).sum())
+        size *= 2
+    return total
+
+
 class Unsafe:
     """Unsafe regions by cell, in arrays: which of them conflict with a region, and which are claimed."""
 
     def __init__(self, q: RegionQuery):
         self.q = q
-        self.cells: dict[tuple[int, int], list] = {}  # x, y, claimed (arrays with room), how many
+        self.disjoint = type(q.overlap) is Disjoint
+        self.cells: dict[tuple[int, int], list] = {}  # x, y, claimed (arrays with room), how many, whether any is claimed
 
     def hits(self, x: int, y: int) -> list[tuple[list, np.ndarray]]:
         q, out = self.q, []
@@ -47,19 +62,44 @@ class Unsafe:
                 if cell is not None:
                     n = cell[3]
                     near = np.flatnonzero((np.abs(cell[0][:n] - x) < q.w) & (np.abs(cell[1][:n] - y) < q.h))
-                    if len(near) and type(q.overlap) is not Disjoint:
-                        near = np.array([m for m in near if q.overlap.conflict(int(cell[0][m]), int(cell[1][m]), x, y, q.w, q.h)], np.int64)
+                    if len(near) and not self.disjoint:
+                        near = near[q.overlap.conflicts(cell[0][near], cell[1][near], x, y, q.w, q.h)]
                     if len(near):
                         out.append((cell, near))
         return out
 
+    def claimed_in(self, x: int, y: int) -> bool:
+        """Whether a region of this place's cell is claimed; under the disjoint policy it conflicts with every other one of the cell."""
+        cell = self.cells.get((x // self.q.w, y // self.q.h))
+        return cell is not None and cell[4]
+
     def add(self, x: int, y: int, claimed: bool) -> None:
         key = (x // self.q.w, y // self.q.h)
-        cell = self.cells.setdefault(key, [np.zeros(8, np.int64), np.zeros(8, np.int64), np.zeros(8, bool), 0])
+        cell = self.cells.setdefault(key, [np.zeros(8, np.int64), np.zeros(8, np.int64), np.zeros(8, bool), 0, False])
         n = cell[3]
         if n == len(cell[0]):
             cell[:3] = [np.concatenate([c, np.zeros_like(c)]) for c in cell[:3]]
-        cell[0][n], cell[1][n], cell[2][n], cell[3] = x, y, claimed, n + 1
+        cell[0][n], cell[1][n], cell[2][n], cell[3], cell[4] = x, y, claimed, n + 1, cell[4] or claimed
+
+    def pairs(self) -> int:
+        """How many pairs of regions conflict, under the disjoint policy."""
+        q, total = self.q, 0
+        for (i, j), cell in self.cells.items():
+            n = cell[3]
+            x, y = cell[0][:n], cell[1][:n]
+            total += n * (n - 1) // 2
+            for a, b in ((1, 0), (0, 1), (1, 1), (1, -1)):
+                other = self.cells.get((i + a, j + b))
+                if other is None:
+                    continue
+                u, v = other[0][: other[3]], other[1][: other[3]]
+                if not b:
+                    total += int(np.searchsorted(np.sort(u), x + q.w).sum())
+                elif not a:
+                    total += int(np.searchsorted(np.sort(v), y + q.h).sum())
+                else:
+                    total += dominated(x + q.w, b * y + q.h, u, b * v)
+        return total
 
 
 class Ledger:
@@ -81,20 +121,22 @@ class Ledger:
             self.dropped += 1
             return DROPPED
         cells = self.foreign(x, y, score) if cells is None else tuple(c for c in cells if not self.inside(*c))
-        hits = self.unsafe.hits(x, y)
-        if not cells and not hits:
+        # a cell with a claimed region: all its others conflict with that one, whatever lies around
+        quick = self.unsafe.disjoint and self.unsafe.claimed_in(x, y)
+        hits = [] if quick else self.unsafe.hits(x, y)
+        if not quick and not cells and not hits:
             self.safe.add(x, y)
             self.safe_count += 1
             self.entries.append(Entry(score, x, y, SAFE, (), 0, True))
             return SAFE
-        fresh = not any(c in self.claimed for c in cells) and not any(cell[2][near].any() for cell, near in hits)
+        fresh = not quick and not any(c in self.claimed for c in cells) and not any(cell[2][near].any() for cell, near in hits)
         if fresh:
             self.claimed.update(cells)
             for cell, near in hits:
-                cell[2][near] = True
+                cell[2][near] = cell[4] = True
             self.safe_count += 1
         self.unsafe.add(x, y, fresh)
-        self.entries.append(Entry(score, x, y, UNSAFE, cells, sum(len(near) for _, near in hits), fresh))
+        self.entries.append(Entry(score, x, y, UNSAFE, cells, 0 if self.unsafe.disjoint else sum(len(near) for _, near in hits), fresh))
         return UNSAFE
 
     def graph(self) -> dict[str, int]:
@@ -102,7 +144,7 @@ class Ledger:
         return {
             "vertices": len(self.entries) + len({c for e in self.entries for c in e.cells}),
             "foreign": len({c for e in self.entries for c in e.cells}),
-            "edges": sum(len(e.cells) + e.regions for e in self.entries),
+            "edges": sum(len(e.cells) + e.regions for e in self.entries) + (self.unsafe.pairs() if self.unsafe.disjoint else 0),
         }
 
 

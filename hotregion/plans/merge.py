@@ -7,7 +7,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hotregion.plans.cell_ledger import AROUND, CellLedger
@@ -56,10 +56,14 @@ def global_floor(lists: DataFrame) -> Key | None:
     return None if got is None else (got["fs"], got["fx"], got["fy"])
 
 
+def _down_to(floor: Key) -> Column:
+    key = F.struct((-F.col("score")).alias("fs"), F.col("x").alias("fx"), F.col("y").alias("fy"))
+    return key <= F.struct(*(F.lit(v).cast("long").alias(n) for v, n in zip(floor, ("fs", "fx", "fy"))))
+
+
 def prefix(lists: DataFrame, floor: Key | None, most: int) -> list[Key]:
     """The best `most` listed regions ranked down to the floor."""
-    key = F.struct((-F.col("score")).alias("fs"), F.col("x").alias("fx"), F.col("y").alias("fy"))
-    kept = lists if floor is None else lists.where(key <= F.struct(*(F.lit(v).cast("long").alias(n) for v, n in zip(floor, ("fs", "fx", "fy")))))
+    kept = lists if floor is None else lists.where(_down_to(floor))
     return [(-r["score"], r["x"], r["y"]) for r in kept.select("score", "x", "y").orderBy(F.desc("score"), "x", "y").limit(most).collect()]
 
 
@@ -115,9 +119,14 @@ def ledger_tree(lists: DataFrame, layout: TileLayout, q: RegionQuery, ask: int,
             return lambda i, j: True
         return inside_prefix(layout, q, parent, shift) if random_seed is None else lambda i, j: False
 
+    # Below the best floor of all lists nothing is used at any level, so listed regions below it stay where they are.
+    least = None if by_cell else global_floor(lists)
+    if least is not None:
+        lists = lists.where(_down_to(least))
+
     def floor_of(part: pd.DataFrame):
         floors = part.loc[part.open, ["fs", "fx", "fy"]]
-        return min(map(tuple, floors.drop_duplicates().astype("int64").values.tolist())) if len(floors) else None
+        return min([*map(tuple, floors.drop_duplicates().astype("int64").values.tolist()), *([] if least is None else [least])], default=None)
 
     def combine_at(shift: int):
         def regions(part: pd.DataFrame) -> pd.DataFrame:
