@@ -93,8 +93,9 @@ class CellLedger:
         return {"vertices": len(self.entries) + foreign, "foreign": foreign, "edges": sum(len(e.cells) + e.regions for e in self.entries)}
 
     def points(self) -> np.ndarray:
-        """Places of the points that regions of deferred cells can enclose, all points of a cell or none."""
-        near = {(i + a, j + b) for i, j in self.deferred for a in (0, 1) for b in (0, 1)}
+        """Places of the points that regions of deferred cells can enclose or be held by, all points of a cell or none."""
+        reach = (-1, 0, 1, 2) if self.search.classes else (0, 1)  # edges of classes hang on points all around
+        near = {(i + a, j + b) for i, j in self.deferred for a in reach for b in reach}
         parts = [self.search.rows[c] for c in near if c in self.search.rows]
         return np.concatenate(parts) if parts else np.zeros(0, np.int64)
 
