@@ -1,5 +1,6 @@
 """Corpus operators against brute force on small tables with hard rows."""
 
+import time
 import hashlib
 import itertools
 import math
@@ -651,3 +652,36 @@ def test_pipeline_near_copies(spark):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = corpus_pipeline.one_of_each_group(spark, docs, DATA)
     assert sorted(r.doc_id for r in got.select("doc_id").collect()) == [i for i in range(len(texts)) if least[i] == i]
+
+
+def plain_fit(p, mass, group, counts):
+    """lm_score.fit_last as a loop over all classes of all rows."""
+    starts = np.flatnonzero(np.diff(group, prepend=-1))
+    weight, ridge = np.zeros(counts.shape), lm_score.RIDGE
+    for step in range(lm_score.STEPS + 1):
+        norm = np.maximum(1 + np.einsum("ij,ij->i", p, np.expm1(weight).astype(p.dtype)[group]), 1e-12)
+        if step < lm_score.STEPS:
+            expected = np.add.reduceat(p * (mass / norm).astype(p.dtype)[:, None], starts) * np.exp(weight)
+            weight += np.where(counts > 0, np.clip((counts - expected - ridge * weight) / (expected + ridge), -1, 1), 0)
+    return weight, np.log(norm)
+
+
+def test_lm_fits_only_what_was_counted():
+    rng = np.random.default_rng(5)
+    group = np.repeat(np.arange(4000), rng.integers(1, 9, 4000))
+    p = rng.dirichlet(np.full(lm_score.CLASSES, 0.3), len(group)).astype(np.float32)
+    mass = rng.integers(0, 4, len(group)).astype(float)
+    counts = np.zeros((4000, lm_score.CLASSES))
+    np.add.at(counts, (np.repeat(group, mass.astype(int)), rng.integers(0, lm_score.CLASSES, int(mass.sum()))), 1)
+    took = []
+    for fit in (plain_fit, lm_score.fit_last):
+        began = time.process_time()
+        weight, norm = fit(p, mass, group, counts)
+        took.append((time.process_time() - began, weight, norm))
+    assert np.allclose(took[0][1], took[1][1], atol=1e-5) and np.allclose(took[0][2], took[1][2], atol=1e-5)
+    assert took[1][0] < 0.7 * took[0][0]  # before: the same loop
+    flat, of = counts.ravel(), np.repeat(np.arange(4000), lm_score.CLASSES)
+    part = rng.dirichlet(np.ones(lm_score.CLASSES), 4000).ravel()
+    want = plain_fit(part.reshape(4000, -1), counts.sum(axis=1), np.arange(4000), counts)
+    got = lm_score.fit_features(np.where(flat > 0, part, np.nan), flat, of)  # the others' probabilities don't matter
+    assert np.allclose(got[0], want[0].ravel()) and np.allclose(got[1], want[1])
