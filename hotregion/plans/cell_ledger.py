@@ -5,6 +5,9 @@ of a cell that depends on others defers its whole cell: the cell's further regio
 points they are made of travel up the tree instead of them. Where the cells it waits for lie in one box, the cell is
 searched again. A tile thus lists at most a safe and an unsafe region for each cell, however many shifted copies it has.
 
+Where some overlap is tolerated a cell may hold several answers: safe regions of a cell go on being listed until its first
+unsafe one, which stands for all that follow.
+
 Counting is that of the region-by-region ledger, with cells in the place of regions: an unsafe region and the cells it
 depends on hold at least one answer ranked at or above it, which counts if nobody claimed any of these cells.
 """
